@@ -148,11 +148,12 @@ class Lowering:
         for b in range(blocks):
             part = table if blocks == 1 else table.where(F.pmod(F.xxhash64(*fields), F.lit(blocks)) == b)
             df = df.crossJoin(F.broadcast(part.agg(F.sort_array(F.collect_list(entry)).alias(f"__in{b}"))))  # one row of bounded size
-            inner = lambda c, x: x[c.name] if c.table == e.alias else name(c)
-            far = F.transform(
-                f"__in{b}",
-                lambda x, inner=inner: F.struct(self.column(e.distance, lambda c: inner(c, x)).alias("d"), self.column(e.value, lambda c: inner(c, x)).alias("v")),
-            )
+
+            def far_of(x: Column) -> Column:
+                inner = lambda c: x[c.name] if c.table == e.alias else name(c)
+                return F.struct(self.column(e.distance, inner).alias("d"), self.column(e.value, inner).alias("v"))
+
+            far = F.transform(f"__in{b}", far_of)
             best.append(F.array_min(far))
         near = best[0] if blocks == 1 else F.least(*best)
         return df.withColumn(f"__near_{out}", near["v"]).drop(*[f"__in{b}" for b in range(blocks)])

@@ -64,7 +64,7 @@ def updated(cells: DataFrame, fixed: DataFrame, moving: DataFrame, by: str, othe
     return rows.select(by, F.array(*parts).alias(col))
 
 
-def nmf(matrix: DataFrame, rank: int = 4, iterations: int = 5, eps: float | None = None, level: str = "view", store: str = "memory") -> Factors:
+def nmf(matrix: DataFrame, rank: int = 4, iterations: int = 5, eps: float | None = None, level: str = "view", store: str = "checkpoint") -> Factors:
     """Factors after ``iterations`` updates, or when no element moves by ``eps`` of itself."""
     spark = matrix.sparkSession
     keeper, history = Store(spark, store), []

@@ -14,7 +14,7 @@ from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 
 KINDS = ("memory", "checkpoint", "dfs")
-CUT_EVERY = 6
+CUT_EVERY = 3  # a version that is read twice doubles the next one's logical plan
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> str:
