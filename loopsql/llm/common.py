@@ -62,3 +62,14 @@ def hex_uniform(*parts: Column) -> Column:
     """A uniform number in (0, 1) from the md5 of the parts: 52 bits, equal in every SQL engine."""
     digest = F.md5(F.concat_ws("|", *parts))
     return (F.conv(F.substring(digest, 1, 13), 16, 10).cast("double") + F.lit(0.5)) / F.lit(float(1 << 52))
+
+
+def fresh(columns: list[str], *names: str) -> list[str]:
+    """The names, each with as many underscores as keep it apart from the columns of a caller's table."""
+    taken, out = {c.lower() for c in columns}, []
+    for n in names:
+        while n.lower() in taken:
+            n += "_"
+        taken.add(n.lower())
+        out.append(n)
+    return out

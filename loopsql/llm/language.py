@@ -174,19 +174,20 @@ def identify(
     keep = [c for c in (rows.columns if keep is None else keep) if c not in ("detected", "confidence", "accepted")]
     null = F.lit(None).cast("string")
     host = F.coalesce((null if host is None else host).cast("string"), F.lit(""))
-    base = rows.select(*[F.col(f"`{c}`") for c in keep], host.alias("__host"), (null if declared is None else declared.cast("string")).alias("__declared"), text.alias("__in"))
-    seen = text_evidence(base, model, s, "__in", [*keep, "__host", "__declared"])
+    given = F.struct(*[F.col(f"`{c}`") for c in keep]).alias("row")  # one column: no name of the caller can clash
+    base = rows.select(given, host.alias("host"), (null if declared is None else declared.cast("string")).alias("declared"), text.alias("body"))
+    seen = text_evidence(base, model, s, "body", ["row", "host", "declared"])
     if not n:
-        return seen.select(*[F.col(f"`{c}`") for c in keep], F.lit("und").alias("detected"), F.lit(0.0).alias("confidence"), F.lit(False).alias("accepted"))
-    suffix = F.create_map(*[F.lit(x) for kv in SUFFIXES.items() for x in kv])[F.regexp_extract("__host", r"[^.]*$", 0)]
+        return seen.select("row.*", F.lit("und").alias("detected"), F.lit(0.0).alias("confidence"), F.lit(False).alias("accepted"))
+    suffix = F.create_map(*[F.lit(x) for kv in SUFFIXES.items() for x in kv])[F.regexp_extract("host", r"[^.]*$", 0)]
     add = lambda a, b: F.zip_with(a, b, lambda x, y: x + y)
-    own = add(add(F.col("__text"), spread(F.col("__declared"), model.languages, s.declared_right)), spread(suffix, model.languages, s.suffix_right))
-    seen = cut(seen.withColumn("__own", own).drop("__text", "__declared"))  # scored once, used for the priors and the verdict
-    priors = host_priors(seen.select(F.col("__host").alias("host"), softmax(F.col("__own")).alias("__post")), n, s)
-    fused = seen.join(priors.withColumnRenamed("host", "__host"), "__host", "left")
-    logs = add(F.col("__own"), F.transform("prior", lambda p: F.ln(p)))
-    fused = fused.withColumn("__final", softmax(logs)).withColumn("confidence", F.array_max("__final"))
+    own = add(add(F.col("__text"), spread(F.col("declared"), model.languages, s.declared_right)), spread(suffix, model.languages, s.suffix_right))
+    seen = cut(seen.select("row", "host", own.alias("own")))  # scored once, used for the priors and the verdict
+    priors = host_priors(seen.select("host", softmax(F.col("own")).alias("__post")), n, s)
+    fused = seen.join(priors, "host", "left")
+    logs = add(F.col("own"), F.transform("prior", lambda p: F.ln(p)))
+    fused = fused.select("row", softmax(logs).alias("post")).withColumn("best", F.array_max("post"))
     names = F.array(*[F.lit(x) for x in model.languages])
-    best = F.element_at(names, F.array_position("__final", F.col("confidence")).cast("int"))
-    ok = F.col("confidence") >= s.least
-    return fused.select(*[F.col(f"`{c}`") for c in keep], F.when(ok, best).otherwise("und").alias("detected"), "confidence", ok.alias("accepted"))
+    first = F.element_at(names, F.array_position("post", F.col("best")).cast("int"))
+    ok = F.col("best") >= s.least
+    return fused.select("row.*", F.when(ok, first).otherwise("und").alias("detected"), F.col("best").alias("confidence"), ok.alias("accepted"))

@@ -21,7 +21,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, hex_uniform
+from .common import cut, fresh, hex_uniform
 
 PART = 32.0  # greatest mean of one drawn Poisson number
 TERMS = 120  # a Poisson number of mean 32 exceeds this with probability below 1e-30
@@ -69,10 +69,11 @@ def rates(docs: DataFrame, source_col: str = "source", weights: dict[str | None,
 def mix(docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", seed: int = 17, shuffle: bool = True, **targets) -> DataFrame:
     """``docs`` with rate, copies, copy and shuffle_key added: each row as often as its count says."""
     keep = [c for c in docs.columns if c not in ("rate", "copies", "copy", "shuffle_key")]
-    table = rates(docs, source_col, **targets).select(F.struct("source").alias("__source"), "rate")  # a struct: null is a value
+    [own] = fresh(docs.columns, "__source")
+    table = rates(docs, source_col, **targets).select(F.struct("source").alias(own), "rate")  # a struct: null is a value
     few = table.limit(SMALL_SOURCES + 1).count() <= SMALL_SOURCES
-    rows = docs.select(*[F.col(f"`{c}`") for c in keep]).withColumn("__source", F.struct(F.col(source_col).alias("source")))
-    rows = rows.join(F.broadcast(table) if few else table, "__source").drop("__source")
+    rows = docs.select(*[F.col(f"`{c}`") for c in keep]).withColumn(own, F.struct(F.col(f"`{source_col}`").alias("source")))
+    rows = rows.join(F.broadcast(table) if few else table, own).drop(own)
     key = F.coalesce(F.col(id_col).cast("string"), F.lit(""))
     rows = rows.withColumn("copies", repetitions(F.col("rate"), F.lit(str(seed)), key))
     rows = rows.where("copies > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies"))))

@@ -21,6 +21,8 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import fresh
+
 KINDS = ("assign", "access", "hex", "entropy")
 # Fixed patterns.  Letter cases are spelled out: the (?i) flag of other engines also folds non-ASCII letters.
 WORDS = ("password", "passwd", "secret", "token", "api_?key")
@@ -96,14 +98,15 @@ def high_entropy(string: Column, allowed: tuple[str, ...] = ALLOWED) -> Column:
 
 def scan(docs: DataFrame, text_col: str = "text", allowed: tuple[str, ...] = ALLOWED) -> DataFrame:
     """``docs`` with ``secret_spans``: an array of (start, kind, end, found), ordered."""
-    keep = [F.col(f"`{c}`") for c in docs.columns if c not in ("secret_spans",)]
-    rows = docs.select(*keep, F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("__in"))
-    text = F.col("__in")
+    keep = [F.col(f"`{c}`") for c in docs.columns if c != "secret_spans"]
+    [given] = fresh(docs.columns, "__in")
+    rows = docs.select(*keep, F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit("")).alias(given))
+    text = F.col(given)
     loose = spans_of(text, ASSIGN, "assign")
     assign = F.filter(loose, lambda s: F.length(F.regexp_extract(s["found"], ASSIGN, 2)) >= LEAST_VALUE)
     entropy = F.filter(spans_of(text, CANDIDATE, "entropy"), lambda s: high_entropy(s["found"], allowed))
     every = F.array_sort(F.concat(assign, spans_of(text, ACCESS, "access"), spans_of(text, HEX, "hex"), entropy))
-    return rows.select("*", every.alias("secret_spans")).drop("__in")
+    return rows.select("*", every.alias("secret_spans")).drop(given)
 
 
 def joined(spans: Column) -> Column:
@@ -125,4 +128,4 @@ def redact(docs: DataFrame, text_col: str = "text", mask: str = "[SECRET]") -> D
 
     done = F.aggregate("secret_spans", start, step, lambda a: F.concat(a["out"], F.substring(text, a["at"] + 1, F.length(text))))
     clean = F.when(F.size("secret_spans") > 0, done).otherwise(F.col(text_col))
-    return rows.withColumn("__clean", clean).select(*[F.col("__clean").alias(c) if c == text_col else F.col(f"`{c}`") for c in docs.columns if c != "secret_spans"])
+    return rows.select(*[clean.alias(c) if c == text_col else F.col(f"`{c}`") for c in docs.columns if c != "secret_spans"])

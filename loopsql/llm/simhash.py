@@ -93,11 +93,11 @@ def compare_blocks(a: np.ndarray, b: np.ndarray, same: bool, radius: int) -> lis
             if label is None:
                 label = np.arange(len(nodes))
             mine = label[lo + i]
-            others = np.unique(label[shift + np.flatnonzero(near[i])])
-            others = others[others != mine]
-            if len(others):
-                links += [(int(nodes[lo + i]), int(nodes[r])) for r in others]  # a label is one of its members
-                label[np.isin(label, others)] = mine
+            hits = shift + np.flatnonzero(near[i])
+            others, first = np.unique(label[hits], return_index=True)
+            if len(new := others[others != mine]):
+                links += [(int(nodes[lo + i]), int(nodes[hits[k]])) for o, k in zip(others, first, strict=True) if o != mine]
+                label[np.isin(label, new)] = mine
     return links
 
 

@@ -23,7 +23,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower
+from .common import ascii_lower, fresh
 
 RULES_A_PART = 2000
 
@@ -58,16 +58,16 @@ SPAM_RULES = tuple(spam_rule(w) for w in ("spam-farm", "casino-win", "adult-x",
 
 def split_url(url: Column) -> tuple[Column, Column]:
     """Host (A-Z lower-cased) and path; both empty without ``://``."""
-    rest = F.when(F.instr(url, "://") > 0, F.expr("substring(__url, instr(__url, '://') + 3)"))
+    rest = F.when(F.instr(url, "://") > 0, F.substring(url, F.instr(url, "://") + 3, F.length(url)))
     host = F.regexp_extract(rest, r"^([^/?#]*)", 1)
     path = F.regexp_extract(rest, r"^[^/?#]*([^?#]*)", 1)
     return F.coalesce(ascii_lower(host), F.lit("")), F.coalesce(path, F.lit(""))
 
 
-def token_counts(urls: DataFrame, tokens: set[str]) -> dict[str, int]:
-    """Rows of ``urls`` (column tokens) that hold each of the given tokens; at most one entry a token."""
+def token_counts(urls: DataFrame, column: str, tokens: set[str]) -> dict[str, int]:
+    """Rows of ``urls`` whose token array holds each of the given tokens; at most one entry a token."""
     wanted = F.array(*[F.lit(t) for t in sorted(tokens)])
-    found = urls.select(F.explode(F.array_intersect("__tokens", wanted)).alias("t")).groupBy("t").count()
+    found = urls.select(F.explode(F.array_intersect(column, wanted)).alias("t")).groupBy("t").count()
     return {r["t"]: r["count"] for r in found.collect()}
 
 
@@ -109,18 +109,19 @@ def matched(tokens: Column, address: Column, rules: list[Rule], counts: dict[str
 def judge_urls(pages: DataFrame, url_col: str = "url", site_rules: tuple[Rule, ...] = SITE_RULES, spam_rules: tuple[Rule, ...] = SPAM_RULES) -> DataFrame:
     """``pages`` with host, path, rule and verdict added."""
     keep = [c for c in pages.columns if c not in ("host", "path", "rule", "verdict")]
-    rows = pages.withColumn("__url", F.col(url_col).cast("string")).select(*[F.col(f"`{c}`") for c in keep], "__url")
-    host, path = split_url(F.col("__url"))
-    rows = rows.withColumn("host", host).withColumn("path", path).drop("__url")
-    rows = rows.withColumn("__tokens", F.array_distinct(F.split(F.concat("host", F.lit("/"), "path"), "[^A-Za-z0-9]+")))
+    url, tokens, fits, best = fresh([*pages.columns, "host", "path", "rule", "verdict"], "__url", "__tokens", "__fits", "__best")
+    rows = pages.select(*[F.col(f"`{c}`") for c in keep], F.col(f"`{url_col}`").cast("string").alias(url))
+    host, path = split_url(F.col(url))
+    rows = rows.withColumn("host", host).withColumn("path", path).drop(url)
+    rows = rows.withColumn(tokens, F.array_distinct(F.split(F.concat("host", F.lit("/"), "path"), "[^A-Za-z0-9]+")))
     rules = [*site_rules, *spam_rules]
-    counts = token_counts(rows, {t for r in rules for t in r.tokens}) if rules else {}
+    counts = token_counts(rows, tokens, {t for r in rules for t in r.tokens}) if rules else {}
     address = F.concat("host", "path")
-    fits = [matched(F.col("__tokens"), address, rules[i : i + RULES_A_PART], counts) for i in range(0, len(rules), RULES_A_PART)]
-    rows = rows.withColumn("__fits", F.concat(*fits) if fits else F.expr("cast(array() as array<struct<token:string,pattern:string,weight:int,name:string,verdict:string>>)"))
-    sites = F.filter("__fits", lambda e: ~e["name"].startswith("spam:"))
-    best = F.array_min(F.transform(sites, lambda e: F.struct((-e["weight"]).alias("w"), e["name"].alias("name"), e["verdict"].alias("verdict"))))
-    rows = rows.withColumn("__best", best)
-    method = F.when(F.size(F.filter("__fits", lambda e: e["name"].startswith("spam:"))) > 0, "block").otherwise("allow")
-    rows = rows.withColumn("rule", F.col("__best.name")).withColumn("verdict", F.coalesce(F.col("__best.verdict"), method))
-    return rows.drop("__tokens", "__fits", "__best")
+    found = [matched(F.col(tokens), address, rules[i : i + RULES_A_PART], counts) for i in range(0, len(rules), RULES_A_PART)]
+    rows = rows.withColumn(fits, F.concat(*found) if found else F.expr("cast(array() as array<struct<token:string,pattern:string,weight:int,name:string,verdict:string>>)"))
+    sites = F.filter(fits, lambda e: ~e["name"].startswith("spam:"))
+    longest = F.array_min(F.transform(sites, lambda e: F.struct((-e["weight"]).alias("w"), e["name"].alias("name"), e["verdict"].alias("verdict"))))
+    rows = rows.withColumn(best, longest)
+    method = F.when(F.size(F.filter(fits, lambda e: e["name"].startswith("spam:"))) > 0, "block").otherwise("allow")
+    rows = rows.withColumn("rule", F.col(f"{best}.name")).withColumn("verdict", F.coalesce(F.col(f"{best}.verdict"), method))
+    return rows.drop(tokens, fits, best)
