@@ -49,4 +49,5 @@ class MaintainedView:
 
 def windowed_counts(stream: DataFrame, time_col: str, window: str, late: str, *keys: str) -> DataFrame:
     """Counts by time window and keys; rows later than ``late`` behind the newest are dropped."""
+    stream = stream.withColumn(time_col, F.col(time_col).cast("timestamp"))  # watermarks take no zoneless times
     return stream.withWatermark(time_col, late).groupBy(F.window(time_col, window).alias("w"), *keys).agg(F.count("*").alias("n"))
