@@ -17,7 +17,7 @@ kept, ordered among each other by text; an empty table makes an empty store; a n
 from __future__ import annotations
 
 import hashlib
-import unicodedata
+import os
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -36,7 +36,10 @@ BLOCK_SCHEMA = (
     "shard int, block int, dict_hash string, width int, first_token long, doc_ids array<long>, "
     "offsets array<long>, counts array<long>, payload binary"
 )
-ASCII_MARKS = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"  # all ASCII marks but the apostrophe, which starts contractions
+# Letters below U+0250 (all of them stay as they are in composed form), but the dotted capital I, whose small form is two
+# characters; and the ASCII marks, but the apostrophe, which starts contractions.
+LETTERS, MARKS = "[A-Za-zÀ-ÖØ-öø-įı-ɏ]", "[!-&(-/:-@\\[-`{-~]"
+PLAIN, BOTH = f"^{LETTERS}*{MARKS}*$", f"^({LETTERS}+)({MARKS}+)$"
 
 
 def tokenizer_path(name: str) -> str:
@@ -68,50 +71,32 @@ class Encoder:
         )
         self.width = 2 if self.full.get_vocab_size() <= 1 << 16 else 4
 
-    @staticmethod
-    def pieces(chunk: str) -> list[str] | None:
-        """The lower-case words of a plain chunk; None if only the full tokenizer may split it."""
-        word = chunk.rstrip(ASCII_MARKS)
-        tail = chunk[len(word) :]
-        if not word:
-            return [tail]
-        if not word.isalpha() or max(word) >= "ɐ" or not (word.isascii() or unicodedata.is_normalized("NFC", word)):
-            return None
-        word = word.lower()
-        return ([word, tail] if tail else [word]) if word.isalpha() else None
-
-    def chunk_ids(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    def chunk_ids(self, chunks: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of the chunks in a row, and the start of each (one more entry at the end)."""
-        plain, words, counts, other = [], [], [], []
-        for i, chunk in enumerate(chunks):
-            if not chunk:
-                continue
-            if (got := self.pieces(chunk)) is None:
-                other.append(i)
-            else:
-                plain.append(i)
-                words += got
-                counts.append(len(got))
+        some = pc.and_(pc.match_substring_regex(chunks, PLAIN), pc.not_equal(chunks, "")).to_numpy(zero_copy_only=False)
+        spots = np.flatnonzero(some)
         lengths = np.zeros(len(chunks), dtype=np.int64)
-        ids = np.zeros(0, dtype=np.int64)
-        if words:
+        ids = np.zeros(0, dtype=np.int32)
+        if len(spots):
+            plain = chunks.take(pa.array(spots))
+            parted = pc.utf8_lower(pc.replace_substring_regex(plain, BOTH, r"\1 \2"))
+            counts = 1 + pc.match_substring_regex(plain, BOTH).to_numpy(zero_copy_only=False)
+            words = parted.to_pylist()
             runs = [" ".join(words[i : i + 512]) for i in range(0, len(words), 512)]
-            ids = np.concatenate([np.array(e.ids, dtype=np.int64) for e in self.plain.encode_batch_fast(runs, add_special_tokens=False)])
+            ids = np.concatenate([np.array(e.ids, dtype=np.int32) for e in self.plain.encode_batch_fast(runs, add_special_tokens=False)])
             ends = np.flatnonzero(self.ends[ids])
-            if len(ends) != len(words):
+            if len(ends) != counts.sum():
                 raise ValueError("the vocabulary does not close each word with one word-end id")
-            stops = ends[np.cumsum(counts) - 1] + 1
-            lengths[plain] = np.diff(stops, prepend=0)
-        rest = [e.ids for e in self.full.encode_batch_fast([chunks[i] for i in other], add_special_tokens=False)] if other else []
+            lengths[spots] = np.diff(ends[np.cumsum(counts) - 1] + 1, prepend=0)
+        other = np.flatnonzero(~some)
+        rest = [e.ids for e in self.full.encode_batch_fast(chunks.take(pa.array(other)).to_pylist(), add_special_tokens=False)] if len(other) else []
         lengths[other] = [len(x) for x in rest]
         starts = np.concatenate([[0], np.cumsum(lengths)])
-        out = np.empty(starts[-1], dtype=np.int64)
-        spot = np.zeros(len(chunks), dtype=bool)
-        spot[plain] = True
-        mask = np.repeat(spot, lengths)
+        out = np.empty(starts[-1], dtype=np.int32)
+        mask = np.repeat(some, lengths)
         out[mask] = ids
-        if other:
-            out[~mask] = np.concatenate([np.array(x, dtype=np.int64) for x in rest])
+        if rest:
+            out[~mask] = np.concatenate([np.array(x, dtype=np.int32) for x in rest])
         return out, starts
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -120,21 +105,24 @@ class Encoder:
         lists = pc.split_pattern(pc.replace_substring(texts, "\n", " "), " ")
         bounds = lists.offsets.to_numpy()
         coded = lists.values.slice(bounds[0], bounds[-1] - bounds[0]).dictionary_encode()
-        ids, starts = self.chunk_ids(coded.dictionary.to_pylist())
+        del lists, texts
+        ids, starts = self.chunk_ids(coded.dictionary)
         codes = coded.indices.to_numpy()
-        lengths = np.diff(starts)[codes]
-        ends = np.cumsum(lengths)
+        lengths = np.diff(starts).astype(np.int32)[codes]
+        ends = np.cumsum(lengths, dtype=np.int64)
         total = int(ends[-1]) if len(ends) else 0
-        where = np.arange(total) + np.repeat(starts[:-1][codes] - (ends - lengths), lengths)
+        where = np.repeat((starts[:-1][codes] - (ends - lengths)).astype(np.int32), lengths)
+        where += np.arange(total, dtype=np.int32)
         return ids[where], np.concatenate([[0], ends])[bounds - bounds[0]]
 
 
 @lru_cache(maxsize=2)
 def encoder(path: str) -> Encoder:
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
     return Encoder(path)
 
 
-def encoded_batches(batch: pa.RecordBatch, path: str, end_id: int, text_col: int, most: int = 1 << 24) -> Iterator[tuple[int, np.ndarray, int]]:
+def encoded_batches(batch: pa.RecordBatch, path: str, end_id: int, text_col: int, most: int = 1 << 22) -> Iterator[tuple[int, np.ndarray, int]]:
     """(row, ids with the end id, width) of each row; texts are taken about ``most`` bytes at a time."""
     enc = encoder(path)
     kind = f"<u{enc.width}"
