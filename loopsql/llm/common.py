@@ -73,3 +73,16 @@ def fresh(columns: list[str], *names: str) -> list[str]:
         taken.add(n.lower())
         out.append(n)
     return out
+
+
+def low_hashes(rows: DataFrame, by: str, counts: dict, most: int) -> DataFrame:
+    """Rows whose hash ``h`` is so low that about 2 * ``most`` of each value of ``by`` stay (all, if there are fewer).
+
+    Thins out a sample of the lowest hashes where it is read, before the exact cut meets in one task.
+    """
+    keep = F.lit(False)
+    for value, n in counts.items():
+        share = min(1.0, 2.0 * most / max(1, n) + 20.0 / max(1, n))
+        top = (1 << 63) - 1 if share == 1.0 else int(-(1 << 63) + share * (1 << 64))
+        keep = keep | ((F.col(by) == F.lit(value)) & (F.col("h") <= F.lit(top)))
+    return rows.where(keep)

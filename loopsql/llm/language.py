@@ -30,7 +30,10 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from . import subwords
-from .common import ascii_lower, cut
+from .common import ascii_lower, cut, low_hashes, staged
+
+
+SMALL_HOSTS = 20_000  # rows of the prior table that may be broadcast
 
 
 @dataclass(frozen=True)
@@ -58,8 +61,8 @@ class TextModel:
 def fit(docs: DataFrame, s: Settings, lang_col: str = "lang", text_col: str = "text", id_col: str = "doc_id") -> TextModel:
     """Text model from ``sample_docs`` labelled rows of each language, those of smallest id hash."""
     known = docs.select(F.col(id_col).alias("i"), F.col(lang_col).cast("string").alias("lang")).where("lang is not null")
-    names = [r["lang"] for r in known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(s.languages).collect()]
-    known = known.where(F.col("lang").isin(names)).withColumn("h", F.xxhash64("i"))
+    counts = {r["lang"]: r["count"] for r in known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(s.languages).collect()}
+    known = low_hashes(known.withColumn("h", F.xxhash64("i")), "lang", counts, s.sample_docs)
     first = known.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("h", "i"))).where(F.col("r") <= s.sample_docs).select("i", "lang")
     texts = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(first), "i").select("lang", "text")
     buckets = s.buckets
@@ -182,9 +185,10 @@ def identify(
     suffix = F.create_map(*[F.lit(x) for kv in SUFFIXES.items() for x in kv])[F.regexp_extract("host", r"[^.]*$", 0)]
     add = lambda a, b: F.zip_with(a, b, lambda x, y: x + y)
     own = add(add(F.col("__text"), spread(F.col("declared"), model.languages, s.declared_right)), spread(suffix, model.languages, s.suffix_right))
-    seen = cut(seen.select("row", "host", own.alias("own")))  # scored once, used for the priors and the verdict
+    seen = staged(seen.select("row", "host", own.alias("own")), "language")  # scored once, used for the priors and the verdict
     priors = host_priors(seen.select("host", softmax(F.col("own")).alias("__post")), n, s)
-    fused = seen.join(priors, "host", "left")
+    few = priors.limit(SMALL_HOSTS + 1).count() <= SMALL_HOSTS  # then the rows need not move
+    fused = seen.join(F.broadcast(priors) if few else priors, "host", "left")
     logs = add(F.col("own"), F.transform("prior", lambda p: F.ln(p)))
     fused = fused.select("row", softmax(logs).alias("post")).withColumn("best", F.array_max("post"))
     names = F.array(*[F.lit(x) for x in model.languages])

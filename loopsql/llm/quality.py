@@ -23,6 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from . import subwords
+from .common import low_hashes
 
 
 @dataclass(frozen=True)
@@ -74,7 +75,8 @@ def training_rows(docs: DataFrame, labels: DataFrame, label_col: str, may_train:
     """Hashed features of the bounded sample; texts stay on the executors."""
     known = labels.where(F.col(label_col).isin(0, 1) & F.coalesce(may_train, F.lit(False))).select(F.col(id_col).alias("i"), F.col(label_col).cast("int").alias("y")).distinct()
     best = Window.partitionBy("y").orderBy("h", "i")
-    known = known.withColumn("h", F.xxhash64("i")).withColumn("r", F.row_number().over(best)).where(F.col("r") <= s.sample_docs // 2).select("i", "y")
+    counts = {r["y"]: r["count"] for r in known.groupBy("y").count().collect()}
+    known = low_hashes(known.withColumn("h", F.xxhash64("i")), "y", counts, s.sample_docs // 2).withColumn("r", F.row_number().over(best)).where(F.col("r") <= s.sample_docs // 2).select("i", "y")
     texts = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(known), "i").select("i", "y", "text")
     buckets = s.buckets
 
