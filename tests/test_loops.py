@@ -10,7 +10,7 @@ from loopsql.baselines import handwritten
 from loopsql.baselines.structure_shuffle import shuffled_rows
 from loopsql.baselines.structure_shuffle import start as structure_start
 from loopsql.execution import run_loop, run_sql_loop
-from loopsql.execution.scope import loop_settings
+from loopsql.execution.scope import loop_settings, settings
 from loopsql.functions.vectors import assign_blocks, embeddings
 from loopsql.incremental.filters import CarryFilter, NoFilter, ThresholdFilter
 from loopsql.lang import parse_program
@@ -106,7 +106,7 @@ def test_step_has_one_shuffle(spark, parts):
 
     links, _ = links_table(parts, None)
     p = optimize(parse_program(SIMPLE.format(eps=0.1, most=9))).program
-    with loop_settings(spark, 4):
+    with loop_settings(spark, 4), settings(spark, spark__sql__autoBroadcastJoinThreshold="-1"):  # tables as if they were large
         lower, keeper = Lowering({"links": links}), Store(spark)
         for name, q in p.inits:
             df = lower(q)
@@ -115,11 +115,10 @@ def test_step_has_one_shuffle(spark, parts):
         with_view.collect()
         given = parse_program(SIMPLE.format(eps=0.1, most=9))
         for name, q in given.inits:
-            lower.tables[name] = lower(q)
+            lower.tables[name] = keeper.put(name, lower(q))
         default = lower(given.steps[0].query)
         default.collect()
-        assert exchanges(with_view) == 1
-        assert exchanges(default.select('dest')) >= 1  # small tables are broadcast; the shuffles of the plain plan are counted without that
+        assert exchanges(with_view) == 1 < exchanges(default)
         keeper.release()
 
 
