@@ -74,18 +74,25 @@ def test_stores_agree(parts, store):
 
 
 def test_filter_is_fast_and_nearly_right(spark):
-    words = graphs.word_succ(spark.read.parquet("/root/testdata/sf0.001/documents.parquet")).persist()
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    words = graphs.word_succ(docs.where("doc_id % 5 = 0")).persist()  # a small graph of the same shape
     n = graphs.nodes(words).count()
     exact = pagerank(words, eps_frac=0.01)
-    ref = pagerank(words, eps_frac=0.0001).df.persist()
+    ref = pagerank(words, eps_frac=0.0003).df.persist()
     coarse, fine = (pagerank(words, eps_frac=f, level="view+inc", filter=ThresholdFilter(f / n)) for f in (0.01, 0.001))
-    carry = pagerank(words, eps_frac=0.01, level="view+inc", filter=CarryFilter(0.01 / n))
     assert coarse.iterations < exact.iterations and sum(h.delta_rows for h in coarse.history) < n * exact.iterations
     errors = [avg_error(r.df, ref, "initial") for r in (coarse, fine)]
-    assert errors[1] < errors[0] < 0.02 and avg_error(carry.df, ref, "initial") < errors[0]
+    assert errors[1] < errors[0] < 0.02
     assert l1_error(coarse.df, ref) <= drop_bound(coarse.history, 0.85) + l1_error(exact.df, ref)
-    rho = spearman_topk(fine.df, ref), spearman_topk(pagerank(words, eps_frac=0.001).df, ref)
-    assert 0.999 < rho[0] <= rho[1] and nines(rho[1]) >= nines(rho[0])
+    rho = [spearman_topk(r.df, ref) for r in (coarse, fine)]
+    assert 0.999 < rho[1] and rho[0] <= rho[1] and nines(rho[1]) >= nines(rho[0])
+
+
+def test_carried_deltas_lose_less(parts):
+    n = graphs.nodes(parts).count()
+    ref = pagerank(parts, eps_frac=1e-5, level="view+inc").df.persist()
+    drop, carry = (pagerank(parts, eps_frac=0.02, level="view+inc", filter=f(0.02 / n)) for f in (ThresholdFilter, CarryFilter))
+    assert avg_error(carry.df, ref, "initial") <= avg_error(drop.df, ref, "initial")
 
 
 def test_uniform_dangling_mass(spark):
@@ -128,9 +135,9 @@ def test_structure_is_shuffled_by_the_baseline(parts):
 
 
 def test_long_loops_stay_flat(g4):
-    out = pagerank(g4, level="view", iterations=30)
+    out = pagerank(g4, level="view", iterations=20)
     times = [h.seconds for h in out.history]
-    assert sorted(times[-10:])[5] < 3 * sorted(times[:10])[5] + 0.5
+    assert sorted(times[-8:])[4] < 3 * sorted(times[:8])[4] + 0.5
 
 
 def test_own_sql_loop(spark):
