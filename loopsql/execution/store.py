@@ -65,9 +65,6 @@ class Store:
     def view(self, name: str, df: DataFrame, keys: tuple[str, ...], partitions: int) -> DataFrame:
         """A constant table, made once; partitioned by the loop's join key, so that the join does not shuffle it."""
         parted = df.repartition(partitions, *keys) if keys else df
-        if self.kind == "dfs" and keys:
-            # a bucketed layout would need a catalog table; the version is read once and kept partitioned
-            parted = df.repartition(partitions, *keys)
         out = parted.persist(StorageLevel.MEMORY_AND_DISK)
         out.count()
         self.held.setdefault(f"view:{name}", []).append((out, None))

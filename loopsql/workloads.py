@@ -134,7 +134,7 @@ def filtered_sql(edges: str, rounds: int, frac: float, period: int = 0, carry: b
 def simple_sql(edges: str, steps: int) -> str:
     text = walk_head(edges, 1.0)
     for i in range(1, steps + 1):
-        text += f", x{i} AS MATERIALIZED (SELECT v.dest AS id, sum(v.w * x.s) AS s FROM v JOIN x{i - 1} x ON v.src = x.id GROUP BY v.dest)" if i > 0 else ""
+        text += f", x{i} AS MATERIALIZED (SELECT v.dest AS id, sum(v.w * x.s) AS s FROM v JOIN x{i - 1} x ON v.src = x.id GROUP BY v.dest)"
     return text + f" SELECT id, round(s * N, 6) + 0.0 AS score FROM x{steps}, c"
 
 
