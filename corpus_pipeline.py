@@ -1,7 +1,7 @@
 """From raw documents to packed batches, in five stages; each stage is written as Parquet and read again.
 
 Language identification keeps documents whose language is decided; near duplicates keep one
-document of each class; secrets are masked in the texts; sources are replicated to their target
+document of each class of five-word shingle sets alike by 0.8 or more; secrets are masked in the texts; sources are replicated to their target
 weights; the last stage places each document in a token-budget batch.
 """
 
@@ -24,7 +24,7 @@ def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def keep_one_of_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return simhash.keep_one(docs.select(*COLUMNS)).select(*COLUMNS)
+    return simhash.keep_one_near(docs.select(*COLUMNS)).select(*COLUMNS)
 
 
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -16,13 +16,14 @@ from __future__ import annotations
 
 import itertools
 from collections.abc import Iterator
+from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, delete, new_path, staged
+from .common import cut, delete, fresh, new_path, staged
 from .components import components
 
 BITS = 64
@@ -174,3 +175,183 @@ def keep_one(docs: DataFrame, **options) -> DataFrame:
     kept = docs.join(first, docs["doc_id"].eqNullSafe(first["doc_id"]), "left_semi")
     repeated = docs.groupBy("doc_id").count().where("count > 1").limit(1).count()
     return kept.dropDuplicates(["doc_id"]) if repeated else kept
+
+
+WORDS = 4  # of 64 bits in a wide fingerprint
+WORD_RADIUS = 24  # of the first word, a cheap first test
+WIDE_RADIUS = (72, 64)  # of all words: for sets below ``FEW`` shingles, whose votes are often ties, and for the others
+FEW = 32
+SMALL = 1_000_000  # rows of two numbers that may be broadcast
+BAND = 1.26  # sets of Jaccard index >= 0.8 differ in size by at most 1.25, so they are in one band or in neighbouring ones
+
+
+def shingle_set(text: str | None, width: int = 5) -> np.ndarray:
+    """Sorted XXH64 values (seed 42) of the different word shingles; all words are one shingle if they are fewer."""
+    import xxhash
+
+    words = (text or "").encode("utf-8", "replace").lower().split()
+    if not words:
+        return np.zeros(0, dtype="<u8")
+    shingles = [b" ".join(words)] if len(words) < width else map(b" ".join, zip(*(words[i:] for i in range(width)), strict=False))
+    digest = xxhash.xxh64_intdigest
+    return np.unique(np.fromiter((digest(s, 42) for s in shingles), dtype="<u8"))
+
+
+def wide_fingerprint(shingles: np.ndarray) -> np.ndarray:
+    """Majority vote over a set, in ``WORDS`` words; the further words vote with remixed hashes."""
+    votes = np.zeros(BITS * WORDS, dtype=np.int64)
+    for lo in range(0, len(shingles), SLICE):
+        mixed = np.empty((len(shingles[lo : lo + SLICE]), WORDS), dtype="<u8")
+        mixed[:, 0] = shingles[lo : lo + SLICE]
+        for k in range(1, WORDS):
+            z = mixed[:, k - 1] + np.uint64(0x9E3779B97F4A7C15)
+            z = (z ^ (z >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+            z = (z ^ (z >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+            mixed[:, k] = z ^ (z >> np.uint64(31))
+        votes += np.unpackbits(mixed.view(np.uint8), axis=1, bitorder="little").sum(axis=0, dtype=np.int32)
+    return np.packbits(votes * 2 > len(shingles), bitorder="little").view("<i8")
+
+
+def sketches(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
+    """(doc_id, key, node, n, w0..) for every row: ``node`` names the shingle set, ``key`` the text."""
+    names = ["node", "n", *[f"w{k}" for k in range(WORDS)]]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
+        for whole in batches:
+            for lo in range(0, whole.num_rows, 1024):
+                batch = whole.slice(lo, 1024)
+                sets = [shingle_set(t, width) for t in batch.column(2).to_pylist()]
+                wide = np.array([wide_fingerprint(s) for s in sets], dtype=np.int64).reshape(-1, WORDS)
+                node = np.array([xxhash.xxh3_64_intdigest(s.tobytes()) for s in sets], dtype=np.uint64).view(np.int64)
+                cols = [pa.array(node), pa.array([len(s) for s in sets], pa.int64()), *[pa.array(wide[:, k]) for k in range(WORDS)]]
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *cols], names=["doc_id", "key", *names])
+
+    text = F.col(text_col).cast("string")
+    given = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text).alias("key"), text.alias("text"))
+    return given.mapInArrow(run, f"doc_id long, key long, node long, n long, {', '.join(f'w{k} long' for k in range(WORDS))}")
+
+
+def sets_of(docs: DataFrame, rows: DataFrame, ends: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
+    """(node, shingles) of the nodes in ``ends``, hashed again from the text of one row of each."""
+    few = ends.limit(SMALL + 1).count() <= SMALL  # then the texts of other rows need not move
+    small = F.broadcast if few else lambda df: df
+    first = F.min(F.struct("doc_id", "key")).alias("f")
+    one = cut(rows.join(small(ends), "node", "left_semi").groupBy("node").agg(first).select("node", F.col("f.doc_id").alias("__id"), F.col("f.key").alias("__key")))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for lo in range(0, whole.num_rows, 256):
+                batch = whole.slice(lo, 256)
+                raw = [shingle_set(t, width).tobytes() for t in batch.column(1).to_pylist()]
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(raw, pa.binary())], names=["node", "shingles"])
+
+    text = F.col(text_col).cast("string")
+    given = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text).alias("key"), text.alias("text"))
+    given = given.join(small(one), given["doc_id"].eqNullSafe(one["__id"]) & (given["key"] == one["__key"])).select("node", "text")
+    return given.mapInArrow(run, "node long, shingles binary").groupBy("node").agg(F.first("shingles").alias("shingles"))
+
+
+def wide_pairs(reps: DataFrame, least: float) -> DataFrame:
+    """reps(node, n, w0..), distinct -> (a, b): every pair of like sizes whose wide fingerprints are near.
+
+    Tiles are bands of set sizes: sets of a Jaccard index of at least ``least`` cannot lie further
+    apart than in neighbouring bands, so no pair is lost by the tiles.
+    """
+    width = F.lit(max(BAND, 1.008 / least)).cast("double")
+    keyed = reps.where("n > 0").withColumn("band", F.floor(F.ln(F.col("n").cast("double")) / F.ln(width)).cast("int"))
+    sizes = keyed.groupBy("band").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("blocks"))
+    member = F.struct("node", "n", *[f"w{k}" for k in range(WORDS)])
+    tiles = cut(
+        keyed.join(F.broadcast(sizes), "band")  # a band for each power of the width: a few dozen rows
+        .withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+        .groupBy("band", "block").agg(F.collect_list(member).alias("members"))
+    )
+    salts = 4
+    tasks = max(reps.sparkSession.sparkContext.defaultParallelism * 4, 64)
+    grid = F.explode(F.array(*[F.struct(F.lit(d).alias("step"), F.lit(s).alias("salt")) for d in (0, 1) for s in range(salts)]))
+    left = tiles.select("band", F.col("block").alias("block_a"), F.col("members").alias("a"), grid.alias("g"))
+    left = left.select((F.col("band") + F.col("g.step")).alias("band"), F.col("g.salt").alias("salt"), F.col("g.step").alias("step"), "block_a", "a")
+    right = tiles.select("band", F.pmod("block", F.lit(salts)).alias("salt"), F.col("block").alias("block_b"), F.col("members").alias("b"))
+    pairs = left.repartition(tasks, "band", "salt").join(right.repartition(tasks, "band", "salt").hint("shuffle_hash"), ["band", "salt"])
+    pairs = pairs.where((F.col("step") == 1) | (F.col("block_a") <= F.col("block_b")))
+    pairs = pairs.select(((F.col("step") == 0) & (F.col("block_a") == F.col("block_b"))).alias("same"), "a", "b")
+    share = Fraction(str(least))
+
+    def members(value: pa.ListScalar) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        node, n, *words = (f.to_numpy(zero_copy_only=False) for f in value.values.flatten())
+        return node, n, np.array(words).view(np.uint64)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for r in range(batch.num_rows):
+                same = batch.column(0)[r].as_py()
+                (na, sa, wa), (nb, sb, wb) = members(batch.column(1)[r]), members(batch.column(2)[r])
+                for lo in range(0, len(na), STRIPE):
+                    near = np.bitwise_count(wa[0, lo : lo + STRIPE, None] ^ wb[0][None, :]) <= WORD_RADIUS
+                    i, j = np.nonzero(near)
+                    i += lo
+                    ok = i < j if same else np.ones(len(i), dtype=bool)
+                    ok &= np.minimum(sa[i], sb[j]) * share.denominator >= np.maximum(sa[i], sb[j]) * share.numerator
+                    i, j = i[ok], j[ok]
+                    far = sum(np.bitwise_count(w[i] ^ v[j]).astype(np.int32) for w, v in zip(wa, wb, strict=True))
+                    close = far <= np.where(np.minimum(sa[i], sb[j]) < FEW, *WIDE_RADIUS)
+                    i, j = i[close], j[close]
+                    if len(i):
+                        yield pa.RecordBatch.from_arrays([pa.array(na[i]), pa.array(nb[j])], names=["a", "b"])
+
+    return pairs.mapInArrow(run, "a long, b long")
+
+
+def alike(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """The pairs (a, b) whose shingle sets (node, shingles) have a Jaccard index of at least ``least``."""
+    share = Fraction(str(least))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for x, y in zip(batch.column(2), batch.column(3), strict=True):
+                x, y = (np.frombuffer(v.as_buffer(), "<u8") for v in (x, y))
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(both * share.denominator >= (len(x) + len(y) - both) * share.numerator)
+            yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
+
+    side = lambda c: sets.select(F.col("node").alias(c), F.col("shingles").alias(f"s{c}"))
+    return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "sa", "sb").mapInArrow(run, "a long, b long")
+
+
+def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, least: float = 0.8) -> tuple[DataFrame, DataFrame]:
+    """Rows (doc_id, key, node) of ``docs``, and (node, root): one root for each class of linked shingle sets.
+
+    Wide fingerprints name the candidates, and a link is a pair whose sets pass the exact test.
+    """
+    spark = docs.sparkSession
+    rows = staged(sketches(docs, id_col, text_col, width), "near-sketches")
+    words = ["node", "n", *[f"w{k}" for k in range(WORDS)]]
+    reps = cut(rows.select(*words).distinct())
+    scratch = new_path(spark, "near-pairs")
+    pairs = staged(wide_pairs(reps, least), "near-pairs", scratch)
+    ends = cut(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct())
+    found = cut(alike(pairs, cut(sets_of(docs, rows, ends, id_col, text_col, width)), least))
+    delete(spark, scratch)
+    roots = components(found, reps.select("node", F.col("node").alias("rank")))
+    return rows.select("doc_id", "key", "node"), roots.select("node", F.col("root_rank").alias("root"))
+
+
+def keep_first(docs: DataFrame, rows: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``docs`` with one row of each class of rows(doc_id, key, root): of smallest id (null ids last), then of smallest key."""
+    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key")
+    first = rows.groupBy("root").agg(F.min(order).alias("f")).select(F.col("f.doc_id").alias("doc_id"), F.col("f.key").alias("key"))
+    [name] = fresh(docs.columns, "__key")
+    keyed = docs.withColumn(name, F.xxhash64(F.col(text_col).cast("string")))
+    kept = keyed.join(first, keyed[id_col].eqNullSafe(first["doc_id"]) & (keyed[name] == first["key"]), "left_semi")
+    repeated = rows.groupBy("doc_id", "key").count().where("count > 1").limit(1).count()
+    return (kept.dropDuplicates([id_col, name]) if repeated else kept).drop(name)
+
+
+def keep_one_near(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """``docs`` with one row of each class of near copies (Jaccard index of word shingle sets, linked ones together)."""
+    rows, roots = near_copies(docs, id_col, text_col, **options)
+    classed = rows.join(roots, "node", "left").select("doc_id", "key", F.coalesce("root", "node").alias("root"))
+    return keep_first(docs, classed, id_col, text_col)

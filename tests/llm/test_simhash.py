@@ -87,3 +87,47 @@ def test_keep_one(docs, no_docs):
     got = simhash.keep_one(docs.select("doc_id", "text", "lang", "source", "n_chars"))
     assert sorted(r.doc_id for r in got.collect()) == [1, 3, 6, 7, 8, 9, 10, 11]
     assert simhash.keep_one(no_docs).count() == 0
+
+
+def jaccard(a, b):
+    return len(a & b) / max(1, len(a | b))
+
+
+def edited(rng, words, share):
+    out = list(words)
+    for k in rng.choice(len(out), max(1, round(len(out) * share)), replace=False):
+        out[k] = f"edit{rng.integers(1 << 30)}"
+    return out
+
+
+def test_near_copies_against_brute_force(spark):
+    """Edited copies at Jaccard indexes around the bound: every link and no other, recall over brute force."""
+    rng = np.random.default_rng(11)
+    texts = []
+    for n in (6, 9, 14, 30, 60, 120, 250, 600):
+        for _ in range(12):
+            words = [f"w{x}" for x in rng.integers(0, 3000, n)]
+            texts += [" ".join(w) for w in (words, words[: max(5, n - n // 8)], edited(rng, words, 0.02), edited(rng, words, 0.04), [*words, "one", "more"])]
+    texts += ["same line of a junk page " * 40 + f"tail {i} of its own, number {i}" for i in range(3)] + ["", " ", "x", "X"]
+    grams = [{" ".join(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if (w := t.lower().split()) else set() for t in texts]
+    true = {(i, j) for i in range(len(texts)) for j in range(i + 1, len(texts)) if grams[i] == grams[j] or jaccard(grams[i], grams[j]) >= 0.8}
+    want = classes(range(len(texts)), true)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    rows, roots = simhash.near_copies(docs)
+    root = {r.node: r.root for r in roots.collect()}
+    of = {r.doc_id: root.get(r.node, r.node) for r in rows.collect()}
+    linked = sum(of[i] == of[j] for i, j in true)
+    assert linked / len(true) >= 0.99, linked / len(true)
+    assert all(want[i] == want[j] for i in of for j in of if of[i] == of[j])
+    print("recall", linked, len(true))
+
+
+def test_pipeline_stage_removes_edited_copies(spark):
+    import corpus_pipeline
+
+    words = [f"word{i}" for i in range(200)]
+    texts = [words, [*words[:100], "changed", *words[101:]], [*words[:50], *words[51:]], words[:150], [f"other{i}" for i in range(200)]]
+    rows = [(i, " ".join(t), "en", "s", len(t)) for i, t in enumerate(texts)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    got = corpus_pipeline.keep_one_of_near_duplicates(spark, docs, "")
+    assert sorted(r.doc_id for r in got.collect()) == [0, 3, 4]
