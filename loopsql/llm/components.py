@@ -15,9 +15,10 @@ from .common import cut
 
 
 def components(edges: DataFrame, ranks: DataFrame) -> DataFrame:
-    """edges(a, b), ranks(node, rank) -> (node, root_rank) for every node that has an edge.
+    """edges(a, b), ranks(node, rank) -> (node, root_rank, root) for every node that has an edge.
 
-    ``rank`` orders the nodes: root_rank is the least rank reachable.  Self loops, repeated and
+    ``rank`` orders the nodes: root_rank is the least rank reachable and root the node that has it (the least
+    of several), so it names the component.  Self loops, repeated and
     reversed edges make no difference; an empty edge table gives an empty result.  A null rank
     counts as the largest and comes back as null.
     """
@@ -45,4 +46,4 @@ def components(edges: DataFrame, ranks: DataFrame) -> DataFrame:
             break
         last = now
     rank = F.col("label.rank")
-    return labels.select("node", F.when(rank < top, rank).alias("root_rank"))
+    return labels.select("node", F.when(rank < top, rank).alias("root_rank"), F.col("label.at").alias("root"))

@@ -53,15 +53,16 @@ def fingerprint(text: str | None, width: int = 3) -> int:
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3) -> DataFrame:
-    """(doc_id, fp) for every row; texts never leave the task that reads them."""
+    """(doc_id, key, fp) for every row, ``key`` a hash of the text; texts never leave the task that reads them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fps = [fingerprint(t, width) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps, pa.int64())], names=["doc_id", "fp"])
+            fps = [fingerprint(t, width) for t in batch.column(2).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(fps, pa.int64())], names=["doc_id", "key", "fp"])
 
-    ids = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return ids.mapInArrow(run, "doc_id long, fp long")
+    text = F.col(text_col).cast("string")
+    ids = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text).alias("key"), text.alias("text"))
+    return ids.mapInArrow(run, "doc_id long, key long, fp long")
 
 
 def lane_offsets(lanes: int, radius: int) -> list[tuple[int, ...]]:
@@ -150,8 +151,8 @@ def links(reps: DataFrame, radius: int = 3, lanes: int = 4) -> DataFrame:
     return pairs.mapInArrow(run, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, radius: int = 3, lanes: int = 4) -> DataFrame:
-    """(doc_id, fp, component_id) for every row of ``docs``: one class per set of linked fingerprints."""
+def classified(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 3, radius: int = 3, lanes: int = 4) -> DataFrame:
+    """(doc_id, key, fp, component_id, root) for every row; ``root`` names the class also where its ids are null or repeated."""
     spark = docs.sparkSession
     fps = staged(fingerprints(docs, id_col, text_col, width), "simhash-fps")
     scratch = new_path(spark, "simhash-reps")
@@ -159,22 +160,23 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     found = cut(links(reps.select("fp"), radius, lanes))
     roots = components(found, reps.select(F.col("fp").alias("node"), "rank"))
     merged = reps.join(roots.withColumnRenamed("node", "fp"), "fp", "left")
-    classes = cut(merged.select("fp", F.coalesce("root_rank", "rank").alias("component_id")))
+    classes = cut(merged.select("fp", F.coalesce("root_rank", "rank").alias("component_id"), F.coalesce("root", "fp").alias("root")))
     delete(spark, scratch)
-    return fps.join(classes, "fp").select("doc_id", "fp", "component_id")
+    return fps.join(classes, "fp").select("doc_id", "key", "fp", "component_id", "root")
+
+
+def near_duplicates(docs: DataFrame, **options) -> DataFrame:
+    """(doc_id, fp, component_id) for every row of ``docs``: one class per set of linked fingerprints."""
+    return classified(docs, **options).select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with one document of each class: the one with the smallest id.
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """``docs`` with one row of each class: the one with the smallest id, then of the smallest text hash.
 
-    Rows that repeat an id count as copies of one document, so one of them stays.  A class of
-    null ids only keeps one row.
+    Null ids come last, so a class keeps a row also where all its ids are null; other texts under
+    one id stand for themselves.
     """
-    classes = near_duplicates(docs, **options)
-    first = classes.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
-    kept = docs.join(first, docs["doc_id"].eqNullSafe(first["doc_id"]), "left_semi")
-    repeated = docs.groupBy("doc_id").count().where("count > 1").limit(1).count()
-    return kept.dropDuplicates(["doc_id"]) if repeated else kept
+    return keep_first(docs, classified(docs, id_col, text_col, **options), id_col, text_col)
 
 
 WORDS = 4  # of 64 bits in a wide fingerprint
@@ -336,7 +338,7 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     found = cut(alike(pairs, cut(sets_of(docs, rows, ends, id_col, text_col, width)), least))
     delete(spark, scratch)
     roots = components(found, reps.select("node", F.col("node").alias("rank")))
-    return rows.select("doc_id", "key", "node"), roots.select("node", F.col("root_rank").alias("root"))
+    return rows.select("doc_id", "key", "node"), roots.select("node", "root")
 
 
 def keep_first(docs: DataFrame, rows: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -131,3 +131,11 @@ def test_pipeline_stage_removes_edited_copies(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
     got = corpus_pipeline.keep_one_of_near_duplicates(spark, docs, "")
     assert sorted(r.doc_id for r in got.collect()) == [0, 3, 4]
+
+
+@pytest.mark.parametrize("keep", [simhash.keep_one, simhash.keep_one_near])
+def test_null_and_repeated_ids_keep_every_class(spark, keep):
+    text = lambda k: " ".join(f"{k}word{i}" for i in range(30))
+    rows = [(None, text("a")), (None, text("b")), (None, text("b")), (7, text("c")), (7, text("d")), (7, text("d")), (5, text("d")), (7, text("e")), (9, text("a"))]
+    got = keep(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
+    assert sorted((r.text, r.doc_id or 0) for r in got) == [(text("a"), 9), (text("b"), 0), (text("c"), 7), (text("d"), 5), (text("e"), 7)]
