@@ -5,8 +5,8 @@ the characters that keys are written in, 24 or more of them.  A candidate's char
 or base64 and its url form) sets the window and the least entropy; the entropy of the window that slides
 over the string is kept by incremental counts, one character in and one out, and a string with a
 window at or above the bound is a span of kind ``entropy``.  An allow list keeps back strings
-that only look random: words (letters of one case), paths and dotted names, ids in the dashed
-form, alphabets in order, and what the caller adds.
+that only look random: words (letters of one case), paths and joined names of such or capitalised
+words, ids in the dashed form, alphabets in order, manual keys, and what the caller adds.
 
 Positions are code points, ends are exclusive.  Defined results: a null text is an empty one;
 repeated rows stay; spans of one start are ordered by kind as listed; spans of several kinds may
@@ -35,12 +35,16 @@ CANDIDATE = r"[A-Za-z0-9+/_=-]{24,}"
 ALPHABET = "0123456789abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ+/_=-"
 # (class, pattern, window, least entropy in bits)
 CLASSES = (("hex", r"^[0-9a-fA-F]+$", 24, 3.0), ("base64", r"^[A-Za-z0-9+/_=-]+$", 24, 3.9))
+_ORDERED = r"(?:abcdefghijkl|mnopqrstuvwxyz|0123456789)"  # parts of alphabets in order
+_FREE = rf"(?:(?!{_ORDERED}).){{24}}"  # as many characters as a candidate has, none of which begins an alphabet
+# Each is said of the whole run, without nested repetition, so long runs cost no backtracking.
 ALLOWED = (
     r"^[A-Z]?[a-z]+$|^[A-Z]+$",  # words
     r"^[0-9=_+/-]+$",  # numbers and rules
-    r"^[A-Za-z]*([/_=+-]+[A-Za-z]*)*$",  # paths and joined words without a digit
+    r"^(?!.*(?:[0-9]|[a-z][A-Z]|[A-Z]{2}[a-z]))",  # paths and joined words: each piece of one case or capitalised
     r"^[0-9a-fA-F]{8}(-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}$",  # dashed ids
-    r"(?i)abcdefghijkl|0123456789ab|EXAMPLE",  # alphabets in order, keys from manuals
+    rf"(?i)^(?=.*{_ORDERED})(?!.*{_ORDERED}{_FREE})(?!{_FREE})",  # alphabets in order, with no room for a key beside them
+    r"^[A-Za-z0-9+/]{1,33}EXAMPLE(KEY)?$",  # keys from manuals, which end so
 )
 
 

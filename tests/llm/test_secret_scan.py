@@ -92,3 +92,17 @@ def test_native(docs):
 
     assert not uses_python(ss.scan(docs.coalesce(1)))
     del exchanges
+
+
+def test_keys_that_the_allow_list_must_not_hide(scanned):
+    """Spans written down by hand, apart from the allow list."""
+    letters, mixed = "qLZxTMmPqRsVtKFRyUwHNbKd", "q7Zx93LmPq0sVt58RyUw2NbK"
+    loud = [letters, letters * 3, f"data/example/{mixed}", f"data/example/{letters}", f"EXAMPLE_{mixed}", f"{mixed}/example", f"0123456789abcdef/{mixed}", "qLZxTMmPqRsV/tKFRyUwHNbKd"]
+    got = scanned([f"see {s} there" for s in loud])
+    for i, s in enumerate(loud):
+        assert got[i] == [(4, 3, 4 + len(s))], s
+    quiet = [
+        "0123456789abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/", "Usr/Share/DOC/python/example/Readme_file", "usr/share/" * 20_000,
+        "wJalrXUtnFEMI/K7MDENG/bPxRfiCYEXAMPLEKEY",
+    ]
+    assert all(not s for s in scanned(quiet).values())
