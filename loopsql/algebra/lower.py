@@ -1,9 +1,10 @@
 """Step queries as DataFrame plans.
 
 A query becomes one declarative plan; Catalyst picks joins and prunes columns.  A nearest lookup
-becomes a map over the outer rows with the looked-up table as one broadcast array, because Spark
-accepts no correlated subquery with an order and a limit.  The array's size is checked, and a
-larger table is looked up in several arrays of bounded size.
+becomes a map over the outer rows, because Spark accepts no correlated subquery with an order and a
+limit: vectors under the plain distance are searched by numpy in Arrow blocks, other lookups read
+the table as one broadcast array.  The table's size is checked, and a larger one is looked up in
+several arrays of bounded size.
 """
 
 from __future__ import annotations
@@ -11,16 +12,28 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..functions.vectors import with_nearest
 from .ir import AGGREGATES, Call, Col, Expr, Lit, Nearest, Query, columns_of, equality, expressions, is_aggregate, walk
 
 LOOKUP_BYTES = 32 << 20  # of one broadcast array
 UNROLL = 16  # vectors up to this length are compared by one flat expression
 
 
+@dataclass
+class Heavy:
+    """The rows of a view that belong to heavy keys, and those keys (``__heavy``), whose number is bounded by their weight."""
+
+    rows: DataFrame
+    key: str
+    keys: DataFrame
+    single: bool  # the joined table has one row for a key at most, so what is broadcast is as few
+
+
 def l2(a: Column, b: Column) -> Column:
     """Euclidean distance of two arrays, or the absolute difference of two numbers' arrays of one."""
     return F.sqrt(F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x))
@@ -51,6 +64,22 @@ SIGNS: dict[str, Callable[..., Column]] = {
 }
 
 
+def vectors_of(e: Nearest, table: DataFrame, df: DataFrame) -> tuple[str, str, str] | None:
+    """(vector column of the looked-up table, vector column of the rows, value column) of a lookup by plain distance."""
+    d = e.distance
+    if not (isinstance(d, Call) and d.name == "distance" and all(isinstance(a, Col) for a in d.args) and isinstance(e.value, Col)):
+        return None
+    inner, outer = sorted(d.args, key=lambda c: c.table != e.alias)
+    if (inner.table == e.alias) == (outer.table == e.alias):
+        return None
+    names = (inner.name, f"{outer.table}__{outer.name}")
+    for frame, name in zip((table, df), names, strict=True):
+        kind = frame.schema[name].dataType
+        if not (isinstance(kind, T.ArrayType) and isinstance(kind.elementType, T.DoubleType)):
+            return None
+    return *names, e.value.name
+
+
 @dataclass
 class Lowering:
     """Tables by name, and what the plans need to know beyond their schemas."""
@@ -59,6 +88,7 @@ class Lowering:
     dim: int | None = None  # length of the vector columns
     functions: dict[str, Callable[..., Column]] = field(default_factory=dict)
     lookup_rows: dict[str, int] = field(default_factory=dict)  # known row counts of looked-up tables
+    heavy: dict[str, Heavy] = field(default_factory=dict)  # rows of a view whose keys are too many for one task
 
     def column(self, e: Expr, name: Callable[[Col], Column]) -> Column:
         if isinstance(e, Col):
@@ -77,6 +107,8 @@ class Lowering:
         """An expression over aggregates."""
         if isinstance(e, Call) and e.name in AGGREGATES:
             v = self.column(e.args[0], name)
+            if e.name == "min_by":  # ties go to the smaller value
+                return F.min_by(v, F.struct(self.column(e.args[1], name).alias("d"), v.alias("v")))
             if e.name in ("avg", "sum") and isinstance(e.args[0], Col) and isinstance(types.get(f"{e.args[0].table}__{e.args[0].name}"), T.ArrayType):
                 if self.dim is None:
                     raise ValueError("the length of the vectors is not known")
@@ -99,6 +131,9 @@ class Lowering:
             frames[s.alias] = df.select(*[F.col(f"`{c}`").alias(f"{s.alias}__{c}") for c in df.columns if c in used[s.alias]])
         name = lambda c: F.col(f"`{c.table}__{c.name}`")
         df = self.joined(q, frames, name)
+        for s in q.sources:
+            if isinstance(s.table, str) and (more := self.heavy.get(s.table)):
+                df = df.unionByName(self.joined(q, self.heavy_frames(q, frames, s.alias, more, used[s.alias]), name))
         types = {f.name: f.dataType for f in df.schema.fields}
         lookups = {n: e for n, e in q.items if isinstance(e, Nearest)}
         if lookups and q.grouped:
@@ -115,6 +150,17 @@ class Lowering:
         out = df.select(*[F.col(f"`__near_{n}`").alias(n) if n in lookups else self.column(e, name).alias(n) for n, e in q.items])
         return out.distinct() if q.distinct else out
 
+    def heavy_frames(self, q: Query, frames: dict[str, DataFrame], alias: str, more: Heavy, used: set[str]) -> dict[str, DataFrame]:
+        """Sources of the heavy half: its rows stay where they lie, and the few rows that join them are broadcast."""
+        out = frames | {alias: more.rows.select(*[F.col(f"`{c}`").alias(f"{alias}__{c}") for c in more.rows.columns if c in used])}
+        for e in q.where:
+            for a, b in (pair, pair[::-1]) if (pair := equality(e)) else ():
+                if a == Col(alias, more.key) and b.table != alias:
+                    column = f"`{b.table}__{b.name}`"
+                    few = out[b.table].join(F.broadcast(more.keys), F.col(column) == F.col("__heavy"), "left_semi")
+                    out[b.table] = F.broadcast(few) if more.single else few
+        return out
+
     def joined(self, q: Query, frames: dict[str, DataFrame], name: Callable[[Col], Column]) -> DataFrame:
         todo, left = list(q.where), [s.alias for s in q.sources]
         have = {left.pop(0)}
@@ -142,7 +188,13 @@ class Lowering:
         fields = sorted({x.name for x in walk(e) if isinstance(x, Col) and x.table == e.alias})
         if e.table not in self.lookup_rows:
             self.lookup_rows[e.table] = table.count()
-        blocks = max(1, -(-self.lookup_rows[e.table] * 8 * ((self.dim or 1) + 1) // LOOKUP_BYTES))
+        size = self.lookup_rows[e.table] * 8 * ((self.dim or 1) + 1)
+        if (pair := vectors_of(e, table, df)) and size <= LOOKUP_BYTES and "distance" not in self.functions:
+            inner, outer, value = pair
+            rows = sorted((r for r in table.select(F.col(value).alias("v"), F.col(inner).alias("p")).collect() if r["p"] is not None), key=lambda r: r["v"])  # of checked size
+            centers = np.array([r["p"] for r in rows], dtype=float).reshape(len(rows), -1)
+            return with_nearest(df, outer, [r["v"] for r in rows], centers, f"__near_{out}", table.schema[value].dataType)
+        blocks = max(1, -(-size // LOOKUP_BYTES))
         entry = F.struct(*fields)
         best = []
         for b in range(blocks):

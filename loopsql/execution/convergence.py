@@ -30,11 +30,11 @@ def count_failing(program: Program, new: dict[str, DataFrame], old: dict[str, Da
 
 
 def threshold_of(until: Until, column: str) -> float | None:
-    """The number e of a condition |new.column - old.column| < e."""
+    """The number e of a condition |new.column - old.column| < e or distance(new.column, old.column) < e."""
     c = until.condition
     args = getattr(c, "args", ())
     inner = args[0] if len(args) == 2 and c.name == "<" else None
-    if inner is not None and getattr(inner, "name", "") == "abs" and columns_of(inner) == {Col("new", column), Col("old", column)}:
+    if inner is not None and getattr(inner, "name", "") in ("abs", "distance") and columns_of(inner) == {Col("new", column), Col("old", column)}:
         value = getattr(args[1], "value", None)
         return float(value) if isinstance(value, (int, float)) else None
     return None

@@ -6,11 +6,17 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 
+RANGE_ROWS = 100_000  # rows that one task puts in order
+MAX_RANGES = 200_000  # rows of the table of starts, which is broadcast
+
+
 def embeddings(table: DataFrame) -> DataFrame:
     return table.select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("pos"))
 
@@ -23,12 +29,13 @@ def lineitem4(lineitem: DataFrame) -> DataFrame:
     """
     cols = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
     rows = lineitem.select(*cols, F.array(F.col("l_quantity"), F.col("l_extendedprice") / 1000, F.col("l_discount") * 100, F.col("l_tax") * 100).alias("pos"))
-    top = rows.agg(F.max("l_orderkey").alias("m")).first()["m"] or 0
-    width = max(1, (top + 256) // 256)
+    seen = rows.agg(F.max("l_orderkey").alias("top"), F.count("*").alias("n")).first()
+    ranges = min(MAX_RANGES, max(16, (seen["n"] or 0) // RANGE_ROWS))
+    width = max(1, ((seen["top"] or 0) + ranges) // ranges)
     rows = rows.withColumn("__r", F.floor(F.col("l_orderkey") / width))
     starts = rows.groupBy("__r").count().withColumn("__s", F.coalesce(F.sum("count").over(Window.orderBy("__r").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
     rank = F.row_number().over(Window.partitionBy("__r").orderBy(*cols))
-    return rows.withColumn("__n", rank).join(F.broadcast(starts), "__r").select((F.col("__n") + F.col("__s")).alias("id"), "pos")  # at most 257 ranges
+    return rows.withColumn("__n", rank).join(F.broadcast(starts), "__r").select((F.col("__n") + F.col("__s")).alias("id"), "pos")  # at most MAX_RANGES + 1 rows
 
 
 def first_k(points: DataFrame, k: int) -> DataFrame:
@@ -43,19 +50,93 @@ def random_k(points: DataFrame, k: int, seed: int = 1) -> DataFrame:
     return few.select(F.row_number().over(Window.orderBy("h", "id")).cast("long").alias("id"), "pos")
 
 
-def assign_blocks(points: DataFrame, ids: np.ndarray, centers: np.ndarray) -> DataFrame:
-    """(id, cid, dist) by numpy block products; for long vectors and many centers."""
-    order = np.argsort(ids)
-    ids, centers = ids[order], centers[order]
+DIRECT = 16  # vectors up to this length are compared component by component, longer ones by matrix products first
+PAIRS = 1 << 19  # distances held at once by a task
+
+
+def distances(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Euclidean distance of each row of ``a`` from the same row of ``b``, components added in order."""
+    total = np.zeros(len(a))
+    for j in range(a.shape[1]):
+        d = a[:, j] - b[:, j]
+        total += d * d
+    return np.sqrt(total)
+
+
+def nearest_rows(pos: np.ndarray, centers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Index of the nearest center of each row and the distance to it; ties go to the first center.
+
+    Long vectors are first compared by one matrix product; centers within its rounding error of
+    the least are then compared component by component, so the result is that of the plain loop.
+    """
+    n, dim, k = len(pos), pos.shape[1], len(centers)
+    near, far = np.zeros(n, dtype=np.int64), np.full(n, np.inf)
+    step = max(1, PAIRS // max(1, k))
     norms = (centers**2).sum(axis=1)
+    for lo in range(0, n, step):
+        part = pos[lo : lo + step]
+        rows = np.arange(len(part))
+        if dim <= DIRECT:
+            total = np.zeros((len(part), k))
+            for j in range(dim):
+                d = part[:, j, None] - centers[None, :, j]
+                d *= d
+                total += d
+            np.sqrt(total, out=total)
+            near[lo : lo + step] = best = total.argmin(axis=1)
+            far[lo : lo + step] = total[rows, best]
+            continue
+        own = (part**2).sum(axis=1)
+        total = norms[None, :] - 2 * (part @ centers.T)
+        slack = 1e-9 * (own + norms.max()) + 1e-300
+        i, j = np.nonzero(total <= (total.min(axis=1) + slack)[:, None])
+        exact = distances(part[i], centers[j])
+        first = np.searchsorted(i, rows)
+        least = np.minimum.reduceat(exact, first)
+        hits = np.flatnonzero(exact == least[i])
+        hits = hits[np.searchsorted(i[hits], rows)]
+        near[lo : lo + step], far[lo : lo + step] = j[hits], exact[hits]
+    return near, far
+
+
+def matrix_of(column: pa.Array, dim: int) -> tuple[np.ndarray, np.ndarray]:
+    """(rows x dim numbers, which rows are whole vectors of this length) of a list column."""
+    lengths = np.asarray(pc.fill_null(pc.list_value_length(column), -1))
+    if column.null_count == 0 and (lengths == dim).all():
+        flat = column.flatten()
+        if flat.null_count == 0:
+            return flat.to_numpy(zero_copy_only=False).astype(float).reshape(-1, dim), np.ones(len(column), dtype=bool)
+    rows = [np.array(v, dtype=float) if v is not None and len(v) == dim and None not in v else None for v in column.to_pylist()]
+    good = np.array([r is not None for r in rows], dtype=bool)
+    return np.array([r if r is not None else np.zeros(dim) for r in rows], dtype=float).reshape(-1, dim), good
+
+
+def with_nearest(df: DataFrame, pos: str, ids: list, centers: np.ndarray, out: str, kind: T.DataType, far: str | None = None) -> DataFrame:
+    """``df`` with the id of the nearest center (and the distance to it), searched block by block; null for no vector.
+
+    ``ids`` are in the order in which ties are decided.  The centers travel with the task: the
+    caller checks their size.
+    """
+    dim = centers.shape[1] if len(centers) else 0
+    schema = T.StructType([*df.schema.fields, T.StructField(out, kind), *([T.StructField(far, T.DoubleType())] if far else [])])
+    at, names = df.columns.index(pos), schema.fieldNames()
+    values = pa.array(ids)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            pos = np.stack(batch.column(1).to_numpy(zero_copy_only=False)).astype(float)
-            near = np.argmin(norms[None, :] - 2 * pos @ centers.T, axis=1)
-            dist = np.sqrt(((pos - centers[near]) ** 2).sum(axis=1))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids[near], pa.int64()), pa.array(dist)], names=["id", "cid", "dist"])
-
-    return points.select(F.col("id").cast("long"), "pos").mapInArrow(run, "id long, cid long, dist double")
+            if not len(values):
+                near, dist = pa.nulls(batch.num_rows, values.type), pa.nulls(batch.num_rows, pa.float64())
+            else:
+                rows, good = matrix_of(batch.column(at), dim)
+                found, d = nearest_rows(rows, centers)
+                near, dist = values.take(pa.array(found, mask=~good)), pa.array(d, mask=~good)
+            yield pa.RecordBatch.from_arrays([*batch.columns, near, *([dist] if far else [])], names=names)
+
+    return df.mapInArrow(run, schema)
+
+
+def assign_blocks(points: DataFrame, ids: np.ndarray, centers: np.ndarray) -> DataFrame:
+    """(id, cid, dist) of points (id, pos); ties to the smaller id."""
+    order = np.argsort(ids)
+    rows = points.select(F.col("id").cast("long").alias("id"), "pos")
+    return with_nearest(rows, "pos", [int(i) for i in ids[order]], centers[order], "cid", T.LongType(), "dist").select("id", "cid", "dist")

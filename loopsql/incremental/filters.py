@@ -1,7 +1,10 @@
 """Delta filters: which small changes are not passed on.
 
-Filtering makes loops shorter and results approximate.  ``split(delta, i)`` marks the rows of
+Filtering makes loops shorter and results approximate.  ``keeps(delta, i)`` marks the rows of
 iteration i's delta that are kept.
+
+Tie rule: sizes are compared in units of the threshold, rounded to nine digits, so a change whose
+exact size is the threshold is kept whatever the order in which its sum was added up.
 """
 
 from __future__ import annotations
@@ -13,8 +16,14 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 
+def reaches(size: Column, eps: float) -> Column:
+    """Whether a size is at least the threshold, under the tie rule."""
+    return F.round(size / F.lit(float(eps)), 9) >= 1.0 if eps > 0 else F.lit(True)
+
+
 class Filter:
     carries = False  # whether dropped rows are added up until they count
+    freezes = False  # whether a dropped key stays dropped until the next check
 
     def keeps(self, delta: Column, iteration: int) -> Column:
         raise NotImplementedError
@@ -30,12 +39,17 @@ class NoFilter(Filter):
 
 @dataclass(frozen=True)
 class ThresholdFilter(Filter):
-    """Changes that the convergence condition calls converged are dropped."""
+    """Changes that the convergence condition calls converged are dropped.
+
+    ``reference``: in a loop with a nearest lookup, a row's move is measured from its previous
+    place (``previous``) or from the place last passed on (``propagated``).
+    """
 
     eps: float
+    reference: str = "previous"
 
     def keeps(self, delta: Column, iteration: int) -> Column:
-        return F.abs(delta) >= self.eps
+        return reaches(F.abs(delta), self.eps)
 
 
 @dataclass(frozen=True)
@@ -45,19 +59,28 @@ class ScheduledFilter(Filter):
     eps_at: Callable[[int], float]
 
     def keeps(self, delta: Column, iteration: int) -> Column:
-        return F.abs(delta) >= self.eps_at(iteration)
+        return reaches(F.abs(delta), self.eps_at(iteration))
 
 
 @dataclass(frozen=True)
 class AdaptiveFreeze(Filter):
-    """Converged values stay frozen; every ``period`` iterations what they missed is passed on, as adaptive ranking does."""
+    """Adaptive ranking: a key whose change falls below the threshold is frozen.
+
+    While it is frozen its changes are added up and none is passed on, however large they become.
+    Every ``period`` iterations all keys are checked: what a frozen key has added up is passed on
+    and the key thawed if it reaches the threshold, else the key stays frozen with its sum.
+    """
 
     eps: float
     period: int = 4
     carries = True
+    freezes = True
+
+    def checks(self, iteration: int) -> bool:
+        return iteration % self.period == 0
 
     def keeps(self, delta: Column, iteration: int) -> Column:
-        return F.abs(delta) >= (self.eps if iteration % self.period else self.eps / 10)
+        return reaches(F.abs(delta), self.eps)
 
 
 @dataclass(frozen=True)
@@ -68,4 +91,4 @@ class CarryFilter(Filter):
     carries = True
 
     def keeps(self, delta: Column, iteration: int) -> Column:
-        return F.abs(delta) >= self.eps
+        return reaches(F.abs(delta), self.eps)

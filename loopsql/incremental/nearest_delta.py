@@ -1,121 +1,184 @@
-"""Incremental clustering: only moved centers are compared again.
+"""Loops of a nearest lookup and a regrouping mean, on deltas: only moved rows are compared again.
 
-Each point keeps its center and its distance to it, and each center the sum and count of its
-points.  When some centers move, a point whose own center stayed takes the least of its kept
+Each point keeps the center it found and its distance to it, and each center the sum and count of
+its points.  When some centers move, a point whose own center stayed takes the least of its kept
 distance and the distances to the moved ones.  If its own center moved but came no farther, the
 same holds with the new distance to it.  Otherwise the least may be any center, and this
 point alone falls back to all of them.  Points that change center are signed insertions and
 deletions for the sums.
+
+An iteration is one job: the assignments are made by numpy over Arrow blocks, and the signed sums
+of each task, at most one row for each center, are added up behind one shuffle.
 """
 
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass
+from collections.abc import Iterator
+from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark import StorageLevel
-from pyspark.sql import Column, DataFrame
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from ..algebra.lower import UNROLL, l2, l2_unrolled
-from ..execution.history import Iteration, storage_bytes
-from ..execution.scope import loop_settings
-from ..execution.store import ensure_checkpoint_dir
+from ..execution.history import Iteration, Meter, storage_bytes
+from ..execution.store import Store
+from ..functions.vectors import distances, matrix_of, nearest_rows
 
 CUT_EVERY = 8
-ENTRIES = "array<struct<id:bigint,pos:array<double>>>"
+CENTER_BYTES = 256 << 20  # of all centers, which travel with the tasks
 
 
 @dataclass
 class Centers:
-    """At most k rows of (position, sum, count), on the driver."""
+    """Places, sums and counts of the centers; k rows, whose size is checked, on the driver."""
 
-    ids: list[int]
-    pos: dict[int, np.ndarray]
-    sums: dict[int, np.ndarray]
-    counts: dict[int, int]
+    place: dict
+    sums: dict = field(default_factory=dict)
+    counts: dict = field(default_factory=dict)
 
-    def means(self) -> dict[int, np.ndarray]:
+    def means(self) -> dict:
         return {c: self.sums[c] / n for c, n in self.counts.items() if n > 0}
 
 
-def nearest(pos: Column, entries: Column, dim: int) -> Column:
-    """Least (distance, id) of an array of centers; null for an empty one."""
-    far = (lambda a, b: l2_unrolled(a, b, dim)) if dim <= UNROLL else l2
-    return F.array_min(F.transform(entries, lambda c: F.struct(far(c["pos"], pos).alias("d"), c["id"].alias("id"))))
-
-
-def incremental_assign(state: DataFrame, moved: Column, every: Column, dim: int) -> DataFrame:
-    """New (cid, dist) of points (id, pos, cid, dist), with ``old`` and whether all centers were tried."""
-    far = (lambda a, b: l2_unrolled(a, b, dim)) if dim <= UNROLL else l2
-    own = F.element_at(F.filter(moved, lambda c: c["id"] == F.col("cid")), 1)
-    rows = state.withColumn("__own", F.when(F.exists(moved, lambda c: c["id"] == F.col("cid")), own["pos"]))
-    rows = rows.withColumn("__d", F.when(F.col("__own").isNull(), F.col("dist")).otherwise(far(F.col("__own"), F.col("pos"))))
-    full = F.col("cid").isNull() | (F.col("__d") > F.col("dist"))
-    stay = F.struct(F.col("__d").alias("d"), F.col("cid").alias("id"))
-    best = F.when(full, nearest(F.col("pos"), every, dim)).otherwise(F.least(stay, nearest(F.col("pos"), moved, dim)))
-    rows = rows.withColumn("__full", full).withColumn("__best", best)
-    return rows.select("id", "pos", F.col("__best.id").alias("cid"), F.col("__best.d").alias("dist"), F.col("cid").alias("old"), F.col("__full").alias("full"))
+def advance(state: DataFrame, moved: dict, every: dict, kind: T.DataType) -> DataFrame:
+    """State (id, pos, cid, dist) after some centers moved: with ``old`` and whether all centers were tried.
 
-
-def incremental_kmeans(points: DataFrame, start: DataFrame, eps: float, max_iter: int, filtered: bool, psi_reference: str, dim: int) -> tuple[dict[int, np.ndarray], dict[int, int], DataFrame, list[Iteration]]:
-    """(center positions, counts, assignments (id, cid, dist), history).
-
-    ``filtered``: moves below eps are not passed on to the points.  They are measured against the
-    position one iteration before (``previous``) or the one last passed on (``propagated``).
-    Without the filter every move is passed on, and the result is that of the plain loop.
+    ``moved`` are some of ``every``; ids are compared by their places in the sorted list.
+    """
+    ids = sorted(every)
+    values, places = pa.array(ids), np.array([every[c] for c in ids], dtype=float).reshape(len(ids), -1)
+    again = np.array([i for i, c in enumerate(ids) if c in moved], dtype=np.int64)
+    told = np.zeros(len(ids) + 1, dtype=bool)
+    told[again] = True
+    dim = places.shape[1]
+    schema = T.StructType([*state.schema.fields, T.StructField("old", kind), T.StructField("full", T.BooleanType())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            key, pos, cid, dist = batch.columns
+            rows, good = matrix_of(pos, dim)
+            code = np.asarray(pc.fill_null(pc.index_in(cid, value_set=values), len(ids))).astype(np.int64)
+            kept = np.where(code < len(ids), np.asarray(dist.fill_null(np.inf)), np.inf)
+            now = kept.copy()
+            hit = np.flatnonzero(told[code])
+            now[hit] = distances(rows[hit], places[code[hit]])
+            full = good & ((code == len(ids)) | (now > kept))
+            if len(again):
+                some = np.flatnonzero(good & ~full)
+                near, d = nearest_rows(rows[some], places[again])
+                near = again[near]
+                better = (d < now[some]) | ((d == now[some]) & (near < code[some]))
+                code[some[better]], now[some[better]] = near[better], d[better]
+            at = np.flatnonzero(full)
+            code[at], now[at] = nearest_rows(rows[at], places)
+            found = values.take(pa.array(np.minimum(code, len(ids) - 1), mask=~good))
+            yield pa.RecordBatch.from_arrays([key, pos, found.cast(cid.type), pa.array(now, mask=~good), cid, pa.array(full)], names=schema.fieldNames())
+
+    return state.mapInArrow(run, schema)
+
+
+def signed_sums(new: DataFrame, ids: list, dim: int, kind: T.DataType) -> DataFrame:
+    """(c, n, total) of the rows that changed center, with signs; the row of null ``c`` counts (changed, tried all)."""
+    schema = T.StructType([T.StructField("c", kind), T.StructField("n", T.LongType()), T.StructField("total", T.ArrayType(T.DoubleType()))])
+    values = pa.array(ids)
+
+    def packed(c: pa.Array, n: np.ndarray, total: np.ndarray) -> pa.RecordBatch:
+        lists = pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * total.shape[1], pa.int32()), pa.array(total.ravel()))
+        return pa.RecordBatch.from_arrays([c, pa.array(n, pa.int64()), lists], names=["c", "n", "total"])
+
+    def part(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums, counts, seen = np.zeros((len(ids) + 1, dim)), np.zeros(len(ids) + 1, dtype=np.int64), np.zeros(len(ids) + 1, dtype=bool)
+        kind_of_c = None
+        for batch in batches:
+            cid, old, full, pos = batch.columns
+            kind_of_c = cid.type
+            a, b = (np.asarray(pc.fill_null(pc.index_in(x, value_set=values), len(ids))).astype(np.int64) for x in (cid, old))
+            changed = np.flatnonzero(a != b)
+            counts[-1] += len(changed)
+            sums[-1, :1] += int(np.asarray(full).sum())
+            rows, _ = matrix_of(pos.take(pa.array(changed)), dim)
+            for codes, sign in ((a[changed], 1), (b[changed], -1)):
+                own = codes < len(ids)
+                seen[codes[own]] = True
+                counts[:-1] += sign * np.bincount(codes[own], minlength=len(ids))
+                for j in range(dim):
+                    sums[:-1, j] += sign * np.bincount(codes[own], rows[own, j], len(ids))
+        if kind_of_c is not None:
+            seen[-1] = True
+            at = np.flatnonzero(seen)
+            yield packed(values.take(pa.array(np.minimum(at, len(ids) - 1), mask=at == len(ids))).cast(kind_of_c), counts[at], sums[at])
+
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums, counts = np.zeros((len(ids) + 1, dim)), np.zeros(len(ids) + 1, dtype=np.int64)
+        seen, kind_of_c = np.zeros(len(ids) + 1, dtype=bool), None
+        for batch in batches:
+            kind_of_c = batch.column(0).type
+            codes = np.asarray(pc.fill_null(pc.index_in(batch.column(0), value_set=values), len(ids))).astype(np.int64)
+            rows, _ = matrix_of(batch.column(2), dim)
+            np.add.at(sums, codes, rows)
+            np.add.at(counts, codes, np.asarray(batch.column(1)))
+            seen[codes] = True
+        if kind_of_c is not None:
+            at = np.flatnonzero(seen)
+            yield packed(values.take(pa.array(np.minimum(at, len(ids) - 1), mask=at == len(ids))).cast(kind_of_c), counts[at], sums[at])
+
+    parts = new.select("cid", "old", "full", "pos").mapInArrow(part, schema)
+    tasks = int(new.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return parts.repartition(max(1, min(len(ids), tasks)), "c").mapInArrow(whole, schema)
+
+
+def incremental_nearest(points: DataFrame, start: DataFrame, keeper: Store, eps: float, most: int, fixed: bool, psi_eps: float | None, reference: str) -> tuple[Centers, DataFrame, list[Iteration]]:
+    """(centers, assignments (id, cid, dist), history) for points (id, pos) and first centers (id, pos).
+
+    ``psi_eps``: shorter moves are not passed on to the points.  They are measured against the
+    place one iteration before (``previous``) or the one last passed on (``propagated``).
+    Without it every move is passed on, and the result is that of the plain loop.
     """
     spark = points.sparkSession
-    ensure_checkpoint_dir(spark)
-    first = {r["id"]: np.array(r["pos"], dtype=float) for r in start.collect()}  # k rows
-    k, n = len(first), points.count()
-    centers = Centers(sorted(first), dict(first), {c: np.zeros(dim) for c in first}, dict.fromkeys(first, 0))
-    told = dict(first)  # positions that the points know
-    moved = dict(first)
-    state = points.select("id", "pos", F.lit(None).cast("long").alias("cid"), F.lit(None).cast("double").alias("dist"))
+    kind = start.schema["id"].dataType
+    size = start.agg(F.count("*").alias("k"), F.max(F.size("pos")).alias("dim")).first()
+    k, dim = size["k"], size["dim"] or 0
+    if k * dim * 8 > CENTER_BYTES:
+        raise ValueError(f"{k} centers of {dim} numbers are more than {CENTER_BYTES} bytes")
+    if not dim:
+        raise ValueError("there is no first center")
+    first = {r["id"]: np.array(r["pos"], dtype=float) for r in start.collect()}  # of checked size
+    centers, told, moved = Centers(dict(first)), dict(first), dict(first)
+    state = points.select("id", "pos", F.lit(None).cast(kind).alias("cid"), F.lit(None).cast("double").alias("dist"))
     history: list[Iteration] = []
-    last: DataFrame | None = None
-    with loop_settings(spark, None):
-        for i in range(1, max_iter + 1):
-            t = time.time()
-            pack = lambda d: [(c, [float(x) for x in v]) for c, v in sorted(d.items())]
-            small = spark.createDataFrame([(pack(moved), pack(told))], f"moved {ENTRIES}, every {ENTRIES}")
-            new = incremental_assign(state.crossJoin(F.broadcast(small)), F.col("moved"), F.col("every"), dim)
-            if i % CUT_EVERY == 0:
-                new, held = new.checkpoint(eager=True), None
-            else:
-                new = held = new.persist(StorageLevel.MEMORY_AND_DISK)
-            # signed sums of the points that changed, and the counters, in one pass
-            sides = F.array(F.struct(F.col("cid").alias("c"), F.lit(1).alias("s")), F.struct(F.col("old").alias("c"), F.lit(-1).alias("s")))
-            changed = ~F.col("cid").eqNullSafe(F.col("old"))
-            signed = new.where(changed).select(F.explode(sides).alias("x"), "pos").where("x.c is not null")
-            sums = signed.groupBy("x.c").agg(F.sum("x.s").alias("n"), *[F.sum(F.get("pos", F.lit(d)) * F.col("x.s")).alias(f"p{d}") for d in range(dim)]).collect()
-            seen = new.agg(F.count_if("full").alias("full"), F.count_if(changed).alias("changed")).first()
-            for r in sums:
-                c = r["c"]
-                centers.sums[c] = centers.sums.get(c, np.zeros(dim)) + np.array([r[f"p{d}"] for d in range(dim)])
-                centers.counts[c] = centers.counts.get(c, 0) + r["n"]
-            before, now = centers.pos, centers.means()
-            apart = {c: float(np.linalg.norm(now[c] - before[c])) for c in now if c in before}
-            failing = sum(d >= eps for d in apart.values()) + len(set(now) ^ set(before))
-            row = Iteration(i, delta_rows=seen["changed"], unconverged=failing, fallback_keys=seen["full"] if i > 1 else 0)
-            row.distance_evals = n * len(moved) + seen["full"] * k if i > 1 else n * k
-            row.rows_shuffled = 2 * seen["changed"]
-            centers.pos = now
-            gone = set(told) - set(now)
-            base = told if psi_reference == "propagated" else before
-            step = lambda c: float(np.linalg.norm(now[c] - base[c])) if c in base else float("inf")
-            moved = {c: v for c, v in now.items() if (step(c) >= eps if filtered else not np.array_equal(v, told.get(c)))}
-            told = {c: v for c, v in told.items() if c not in gone} | moved
-            if last is not None:
-                last.unpersist()
-            last, state = held, new.select("id", "pos", "cid", "dist")
-            row.seconds, row.storage_bytes = time.time() - t, storage_bytes(spark)
-            history.append(row)
-            if failing == 0 or not (moved or gone):
-                break
-        out = state.select("id", "cid", "dist").checkpoint(eager=True)
-    if last is not None:
-        last.unpersist()
-    return centers.pos, centers.counts, out, history
+    meter, n = Meter(spark), None
+    for i in range(1, most + 1):
+        t, row = time.time(), Iteration(i)
+        new = keeper.put("assignments", advance(state, moved, told, kind), cut=i % CUT_EVERY == 0, lazy=True)
+        changes = signed_sums(new, sorted(first), dim, kind).collect()  # one row for each center at most, and one of counts
+        tried = changed = 0
+        for r in changes:
+            c = r["c"]
+            if c is None:
+                tried, changed = int(r["total"][0]), r["n"]
+                continue
+            centers.sums[c] = centers.sums.get(c, np.zeros(dim)) + np.array(r["total"])
+            centers.counts[c] = centers.counts.get(c, 0) + r["n"]
+        n = tried if n is None else n  # the first round tries all
+        before, now = centers.place, centers.means()
+        apart = {c: float(np.linalg.norm(now[c] - before[c])) for c in now if c in before}
+        row.unconverged = sum(d >= eps for d in apart.values()) + len(set(now) ^ set(before))
+        row.delta_rows, row.fallback_keys = changed, tried if i > 1 else 0
+        row.distance_evals = (n - tried) * len(moved) + tried * len(told)
+        centers.place = now
+        gone = set(told) - set(now)
+        base = told if reference == "propagated" else before
+        far = lambda c, v: c not in base or round(float(np.linalg.norm(v - base[c])) / psi_eps, 9) >= 1  # noqa: E731, B023
+        moved = {c: v for c, v in now.items() if (far(c, v) if psi_eps else not np.array_equal(v, told.get(c)))}
+        told = {c: v for c, v in told.items() if c not in gone} | moved
+        state = new.select("id", "pos", "cid", "dist")
+        meter.take(row)
+        row.seconds, row.storage_bytes = time.time() - t, storage_bytes(spark)
+        history.append(row)
+        if not fixed and (row.unconverged == 0 or not (moved or gone)):
+            break
+    return centers, state.select("id", "cid", "dist").checkpoint(eager=True), history

@@ -13,7 +13,14 @@ def physical(df: DataFrame) -> str:
 
 def exchanges(df: DataFrame) -> int:
     """Shuffles of a plan (broadcasts do not count); those inside cached tables are done already."""
-    text = re.sub(r"InMemoryRelation[\s\S]*", lambda m: "\n".join(x for x in m[0].splitlines() if not re.match(r"^\s*[+: -]*\*?.*Exchange", x)), physical(df))
+    lines, inside = [], None
+    for line in physical(df).splitlines():
+        depth = len(line) - len(line.lstrip(" :+-*"))
+        if inside is not None and depth > inside:
+            continue
+        inside = depth if "InMemoryRelation" in line else None
+        lines.append(line)
+    text = "\n".join(lines)
     return len(re.findall(r"(?<!Broadcast)(?<!Reused)Exchange \w+partitioning|Exchange SinglePartition", text))
 
 

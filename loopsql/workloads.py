@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from .algebra.lower import Lowering
 from .apps import graphs, nmf, reachability
 from .apps.kmeans import assign_nearest, kmeans
-from .apps.pagerank import SIMPLE, links_table, pagerank, personalized_pagerank, rwr
+from .apps.pagerank import pagerank, personalized_pagerank, rwr
 from .baselines import handwritten, structure_shuffle
 from .functions.vectors import embeddings, lineitem4
 from .incremental import reassign as re_set
@@ -188,26 +188,73 @@ def rwr_trade(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-@query(f"WITH e AS ({PART_SEQ}), o AS (SELECT src, count(*) AS count FROM e GROUP BY src) SELECT e.src, e.dest, o.count FROM e JOIN o USING (src)")
-def invariant_view_part(spark: SparkSession, d: str) -> DataFrame:
-    """The one view that the rewrites of the simple ranking leave."""
-    links, _ = links_table(part_edges(spark, d), None)
-    p = optimize(parse_program(SIMPLE.format(eps=0.1, most=9))).program
-    lower = Lowering({"links": links})
-    for name, q in p.inits:
+# Depots that refill each other along lanes of some capacity.  The lanes carry the stock of their origin, which is
+# the redundancy that decomposition and view lifting remove.
+DEPOTS = """
+table lanes(origin key, target key, cap, stock)
+initialize
+  room = select origin, sum(cap) as total from lanes group by origin;
+  lane = lanes;
+iterate
+  set depot = select l.target as place, sum(l.cap * l.stock / room.total) as stock from room, lane l where room.origin = l.origin group by l.target;
+  set lane = select l.cap, l.origin, depot.stock, l.target from depot, lane l where l.origin = depot.place;
+until |old.stock - new.stock| < 0.1 on depot max 9
+return depot;
+"""
+LANES = f"SELECT src AS origin, dest AS target, 1 + (src + dest) % 7 AS cap, 1.0 + src % 3 AS stock FROM ({PART_SEQ})"
+
+
+def lanes(spark: SparkSession, d: str) -> DataFrame:
+    edges = part_edges(spark, d)
+    return edges.select(
+        F.col("src").alias("origin"), F.col("dest").alias("target"), (1 + (F.col("src") + F.col("dest")) % 7).alias("cap"), (F.lit(1.0) + F.col("src") % 3).alias("stock")
+    )
+
+
+def made(program, base: dict[str, DataFrame]) -> dict[str, DataFrame]:
+    """All tables that a program initialises."""
+    lower = Lowering(dict(base))
+    for name, q in program.inits:
         lower.tables[name] = lower(q)
-    return lower.tables[next(v for v in p.views)].select("src", "dest", "count")
+    return lower.tables
+
 
+@query(f"WITH l AS ({LANES}), r AS (SELECT origin, sum(cap) AS total FROM l GROUP BY origin) SELECT origin, target, cap, total::BIGINT AS total FROM l JOIN r USING (origin)")
+def invariant_view_part(spark: SparkSession, d: str) -> DataFrame:
+    """The one view that the rewrites of the depots' program leave."""
+    p = optimize(parse_program(DEPOTS)).program
+    return made(p, {"lanes": lanes(spark, d)})[next(v for v in p.views)].select("origin", "target", "cap", "total")
 
-@query(f"SELECT src, dest, round(1.0 / (SELECT count(DISTINCT x) FROM (SELECT unnest([src, dest]) AS x FROM ({PART_SEQ}))), 9) AS score FROM ({PART_SEQ})")
+
+@query(LANES)
 def decompose_roundtrip(spark: SparkSession, d: str) -> DataFrame:
-    """The variant and the invariant half of the links, joined again."""
-    links, _ = links_table(part_edges(spark, d), None)
-    p = optimize(parse_program(SIMPLE.format(eps=0.1, most=9)), disable={"identity", "lift_subqueries", "demote"}).program
-    lower = Lowering({"links": links})
-    for name, q in p.inits:
-        lower.tables[name] = lower(q)
-    return lower.tables["hop_var"].join(lower.tables["hop_inv"], "src").select("src", "dest", F.round("score", 9).alias("score"))
+    """The variant and the invariant half of the lanes, joined again."""
+    p = optimize(parse_program(DEPOTS), disable={"identity", "lift_subqueries", "demote"}).program
+    halves = made(p, {"lanes": lanes(spark, d)})
+    return halves["lane_var"].join(halves["lane_inv"], "origin").select("origin", "target", "cap", "stock")
+
+
+TRIPS = """
+table trips(trip key, spot, fare, zone)
+table first(zone key, spot)
+initialize
+  ride = trips;
+  zones = first;
+iterate
+  set ride = select r.trip, min_by(z.zone, distance(r.spot, z.spot)) as zone, r.fare, r.spot from ride r, zones z group by r.trip, r.fare, r.spot;
+  set zones = select zone, avg(spot) as spot from ride group by zone;
+until distance(old.spot, new.spot) < 2 on zones max 9
+return zones;
+"""
+
+
+@query("SELECT vec_id AS trip, label AS fare, embedding::DOUBLE[] AS spot, 0 AS zone FROM embeddings")
+def decompose_roundtrip_points(spark: SparkSession, d: str) -> DataFrame:
+    """The same of points, split by their own key."""
+    points = table(spark, d, "embeddings").select(F.col("vec_id").alias("trip"), F.col("embedding").cast("array<double>").alias("spot"), F.col("label").alias("fare"), F.lit(0).alias("zone"))
+    p = optimize(parse_program(TRIPS), disable={"identity", "lift_subqueries", "demote"}).program
+    halves = made(p, {"trips": points, "first": points.select("zone", "spot").limit(1)})
+    return halves["ride_var"].join(halves["ride_inv"], "trip").select("trip", "fare", "spot", "zone")
 
 
 @query(f"""WITH e AS ({PART_SEQ}), n AS (SELECT DISTINCT unnest([src, dest]) AS id FROM e), o AS (SELECT src, count(*) AS k FROM e GROUP BY src),

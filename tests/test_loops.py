@@ -4,7 +4,7 @@ from pyspark.sql import functions as F
 from loopsql.apps import graphs
 from loopsql.apps.kmeans import kmeans
 from loopsql.apps.nmf import nation_brand, nmf, objective
-from loopsql.apps.pagerank import SIMPLE, links_table, pagerank
+from loopsql.apps.pagerank import SIMPLE, pagerank, walk_tables
 from loopsql.apps.reachability import components
 from loopsql.baselines import handwritten
 from loopsql.baselines.structure_shuffle import shuffled_rows
@@ -12,7 +12,7 @@ from loopsql.baselines.structure_shuffle import start as structure_start
 from loopsql.execution import run_loop, run_sql_loop
 from loopsql.execution.scope import loop_settings, settings
 from loopsql.functions.vectors import assign_blocks, embeddings
-from loopsql.incremental.filters import CarryFilter, NoFilter, ThresholdFilter
+from loopsql.incremental.filters import AdaptiveFreeze, CarryFilter, NoFilter, ThresholdFilter
 from loopsql.lang import parse_program
 from loopsql.measures.clustering import centroid_error, diameter, inertia
 from loopsql.measures.error import avg_error, drop_bound, l1_error, nines, spearman_topk
@@ -45,7 +45,7 @@ def test_simple_steps_by_hand(g4, level):
 
 def test_unstable_keys_are_not_incremental(g4):
     out = pagerank(g4, "simple", level="view+inc", iterations=2)
-    assert out.mode == "view+inc (fallback)" and "statements" in out.notes[-1]
+    assert out.mode == "view+inc (fallback)" and "changes the keys" in out.notes[-1]
     assert scores(out.df) == {1: 0.625, 2: 0.125, 3: 0.25}
 
 
@@ -111,24 +111,41 @@ def test_step_has_one_shuffle(spark, parts):
     from loopsql.execution.store import Store
     from loopsql.rewrite import optimize
 
-    links, _ = links_table(parts, None)
+    base, _ = walk_tables(parts, None)
     p = optimize(parse_program(SIMPLE.format(eps=0.1, most=9))).program
     with loop_settings(spark, 4), settings(spark, spark__sql__autoBroadcastJoinThreshold="-1"):  # tables as if they were large
-        lower, keeper = Lowering({"links": links}), Store(spark)
+        lower, keeper = Lowering(dict(base)), Store(spark)
         for name, q in p.inits:
             df = lower(q)
-            lower.tables[name] = keeper.put(name, df.repartition(4, "dest")) if name == "rank" else keeper.view(name, df, p.views.get(name, ()), 4)
+            lower.tables[name] = keeper.put(name, df.repartition(4, "node")) if name == "state" else keeper.view(name, df, p.views.get(name, ()), 4)
         with_view = lower(p.steps[0].query)
         with_view.collect()
         given = parse_program(SIMPLE.format(eps=0.1, most=9))
         for name, q in given.inits:
             lower.tables[name] = keeper.put(name, lower(q))
-        default = lower(given.steps[0].query)
+        lower.tables["flow"] = lower(given.steps[0].query)
+        default = lower(given.steps[1].query)
         default.collect()
         assert exchanges(with_view) == 1 < exchanges(default)
         keeper.release()
 
 
+@pytest.mark.parametrize("level", ["view", "view+inc"])
+def test_hubs_are_dealt_out(spark, level):
+    """A node with most of the arcs, in views that call any key of over ten rows a hub."""
+    edges = spark.range(2, 300).selectExpr("1L as src", "id as dest").unionAll(spark.range(2, 300).selectExpr("id as src", "1L + id % 3 as dest").where("src <> dest"))
+    plain, split = (pagerank(edges, level=level, iterations=4, hub_rows=n).df for n in (10**9, 10))
+    assert l1_error(plain, split) < 1e-12 and split.count() == 299
+
+
+def test_frozen_keys(parts):
+    """A frozen key passes nothing on until the check, and the result stays near."""
+    n = graphs.nodes(parts).count()
+    ref = pagerank(parts, eps_frac=1e-5, level="view+inc").df.persist()
+    out = pagerank(parts, eps_frac=0.02, level="view+inc", filter=AdaptiveFreeze(0.02 / n, 3))
+    assert avg_error(out.df, ref, "initial") < 0.05 and out.history[0].rows_shuffled > 0
+
+
 def test_structure_is_shuffled_by_the_baseline(parts):
     shares, structure = shuffled_rows(structure_start(parts))
     assert shares == parts.count() and structure == graphs.nodes(parts).count()
