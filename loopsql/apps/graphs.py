@@ -19,11 +19,11 @@ def part_seq(lineitem: DataFrame) -> DataFrame:
 
 def word_succ(documents: DataFrame, with_ids: bool = False) -> DataFrame:
     """Word to the word after it, over all texts; ``with_ids`` numbers words by hash."""
-    words = documents.select(F.regexp_extract_all("text", F.lit("[a-z]+"), F.lit(0)).alias("w"))
+    words = F.regexp_extract_all("text", F.lit("[a-z]+"), F.lit(0))
+    words = documents.select((F.transform(words, lambda w: F.xxhash64(w)) if with_ids else words).alias("w"))
     shifted = F.arrays_zip(F.col("w").alias("src"), F.slice(F.col("w"), F.lit(2), F.greatest(F.size("w") - 1, F.lit(0))).alias("dest"))
-    pairs = words.where(F.size("w") > 1).select(F.explode(F.array_distinct(shifted)).alias("p")).select("p.src", "p.dest")
-    edges = clean(pairs.where("dest is not null"))
-    return edges.select(F.xxhash64("src").alias("src"), F.xxhash64("dest").alias("dest")) if with_ids else edges
+    pairs = words.where(F.size("w") > 1).select(F.explode(shifted).alias("p")).select("p.src", "p.dest")
+    return clean(pairs.where("dest is not null"))
 
 
 def user_seq(events: DataFrame, bucket: str = "hour") -> DataFrame:
