@@ -1,18 +1,22 @@
 """Shared folder, staging and small column helpers of the corpus operators.
 
 Intermediate tables go to the folder named by ``spark.checkpoint.dir`` (all executors see it);
-only where that setting is absent, as in tests, a private temporary folder is used.
+only where that setting is absent and Spark runs locally, as in tests, a private temporary folder is used.
 """
 
 from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+made: list[str] = []  # paths of all staged tables of this driver, in order
+
+
 def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
@@ -23,6 +27,8 @@ def shared_dir(spark: SparkSession) -> str:
     wanted = sc.getConf().get("spark.checkpoint.dir")
     now = sc.getCheckpointDir()
     if now is None:
+        if not wanted and not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir has to name a folder that all nodes share")
         sc.setCheckpointDir(wanted or f"file://{tempfile.mkdtemp(prefix='llm-checkpoint-')}")
         now = sc.getCheckpointDir()
     return wanted or now
@@ -42,6 +48,7 @@ def staged(df: DataFrame, name: str, path: str | None = None) -> DataFrame:
     """Write ``df`` as zstd Parquet in the shared folder and read it back."""
     spark = df.sparkSession
     path = path or new_path(spark, name)
+    made.append(path)
     df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
@@ -53,6 +60,11 @@ def delete(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def given(value: Column, use: Callable[[Column], Column]) -> Column:
+    """``use(value)`` with the value computed once, also where a lambda reads it many times."""
+    return F.element_at(F.transform(F.array(value), use), 1)
+
+
 def ascii_lower(col: Column) -> Column:
     """A-Z only, unlike lower()."""
     return F.translate(col, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -75,6 +87,24 @@ def fresh(columns: list[str], *names: str) -> list[str]:
     return out
 
 
+def join_counted(rows: DataFrame, table: DataFrame, key: str, many: str, small: int) -> DataFrame:
+    """Left join with a table of one row for each key, ``many`` being the key's number of rows.
+
+    Up to ``small`` rows are broadcast.  Of a larger table the hot keys are, those of more rows than
+    fit ``small`` times into all (so there are fewer than ``small``); only the other keys move.
+    """
+    if table.limit(small + 1).count() <= small:
+        return rows.join(F.broadcast(table), key, "left")
+    bar = max(HOT_ROWS, int(table.agg(F.sum(many).alias("n")).first()["n"]) // small)
+    hot = F.broadcast(table.where(F.col(many) > bar))
+    warm = rows.join(hot, key)
+    rest = rows.join(F.broadcast(table.where(F.col(many) > bar).select(key)), key, "left_anti").join(table.where(F.col(many) <= bar), key, "left")
+    return warm.unionByName(rest)
+
+
+HOT_ROWS = 100_000  # rows of one key that one task takes without a thought
+
+
 def low_hashes(rows: DataFrame, by: str, counts: dict, most: int) -> DataFrame:
     """Rows whose hash ``h`` is so low that about 2 * ``most`` of each value of ``by`` stay (all, if there are fewer).
 

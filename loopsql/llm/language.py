@@ -7,13 +7,14 @@ from one grouped aggregation of the rows' own posteriors and are smoothed level
 corpus smooths the suffix, the suffix smooths the registered domain, the domain smooths the host.
 
 The text's weight is bounded: n-grams overlap and are not independent, so the mean log likelihood
-counts for ``evidence`` features at most.
+counts for ``evidence`` features at most.  A row's own posterior is taken out of every level of its
+prior, so that what it says itself counts once.
 
 Defined results: a null or empty text and missing declarations are no evidence, the prior decides
 and the confidence stays low; a row whose best posterior is below ``least`` is ``und`` and not
 accepted; ties go to the first language by name; repeated rows stay; without labelled rows there
 are no languages and every row is ``und``; an empty table gives an empty result; extra columns
-pass through and clashing names are replaced.
+pass through and clashing names are replaced; more than ``languages`` labels raise an error.
 """
 
 from __future__ import annotations
@@ -30,7 +31,7 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from . import subwords
-from .common import ascii_lower, cut, low_hashes, staged
+from .common import ascii_lower, cut, given, join_counted, low_hashes, staged
 
 
 SMALL_HOSTS = 20_000  # rows of the prior table that may be broadcast
@@ -45,7 +46,7 @@ class Settings:
     suffix_right: float = 0.8
     smoothing: float = 8.0  # rows that the level above counts for
     least: float = 0.6  # posterior below which a row stays undecided
-    languages: int = 64
+    languages: int = 64  # labels that one model may have
 
 
 # Suffixes of countries with one main language.
@@ -61,10 +62,14 @@ class TextModel:
 def fit(docs: DataFrame, s: Settings, lang_col: str = "lang", text_col: str = "text", id_col: str = "doc_id") -> TextModel:
     """Text model from ``sample_docs`` labelled rows of each language, those of smallest id hash."""
     known = docs.select(F.col(id_col).alias("i"), F.col(lang_col).cast("string").alias("lang")).where("lang is not null")
-    counts = {r["lang"]: r["count"] for r in known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(s.languages).collect()}
+    counts = {r["lang"]: r["count"] for r in known.groupBy("lang").count().limit(s.languages + 1).collect()}
+    if len(counts) > s.languages:
+        raise ValueError(f"more than {s.languages} languages: the setting has to name how many there are")
     known = low_hashes(known.withColumn("h", F.xxhash64("i")), "lang", counts, s.sample_docs)
     first = known.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("h", "i"))).where(F.col("r") <= s.sample_docs).select("i", "lang")
-    texts = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(first), "i").select("lang", "text")
+    texts = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(first), "i").select("i", "lang", "text")
+    # only the sampled rows move, to a few tasks in a fixed order, so that few sums go to the driver and they are always the same
+    texts = texts.repartition(8, "i").sortWithinPartitions("i", F.xxhash64("text")).select("lang", "text")
     buckets = s.buckets
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -72,14 +77,14 @@ def fit(docs: DataFrame, s: Settings, lang_col: str = "lang", text_col: str = "t
         for batch in batches:
             langs = batch.column(0).to_pylist()
             for lo, _, part in subwords.chunks(batch.column(1).to_pylist()):
-                for k, (ids, counts) in enumerate(subwords.counted(part, buckets, sizes=(3,), repeats=False)):
+                for k, (ids, counts) in enumerate(subwords.counted(part, buckets, sizes=(3,))):
                     row = total.setdefault(langs[lo + k], np.zeros(buckets))
                     row[ids] += counts / counts.sum()  # each document weighs the same, however long
         for lang, row in total.items():
             yield pa.RecordBatch.from_arrays([pa.array([lang]), pa.array([row.astype("<f8").tobytes()], pa.binary())], names=["lang", "row"])
 
     sums: dict[str, np.ndarray] = {}
-    for r in sorted(texts.coalesce(8).mapInArrow(run, "lang string, row binary").collect(), key=lambda r: (r["lang"], bytes(r["row"]))):
+    for r in sorted(texts.mapInArrow(run, "lang string, row binary").collect(), key=lambda r: (r["lang"], bytes(r["row"]))):
         sums[r["lang"]] = sums.get(r["lang"], 0) + np.frombuffer(r["row"], "<f8")
     languages = tuple(sorted(sums))
     if not languages:
@@ -98,7 +103,7 @@ def text_evidence(rows: DataFrame, model: TextModel, s: Settings, text_col: str,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo, hi, part in subwords.chunks(batch.column(batch.num_columns - 1).to_pylist()):
-                total, number = subwords.sums(part, table, sizes=(3,), repeats=False)
+                total, number = subwords.sums(part, table, sizes=(3,))
                 log = total / np.maximum(number, 1)[:, None] * np.minimum(number, most)[:, None]
                 column = pa.FixedSizeListArray.from_arrays(pa.array(log.ravel()), max(1, n)).cast(pa.list_(pa.float64())) if n else pa.array([[]] * (hi - lo), pa.list_(pa.float64()))
                 cols = [c.slice(lo, hi - lo) for c in batch.columns[:-1]]
@@ -119,37 +124,48 @@ def spread(hit: Column, languages: tuple[str, ...], right: float) -> Column:
 
 def softmax(logs: Column) -> Column:
     """Posterior of an array of log weights."""
-    powers = F.transform(logs, lambda x: F.exp(x - F.array_max(logs)))
-    return F.transform(powers, lambda x: x / F.aggregate(powers, F.lit(0.0), lambda a, y: a + y))
+    shifted = given(logs, lambda v: given(F.array_max(v), lambda top: F.transform(v, lambda x: F.exp(x - top))))
+    return given(shifted, lambda v: given(F.aggregate(v, F.lit(0.0), lambda a, y: a + y), lambda total: F.transform(v, lambda x: x / total)))
 
 
-def smoothed(level: DataFrame, above: DataFrame, key: str, up: str, n: int, s: Settings) -> DataFrame:
-    """Means of posteriors by ``key``, pulled towards the level above by ``smoothing`` rows."""
-    joined = level.join(above.withColumnRenamed("prior", "__up"), up, "left")
-    flat = F.array(*[F.lit(1.0 / n)] * n)
-    up_prior = F.coalesce("__up", flat)
-    prior = F.transform(F.sequence(F.lit(0), F.lit(n - 1)), lambda i: (F.get("mass", i) + s.smoothing * F.get(up_prior, i)) / (F.col("rows") + s.smoothing))
-    return joined.select(*[c for c in level.columns if c not in ("mass", "rows")], prior.alias("prior"))
+def host_masses(rows: DataFrame, n: int) -> DataFrame:
+    """(host, rows, m0, n0, .. m3, n3) from rows(host, __post): summed posteriors and rows of the host and of the levels above it.
 
+    Level 0 is the host, 1 its registered domain, 2 the suffix, 3 the corpus; one grouped
+    aggregation of the rows, and of its groups those above.
+    """
+    ps = [f"p{i}" for i in range(n)]
 
-def host_priors(rows: DataFrame, n: int, s: Settings) -> DataFrame:
-    """(host, prior) from rows(host, __post), by grouped sums of the posteriors."""
-    def mass(keys: list[str], frame: DataFrame, *cols: Column) -> DataFrame:
-        return frame.groupBy(*keys).agg(F.array(*cols).alias("mass"), F.sum("rows").alias("rows"))
+    def mass(frame: DataFrame, keys: list[str], level: int) -> DataFrame:
+        out = frame.groupBy(*keys).agg(F.sum("rows").alias(f"n{level}"), *[F.sum(p).alias(p) for p in ps])
+        return out.select(*keys, f"n{level}", F.array(*ps).alias(f"m{level}"))
 
-    single = rows.select("host", F.lit(1.0).alias("rows"), *[F.get("__post", F.lit(i)).alias(f"p{i}") for i in range(n)])
-    hosts = cut(single.groupBy("host").agg(F.sum("rows").alias("rows"), *[F.sum(f"p{i}").alias(f"p{i}") for i in range(n)]))
+    single = rows.select("host", F.lit(1.0).alias("rows"), *[F.get("__post", F.lit(i)).alias(p) for i, p in enumerate(ps)])
+    hosts = cut(single.groupBy("host").agg(F.sum("rows").alias("rows"), *[F.sum(p).alias(p) for p in ps]))
     hosts = hosts.withColumn("domain", F.regexp_extract("host", r"([^.]*\.)?[^.]*$", 0)).withColumn("suffix", F.regexp_extract("host", r"[^.]*$", 0))
-    ps = [F.sum(f"p{i}") for i in range(n)]
-    domains = cut(hosts.groupBy("domain", "suffix").agg(F.sum("rows").alias("rows"), *[p.alias(f"p{i}") for i, p in enumerate(ps)]))
-    suffixes = mass(["suffix"], domains, *ps)
-    whole = mass([], domains, *ps).withColumn("all", F.lit(1))
-    flat = F.array(*[F.lit(1.0 / n)] * n)
-    top = smoothed(whole, whole.select("all", flat.alias("prior")), "all", "all", n, s)  # one row
-    by_suffix = smoothed(suffixes.withColumn("all", F.lit(1)), top, "suffix", "all", n, s).select("suffix", "prior")
-    pack = lambda df: df.withColumn("mass", F.array(*[F.col(f"p{i}") for i in range(n)])).drop(*[f"p{i}" for i in range(n)])
-    by_domain = smoothed(pack(domains), by_suffix, "domain", "suffix", n, s).select("domain", "prior")
-    return cut(smoothed(pack(hosts.drop("suffix")), by_domain, "host", "domain", n, s).select("host", "prior"))
+    own = hosts.select("host", "domain", "suffix", "rows", F.col("rows").alias("n0"), F.array(*ps).alias("m0"), F.lit(1).alias("all"))
+    for level, keys in enumerate((["domain"], ["suffix"], ["all"]), 1):
+        own = own.join(mass(hosts.withColumn("all", F.lit(1)), keys, level), keys)
+    return cut(own.select("host", "rows", *[f"{x}{level}" for level in range(4) for x in "mn"]))
+
+
+def prior_without(post: Column, n: int, smoothing: float) -> Column:
+    """Prior of a row from its levels' masses, each without the row's own posterior; a level is pulled to the one above by ``smoothing`` rows."""
+    prior = F.array(*[F.lit(1.0 / n)] * n)
+    for level in (3, 2, 1, 0):
+        rest = F.zip_with(F.col(f"m{level}"), post, lambda m, p: F.greatest(m - p, F.lit(0.0)))
+        many = F.col(f"n{level}") - 1 + smoothing
+        prior = F.zip_with(rest, prior, lambda m, up: (m + smoothing * up) / many)  # noqa: B023
+    return prior
+
+
+def fused(seen: DataFrame, n: int, s: Settings) -> DataFrame:
+    """(row, post): posteriors of seen(row, host, own), ``own`` being the log likelihoods of a row's own evidence."""
+    scored = seen.select("row", "host", "own", softmax(F.col("own")).alias("__post"))
+    masses = host_masses(scored.select("host", "__post"), n)
+    joined = join_counted(scored, masses, "host", "rows", SMALL_HOSTS)
+    prior = F.transform(prior_without(F.col("__post"), n, s.smoothing), lambda p: F.ln(p))
+    return joined.select("row", softmax(F.zip_with("own", prior, lambda a, b: a + b)).alias("post"))
 
 
 def host_of(url: Column) -> Column:
@@ -158,7 +174,7 @@ def host_of(url: Column) -> Column:
 
 def markup_language(html: Column) -> Column:
     """Declared language of a page: the first subtag of the root element's lang attribute."""
-    return F.nullif(ascii_lower(F.regexp_extract(html, r"(?i)<html\b[^>]{0,2000}?\blang\s*=\s*[\"']?([A-Za-z]+)", 1)), F.lit(""))
+    return F.nullif(ascii_lower(F.regexp_extract(html, r"(?i)<html\b[^>]*?\blang\s*=\s*[\"']?([A-Za-z]+)", 1)), F.lit(""))
 
 
 def page_text(html: Column) -> Column:
@@ -186,12 +202,8 @@ def identify(
     add = lambda a, b: F.zip_with(a, b, lambda x, y: x + y)
     own = add(add(F.col("__text"), spread(F.col("declared"), model.languages, s.declared_right)), spread(suffix, model.languages, s.suffix_right))
     seen = staged(seen.select("row", "host", own.alias("own")), "language")  # scored once, used for the priors and the verdict
-    priors = host_priors(seen.select("host", softmax(F.col("own")).alias("__post")), n, s)
-    few = priors.limit(SMALL_HOSTS + 1).count() <= SMALL_HOSTS  # then the rows need not move
-    fused = seen.join(F.broadcast(priors) if few else priors, "host", "left")
-    logs = add(F.col("own"), F.transform("prior", lambda p: F.ln(p)))
-    fused = fused.select("row", softmax(logs).alias("post")).withColumn("best", F.array_max("post"))
+    fused_rows = fused(seen, n, s).withColumn("best", F.array_max("post"))
     names = F.array(*[F.lit(x) for x in model.languages])
     first = F.element_at(names, F.array_position("post", F.col("best")).cast("int"))
     ok = F.col("best") >= s.least
-    return fused.select("row.*", F.when(ok, first).otherwise("und").alias("detected"), F.col("best").alias("confidence"), ok.alias("accepted"))
+    return fused_rows.select("row.*", F.when(ok, first).otherwise("und").alias("detected"), F.col("best").alias("confidence"), ok.alias("accepted"))

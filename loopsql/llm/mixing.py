@@ -21,7 +21,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, fresh, hex_uniform
+from .common import cut, fresh, hex_uniform, join_counted
 
 PART = 32.0  # greatest mean of one drawn Poisson number
 TERMS = 120  # a Poisson number of mean 32 exceeds this with probability below 1e-30
@@ -69,13 +69,17 @@ def rates(docs: DataFrame, source_col: str = "source", weights: dict[str | None,
 def mix(docs: DataFrame, id_col: str = "doc_id", source_col: str = "source", seed: int = 17, shuffle: bool = True, **targets) -> DataFrame:
     """``docs`` with rate, copies, copy and shuffle_key added: each row as often as its count says."""
     keep = [c for c in docs.columns if c not in ("rate", "copies", "copy", "shuffle_key")]
-    [own] = fresh(docs.columns, "__source")
-    table = rates(docs, source_col, **targets).select(F.struct("source").alias(own), "rate")  # a struct: null is a value
-    few = table.limit(SMALL_SOURCES + 1).count() <= SMALL_SOURCES
+    own, many = fresh([*docs.columns, "rate", "copies", "copy", "shuffle_key"], "__source", "__rows")
+    table = rates(docs, source_col, **targets).select(F.struct("source").alias(own), "rate", F.col("n").alias(many))  # a struct: null is a value
     rows = docs.select(*[F.col(f"`{c}`") for c in keep]).withColumn(own, F.struct(F.col(f"`{source_col}`").alias("source")))
-    rows = rows.join(F.broadcast(table) if few else table, own).drop(own)
+    rows = join_counted(rows, table, own, many, SMALL_SOURCES).drop(own, many)
     key = F.coalesce(F.col(id_col).cast("string"), F.lit(""))
     rows = rows.withColumn("copies", repetitions(F.col("rate"), F.lit(str(seed)), key))
     rows = rows.where("copies > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies"))))
     rows = rows.withColumn("shuffle_key", F.md5(F.concat_ws("|", F.lit(f"order-{seed}"), key, F.col("copy").cast("string"))))
-    return rows.orderBy("shuffle_key", id_col, "copy") if shuffle else rows
+    if not shuffle:
+        return rows
+    # the keys are uniform, so their first digits name the part of the order; no sample of them is needed
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    part = F.floor(F.conv(F.substring("shuffle_key", 1, 8), 16, 10).cast("double") * F.lit(parts / float(1 << 32))).cast("int")
+    return rows.repartitionById(parts, part).sortWithinPartitions("shuffle_key", id_col, "copy")

@@ -5,11 +5,14 @@ as longer documents stand alone) goes to the driver, where dynamic programming o
 the bucket boundaries that minimise padding.  The last step of the recurrence is a minimum over
 lines whose slopes fall, so a boundary layer costs one pass.
 
+The length of a document is its number of token ids with the end id (or any given column).
+
 A bucket's documents get consecutive places by prefix counts: rows are ranked inside parts of
 bounded size, and the parts' counts are summed up, so no bucket has to meet in one task and only
-the last batch of a bucket is not full.
+the last batch of a bucket is not full.  Parts are hashes of the id; a part that repeated or null ids
+make too large is dealt out again by row.
 
-Defined results: a null or empty text has length 1 (its end mark); ties in length share a bucket;
+Defined results: a null or empty text has length 1 (its end id); ties in length share a bucket;
 repeated rows are packed as often as they come; a document longer than the budget is a batch of
 its own, whole; an empty table gives an empty result.
 """
@@ -21,15 +24,11 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from .common import cut
+from .token_store import token_lengths
 
 PART_ROWS = 20_000
 
 
-def word_length(text: Column) -> Column:
-    """Words of a text and one end mark."""
-    return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(r"[^\x20\x09-\x0D]+")) + 1
-
-
 def best_boundaries(histogram: dict[int, int], buckets: int) -> tuple[list[int], int]:
     """Upper ends of at most ``buckets`` buckets, and the padding they leave."""
     lengths = sorted(histogram)
@@ -72,14 +71,18 @@ def best_boundaries(histogram: dict[int, int], buckets: int) -> tuple[list[int],
     return sorted(ends), cost[n] - total[n]
 
 
-def pack(docs: DataFrame, id_col: str = "doc_id", length: Column | None = None, buckets: int = 16, budget: int = 65_536) -> DataFrame:
+def pack(
+    docs: DataFrame, id_col: str = "doc_id", length: Column | None = None, buckets: int = 16, budget: int = 65_536, text_col: str = "text", tokenizer: str = "word_bpe_49k.json"
+) -> DataFrame:
     """(doc_id, length, bucket_length, batch_id, place) of every row.
 
     ``bucket_length`` is the length that the document is padded to, ``batch_id`` a batch of one
     bucket with at most ``budget`` cells, ``place`` the row of the document in its batch.
     """
-    length = word_length(F.col("text")) if length is None else length
-    rows = cut(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.greatest(F.coalesce(length.cast("long"), F.lit(1)), F.lit(1)).alias("length")))
+    if length is None:
+        rows = cut(token_lengths(docs, id_col, text_col, tokenizer))
+    else:
+        rows = cut(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.greatest(F.coalesce(length.cast("long"), F.lit(1)), F.lit(1)).alias("length")))
     histogram = {r["length"]: r["count"] for r in rows.where(F.col("length") <= budget).groupBy("length").count().collect()}
     ends, _ = best_boundaries(histogram, buckets)
     bounds = F.array(*[F.lit(e).cast("long") for e in ends]) if ends else F.expr("cast(array() as array<long>)")
@@ -87,12 +90,17 @@ def pack(docs: DataFrame, id_col: str = "doc_id", length: Column | None = None,
     rows = rows.withColumn("bucket_length", F.coalesce(fit, "length"))  # beyond the budget: as long as itself
     parts = max(1, -(-rows.count() // PART_ROWS))
     rows = rows.withColumn("mix", F.xxhash64("doc_id", F.lit(7))).withColumn("part", F.pmod("mix", F.lit(parts)).cast("int"))
-    inside = Window.partitionBy("bucket_length", "part").orderBy("mix", "doc_id")
-    before = Window.partitionBy("bucket_length").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    counts = rows.groupBy("bucket_length", "part").agg(F.count("*").alias("n"))
+    full = rows.groupBy("part").agg(F.count("*").alias("rows")).where(F.col("rows") > 4 * PART_ROWS)  # fewer than a quarter of the parts
+    row = F.pmod(F.monotonically_increasing_id(), F.ceil(F.col("rows") / PART_ROWS))  # places in the files of the cut table
+    rows = rows.join(F.broadcast(full), "part", "left").withColumn("again", F.coalesce(row, F.lit(0)).cast("int")).drop("rows")
+    rows = cut(rows) if not full.isEmpty() else rows
+    keys = ("bucket_length", "part", "again")
+    inside = Window.partitionBy(*keys).orderBy("mix", "doc_id", "length")
+    before = Window.partitionBy("bucket_length").orderBy("part", "again").rowsBetween(Window.unboundedPreceding, -1)
+    counts = rows.groupBy(*keys).agg(F.count("*").alias("n"))
     bases = cut(counts.withColumn("base", F.coalesce(F.sum("n").over(before), F.lit(0))).drop("n"))
     ranked = cut(rows.withColumn("rank", F.row_number().over(inside) - 1))
-    placed = ranked.join(bases, ["bucket_length", "part"]).withColumn("spot", F.col("rank") + F.col("base"))
+    placed = ranked.join(bases, list(keys)).withColumn("spot", F.col("rank") + F.col("base"))
     room = F.greatest(F.floor(F.lit(budget) / F.col("bucket_length")), F.lit(1))
     batch = F.concat_ws("-", F.col("bucket_length").cast("string"), F.floor(F.col("spot") / room).cast("string"))
     return placed.select("doc_id", "length", "bucket_length", batch.alias("batch_id"), (F.col("spot") % room).cast("int").alias("place"))

@@ -2,8 +2,8 @@
 
 A document is the average of the learned vectors of its hashed words and character n-grams; a
 softmax over two outputs gives the score.  Vectors and outputs are trained by numpy stochastic
-gradient descent on a bounded sample of labelled rows (``sample_docs``, those of smallest id
-hash, half of it at most for each class).  The network is linear up to the softmax, so for
+gradient descent on a bounded sample of labelled rows (``sample_docs`` ids, those of smallest id
+hash, half of it at most for each class, as long as their rows and texts stay within twice as many rows and ``sample_bytes``).  The network is linear up to the softmax, so for
 scoring each bucket's vector is folded into one number, and every whole text is scored.
 
 Defined results: a null or empty text scores the trained bias; several labels of one document are
@@ -33,42 +33,56 @@ class Settings:
     epochs: int = 5
     rate: float = 1.0
     sample_docs: int = 4000
+    sample_bytes: int = 64 << 20  # of the sample's texts; their features are at most eight times as many bytes
     seed: int = 11
 
 
-def train(samples: list[tuple[int, np.ndarray, np.ndarray]], s: Settings) -> tuple[np.ndarray, float]:
-    """(value of each bucket, bias): the trained network, folded for two classes."""
+def forward(vectors: np.ndarray, outputs: np.ndarray, bias: np.ndarray, y: int, ids: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(share of each bucket, averaged vector, softmax less the true class) of one document."""
+    share = (counts / max(1, counts.sum())).astype(vectors.dtype)
+    hidden = share @ vectors[ids] if len(ids) else np.zeros(vectors.shape[1], dtype=vectors.dtype)
+    z = outputs @ hidden + bias
+    p = np.exp(z - z.max())
+    error = (p / p.sum()).astype(vectors.dtype)
+    error[y] -= 1
+    return share, hidden, error
+
+
+def gradients(outputs: np.ndarray, share: np.ndarray, hidden: np.ndarray, error: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of the log loss: by the document's vectors, and by the outputs."""
+    return share[:, None] * (outputs.T @ error)[None, :], np.outer(error, hidden)
+
+
+def fit_network(samples: list[tuple[int, np.ndarray, np.ndarray]], s: Settings) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(vector of each bucket, outputs, bias) after ``epochs`` passes over the samples."""
     rng = np.random.default_rng(s.seed)
     vectors = rng.uniform(-1 / s.dims, 1 / s.dims, (s.buckets, s.dims)).astype(np.float32)
     outputs, bias = np.zeros((2, s.dims), dtype=np.float32), np.zeros(2, dtype=np.float32)
-    steps = s.epochs * len(samples)
+    steps, step = s.epochs * len(samples), 0
     # scale of the summed squared gradients (adaptive steps: rare and frequent n-grams both move)
     seen, seen_out = np.full(s.buckets, 1e-8, dtype=np.float32), 1e-8
-    if len({y for y, _, _ in samples}) < 2:
-        return np.zeros(s.buckets, dtype=np.float32), 0.0
-    step = 0
     for _ in range(s.epochs):
         for i in rng.permutation(len(samples)):
             y, ids, counts = samples[i]
             rate = s.rate * (1 - step / steps)
             step += 1
-            share = counts / max(1, counts.sum())
-            hidden = share.astype(np.float32) @ vectors[ids] if len(ids) else np.zeros(s.dims, dtype=np.float32)
-            z = outputs @ hidden + bias
-            p = np.exp(z - z.max())
-            error = (p / p.sum()).astype(np.float32)
-            error[y] -= 1
-            back = outputs.T @ error
-            grad = np.outer(error, hidden)
+            share, hidden, error = forward(vectors, outputs, bias, y, ids, counts)
+            g, grad = gradients(outputs, share, hidden, error)
             seen_out += float((grad**2).sum() + (error**2).sum())
             outputs -= rate * grad / np.sqrt(seen_out / (step + 1) + 1e-8)
             bias -= 0.1 * rate * error
             if len(ids):
-                g = share[:, None] * back[None, :]
                 seen[ids] += (g**2).sum(axis=1)
                 vectors[ids] -= (rate / np.sqrt(seen[ids]))[:, None] * g
-    fold = outputs[1] - outputs[0]
-    return vectors @ fold, float(bias[1] - bias[0])
+    return vectors, outputs, bias
+
+
+def train(samples: list[tuple[int, np.ndarray, np.ndarray]], s: Settings) -> tuple[np.ndarray, float]:
+    """(value of each bucket, bias): the trained network, folded for two classes."""
+    if len({y for y, _, _ in samples}) < 2:
+        return np.zeros(s.buckets, dtype=np.float32), 0.0
+    vectors, outputs, bias = fit_network(samples, s)
+    return vectors @ (outputs[1] - outputs[0]), float(bias[1] - bias[0])
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, label_col: str, may_train: Column, s: Settings, id_col: str, text_col: str) -> list[tuple[int, np.ndarray, np.ndarray]]:
@@ -77,7 +91,17 @@ def training_rows(docs: DataFrame, labels: DataFrame, label_col: str, may_train:
     best = Window.partitionBy("y").orderBy("h", "i")
     counts = {r["y"]: r["count"] for r in known.groupBy("y").count().collect()}
     known = low_hashes(known.withColumn("h", F.xxhash64("i")), "y", counts, s.sample_docs // 2).withColumn("r", F.row_number().over(best)).where(F.col("r") <= s.sample_docs // 2).select("i", "y")
-    texts = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(known), "i").select("i", "y", "text")
+    given = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("text"))
+    sizes = given.join(F.broadcast(known.select("i").distinct()), "i").groupBy("i").agg(F.count("*").alias("n"), F.sum(F.coalesce(F.octet_length("text"), F.lit(0))).alias("b"))
+    chosen, rows_left, bytes_left = [], 2 * s.sample_docs, s.sample_bytes
+    for r in sizes.orderBy(F.xxhash64("i"), "i").collect():  # at most ``sample_docs`` rows
+        if r["n"] <= rows_left and r["b"] <= bytes_left:
+            chosen.append((r["i"],))
+            rows_left, bytes_left = rows_left - r["n"], bytes_left - r["b"]
+    if not chosen:
+        return []
+    few = docs.sparkSession.createDataFrame(chosen, known.select("i").schema)
+    texts = given.join(F.broadcast(known.join(F.broadcast(few), "i")), "i").select("i", "y", "text")
     buckets = s.buckets
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -88,7 +112,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, label_col: str, may_train:
                 cols += [pa.array([f[k].tobytes() for f in found], pa.binary()) for k in (0, 1)]
                 yield pa.RecordBatch.from_arrays(cols, names=["i", "y", "ids", "counts"])
 
-    rows = texts.mapInArrow(run, "i long, y int, ids binary, counts binary").limit(2 * s.sample_docs).collect()
+    rows = texts.mapInArrow(run, "i long, y int, ids binary, counts binary").collect()
     rows.sort(key=lambda r: (r["i"], r["y"], bytes(r["ids"])))
     return [(r["y"], np.frombuffer(r["ids"], np.int32), np.frombuffer(r["counts"], np.int32)) for r in rows]
 

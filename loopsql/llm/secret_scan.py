@@ -21,7 +21,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh
+from .common import fresh, given
 
 KINDS = ("assign", "access", "hex", "entropy")
 # Fixed patterns.  Letter cases are spelled out: the (?i) flag of other engines also folds non-ASCII letters.
@@ -64,29 +64,63 @@ def spans_of(text: Column, pattern: str, kind: str) -> Column:
     return F.when(F.regexp_like(text, F.lit(pattern)), F.aggregate(parts, start, step)["out"]).otherwise(none)
 
 
+FIELD = 5  # bits of a count, so windows have at most 31 characters
+PER_WORD = 12  # counts in a 64-bit number
+
+
 def best_entropy(string: Column, window: int) -> Column:
     """Greatest Shannon entropy, in bits, of the windows of a string (of all of it, if it is shorter).
 
-    The state holds the count of each character and the sum of c * log2(c); a step changes the
-    two counts of the characters that come and go.
+    The string becomes an array of character numbers once.  The state holds the counts of the
+    window's characters, packed as fields of a few numbers, and the sum of c * log2(c); a step
+    changes only the counts of the character that comes and the one that goes.
     """
-    n = len(ALPHABET)
-    weight = F.array(*[F.lit(c * math.log2(c) if c else 0.0) for c in range(window + 1)])
-    zero = F.struct(F.array_repeat(F.lit(0), n).alias("counts"), F.lit(0.0).alias("sum"), F.lit(0.0).alias("best"))
-    size = F.least(F.length(string), F.lit(window))
+    if window >= 1 << FIELD:
+        raise ValueError(f"a window has fewer than {1 << FIELD} characters")
+    n, words = len(ALPHABET), -(-len(ALPHABET) // PER_WORD)
+    weight = F.array(*[F.lit(c * math.log2(c) if c else 0.0) for c in range(window + 2)])
+    number = F.array(*[F.lit(ALPHABET.find(chr(c))) for c in range(128)])
+    shift = F.array(*[F.lit(FIELD * (i % PER_WORD)) for i in range(n)])
+    unit = F.array(*[F.array(*[F.lit(1 << FIELD * (i % PER_WORD) if i // PER_WORD == w else 0).cast("long") for w in range(words)]) for i in range(n)])
+    zero = F.struct(F.array_repeat(F.lit(0).cast("long"), words).alias("counts"), F.lit(0.0).alias("sum"), F.lit(0.0).alias("best"))
+
+    def count(counts: Column, i: Column) -> Column:
+        return F.call_function("shiftright", F.get(counts, F.floor(i / PER_WORD).cast("int")), F.get(shift, i)).bitwiseAND(F.lit((1 << FIELD) - 1)).cast("int")
+
+    def best_of(codes: Column) -> Column:
+        size = F.least(F.size(codes), F.lit(window))
+
+        def step(a: Column, i: Column) -> Column:
+            def came(new: Column) -> Column:
+                more = count(a["counts"], new)
+                counts = F.zip_with(a["counts"], F.get(unit, new), lambda c, u: c + u)
+                return went(counts, a["sum"] + F.get(weight, more + 1) - F.get(weight, more))
+
+            def went(counts: Column, total: Column) -> Column:
+                def out(s: Column) -> Column:
+                    old = F.get(codes, i - window)
+                    less = count(s["counts"], old)
+                    return F.when(i < window, s).otherwise(
+                        F.struct(
+                            F.zip_with(s["counts"], F.get(unit, old), lambda c, u: c - u).alias("counts"),
+                            (s["sum"] + F.get(weight, less - 1) - F.get(weight, less)).alias("sum"),
+                        )
+                    )
+
+                return given(F.struct(counts.alias("counts"), total.alias("sum")), out)
+
+            def kept(s: Column) -> Column:
+                bits = F.log2(size.cast("double")) - s["sum"] / size
+                return F.struct(s["counts"].alias("counts"), s["sum"].alias("sum"), F.when(i + 1 >= size, F.greatest(a["best"], bits)).otherwise(a["best"]).alias("best"))
+
+            return given(given(F.get(codes, i), came), kept)
+
+        return F.aggregate(F.sequence(F.lit(0), F.size(codes) - 1), zero, step)["best"]
 
-    def step(a: Column, i: Column) -> Column:
-        new = F.instr(F.lit(ALPHABET), F.substring(string, i, F.lit(1))) - 1
-        old = F.when(i > window, F.instr(F.lit(ALPHABET), F.substring(string, i - window, F.lit(1))) - 1).otherwise(-1)
-        same = new == old
-        c_new, c_old = F.get(a["counts"], new), F.get(a["counts"], F.greatest(old, F.lit(0)))
-        total = a["sum"] + F.get(weight, c_new + 1) - F.get(weight, c_new) + F.when(old >= 0, F.get(weight, c_old - 1) - F.get(weight, c_old)).otherwise(0.0)
-        total = F.when(same, a["sum"]).otherwise(total)
-        counts = F.transform(a["counts"], lambda c, j: c + (j == new).cast("int") - (j == old).cast("int"))
-        bits = F.log2(size.cast("double")) - total / size
-        return F.struct(counts.alias("counts"), total.alias("sum"), F.when(i >= size, F.greatest(a["best"], bits)).otherwise(a["best"]).alias("best"))
+    def codes_of(raw: Column) -> Column:  # bytes are reached by their place, characters only from the start
+        return F.transform(F.sequence(F.lit(1), F.length(raw)), lambda i: F.get(number, F.ascii(F.substring(raw, i, F.lit(1)).cast("string"))))
 
-    return F.aggregate(F.sequence(F.lit(1), F.length(string)), zero, step)["best"]
+    return given(given(string.cast("binary"), codes_of), best_of)
 
 
 def high_entropy(string: Column, allowed: tuple[str, ...] = ALLOWED) -> Column:
@@ -103,14 +137,14 @@ def high_entropy(string: Column, allowed: tuple[str, ...] = ALLOWED) -> Column:
 def scan(docs: DataFrame, text_col: str = "text", allowed: tuple[str, ...] = ALLOWED) -> DataFrame:
     """``docs`` with ``secret_spans``: an array of (start, kind, end, found), ordered."""
     keep = [F.col(f"`{c}`") for c in docs.columns if c != "secret_spans"]
-    [given] = fresh(docs.columns, "__in")
-    rows = docs.select(*keep, F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit("")).alias(given))
-    text = F.col(given)
+    [body] = fresh(docs.columns, "__in")
+    rows = docs.select(*keep, F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit("")).alias(body))
+    text = F.col(body)
     loose = spans_of(text, ASSIGN, "assign")
     assign = F.filter(loose, lambda s: F.length(F.regexp_extract(s["found"], ASSIGN, 2)) >= LEAST_VALUE)
     entropy = F.filter(spans_of(text, CANDIDATE, "entropy"), lambda s: high_entropy(s["found"], allowed))
     every = F.array_sort(F.concat(assign, spans_of(text, ACCESS, "access"), spans_of(text, HEX, "hex"), entropy))
-    return rows.select("*", every.alias("secret_spans")).drop(given)
+    return rows.select("*", every.alias("secret_spans")).drop(body)
 
 
 def joined(spans: Column) -> Column:

@@ -41,11 +41,10 @@ def chunks(texts: list[str | None], most: int = 1 << 21) -> Iterator[tuple[int,
         yield lo, len(texts), part
 
 
-def features(part: list[bytes], buckets: int, sizes: tuple[int, ...] = (3, 4), repeats: bool = True) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def features(part: list[bytes], buckets: int, sizes: tuple[int, ...] = (3, 4)) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """(bounds, bucket) arrays, one pair for the words and one for each n-gram size.
 
-    Features of text i are ``bucket[bounds[i]:bounds[i + 1]]``.  With ``repeats``, a word that
-    follows itself counts as one more, shared, feature.
+    Features of text i are ``bucket[bounds[i]:bounds[i + 1]]``.
     """
     joined = b"  ".join([b"", *part, b""]).translate(_TO_BLANK)
     buf = np.frombuffer(joined, dtype=np.uint8)
@@ -61,11 +60,6 @@ def features(part: list[bytes], buckets: int, sizes: tuple[int, ...] = (3, 4), r
         words = np.add.reduceat((buf[at].astype(np.uint32) + np.uint32(1)) * WORD_POWERS[place & 255], firsts, dtype=np.uint32)
         bounds = np.searchsorted(starts, edges)
         yield bounds, mixed(words, 0x51ED, buckets)
-        if repeats:
-            again = (words[1:] == words[:-1]) & (lengths[1:] == lengths[:-1])
-            again[bounds[(bounds > 0) & (bounds < len(words))] - 1] = False  # not across texts
-            again = np.flatnonzero(again) + 1
-            yield np.searchsorted(again, bounds), np.full(len(again), 1, dtype=np.int32)
     wide = buf.astype(np.uint32)
     for n in sizes:
         many = len(buf) - n + 1

@@ -2,7 +2,7 @@
 
 Layout of a store: a Parquet table of blocks.  A block holds the concatenated frames of
 consecutive documents in ascending id order, with the index needed to open one short document
-alone: ids, byte offsets, token counts and the running position of its first token in the shard,
+alone: least and greatest id, ids, byte offsets, token counts and the running position of its first token in the shard,
 and the SHA-256 of the dictionary.  The dictionary lies beside it in a one-row table; a reader
 refuses blocks that name another one.  Blocks are written by Spark's own committer, so a lost
 executor costs a task and not the store.
@@ -11,7 +11,7 @@ The dictionary is trained on a bounded, documented sample (``sample_docs`` docum
 id hash, the first ``sample_ids`` ids of each); every document is encoded whole.
 
 Defined results: a null text is empty and has the end id only; rows that repeat an id are all
-kept, ordered among each other by text; an empty table makes an empty store; a null id sorts first.
+kept, ordered among each other by a hash of the text; an empty table makes an empty store; a null id sorts first.
 """
 
 from __future__ import annotations
@@ -33,7 +33,7 @@ from .common import new_path
 BLOCK_BYTES = 1 << 20
 BLOCK_DOCS = 4096
 BLOCK_SCHEMA = (
-    "shard int, block int, dict_hash string, width int, first_token long, doc_ids array<long>, "
+    "shard int, block int, low long, high long, dict_hash string, width int, first_token long, doc_ids array<long>, "
     "offsets array<long>, counts array<long>, payload binary"
 )
 # Letters below U+0250 (all of them stay as they are in composed form), but the dotted capital I, whose small form is two
@@ -70,6 +70,10 @@ class Encoder:
             [pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)]
         )
         self.width = 2 if self.full.get_vocab_size() <= 1 << 16 else 4
+        probe = ["a b", "The  quick\nbrown fox's 12 don't, (stop) ...", " x\ty ", "ÉLAN na\u00efve it's 3.5", "word1 Word2! \u4e2d\u6587 \u00a0 end"]
+        for text in probe:
+            if self.encode(pa.array([text]))[0].tolist() != self.full.encode(text, add_special_tokens=False).ids:
+                raise ValueError("words of this tokenizer reach over blanks: texts cannot be encoded chunk by chunk")
 
     def chunk_ids(self, chunks: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of the chunks in a row, and the start of each (one more entry at the end)."""
@@ -99,6 +103,16 @@ class Encoder:
             out[~mask] = np.concatenate([np.array(x, dtype=np.int32) for x in rest])
         return out, starts
 
+    def lengths(self, texts: pa.Array) -> np.ndarray:
+        """Number of ids of each text."""
+        texts = pc.fill_null(texts.cast(pa.large_string()), "")
+        lists = pc.split_pattern(pc.replace_substring(texts, "\n", " "), " ")
+        bounds = lists.offsets.to_numpy()
+        coded = lists.values.slice(bounds[0], bounds[-1] - bounds[0]).dictionary_encode()
+        starts = self.chunk_ids(coded.dictionary)[1]
+        total = np.concatenate([[0], np.cumsum(np.diff(starts)[coded.indices.to_numpy()])])
+        return np.diff(total[bounds - bounds[0]])
+
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in a row, and the start of each text's ids."""
         texts = pc.fill_null(texts.cast(pa.large_string()), "")
@@ -122,35 +136,54 @@ def encoder(path: str) -> Encoder:
     return Encoder(path)
 
 
-def encoded_batches(batch: pa.RecordBatch, path: str, end_id: int, text_col: int, most: int = 1 << 22) -> Iterator[tuple[int, np.ndarray, int]]:
-    """(row, ids with the end id, width) of each row; texts are taken about ``most`` bytes at a time."""
-    enc = encoder(path)
-    kind = f"<u{enc.width}"
-    texts = batch.column(text_col)
+def slices(texts: pa.Array, most: int) -> Iterator[tuple[int, pa.Array]]:
+    """(first row, texts) of runs of about ``most`` bytes."""
     sizes = np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False))
     lo = 0
     while lo < len(texts):
         hi = max(lo + 1, int(np.searchsorted(sizes, (sizes[lo - 1] if lo else 0) + most, "right")))
-        ids, starts = enc.encode(texts.slice(lo, hi - lo))
-        for i in range(hi - lo):
-            yield lo + i, np.append(ids[starts[i] : starts[i + 1]], end_id).astype(kind), enc.width
+        yield lo, texts.slice(lo, hi - lo)
         lo = hi
 
 
+def token_lengths(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenizer: str = "word_bpe_49k.json") -> DataFrame:
+    """(doc_id, length): ids of every whole text, with the end id."""
+    path = tokenizer_path(tokenizer)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enc = encoder(path)
+        for batch in batches:
+            for lo, part in slices(batch.column(1), 1 << 22):
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, len(part)), pa.array(enc.lengths(part) + 1, pa.int64())], names=["doc_id", "length"])
+
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, length long")
+
+
+def encoded_batches(batch: pa.RecordBatch, path: str, end_id: int, text_col: int, most: int = 1 << 22) -> Iterator[tuple[int, np.ndarray, int]]:
+    """(row, ids with the end id, width) of each row; texts are taken about ``most`` bytes at a time."""
+    enc = encoder(path)
+    kind = f"<u{enc.width}"
+    for lo, part in slices(batch.column(text_col), most):
+        ids, starts = enc.encode(part)
+        for i in range(len(part)):
+            yield lo + i, np.append(ids[starts[i] : starts[i + 1]], end_id).astype(kind), enc.width
+
+
 def train_dictionary(docs: DataFrame, id_col: str, text_col: str, path: str, end_id: int, sample_docs: int, sample_ids: int, dict_bytes: int) -> bytes:
     """A zstandard dictionary from a bounded sample; empty if the sample is too small to train on."""
     import zstandard
 
     chosen = docs.select(F.col(id_col).alias("i"), F.col(text_col).alias("text")).where("text is not null")
     keys = chosen.select("i").orderBy(F.xxhash64("i"), "i").limit(sample_docs)
-    few = chosen.join(F.broadcast(keys.distinct()), "i", "left_semi").select("text")
+    few = chosen.join(F.broadcast(keys.distinct()), "i", "left_semi").select("text", F.xxhash64("i").alias("k"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             heads = [ids[:sample_ids].tobytes() for _, ids, _ in encoded_batches(batch, path, end_id, 0)]
-            yield pa.RecordBatch.from_arrays([pa.array(heads, pa.binary())], names=["ids"])
+            yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(heads, pa.binary())], names=["k", "ids"])
 
-    samples = sorted(bytes(r["ids"]) for r in few.mapInArrow(run, "ids binary").limit(2 * sample_docs).collect())
+    heads = few.mapInArrow(run, "k long, ids binary").orderBy("k", "ids").limit(2 * sample_docs)  # more rows than ids only where ids repeat
+    samples = sorted(bytes(r["ids"]) for r in heads.collect())
     try:
         return zstandard.train_dictionary(dict_bytes, samples, level=3).as_bytes()
     except zstandard.ZstdError:
@@ -178,8 +211,9 @@ def write_store(
         ids_of, offsets, counts, frames, size, width = [], [0], [], [], 0, 2
 
         def close() -> pa.RecordBatch:
-            row = [[shard], [block], [mark], [width], [token - sum(counts)], [list(ids_of)], [list(offsets)], [list(counts)], [b"".join(frames)]]
-            kinds = [pa.int32(), pa.int32(), pa.string(), pa.int32(), pa.int64(), *[pa.list_(pa.int64())] * 3, pa.binary()]
+            known = [i for i in ids_of if i is not None]
+            row = [[shard], [block], [min(known, default=None)], [max(known, default=None)], [mark], [width], [token - sum(counts)], [list(ids_of)], [list(offsets)], [list(counts)], [b"".join(frames)]]
+            kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.string(), pa.int32(), pa.int64(), *[pa.list_(pa.int64())] * 3, pa.binary()]
             return pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(row, kinds, strict=True)], names=[x.split()[0] for x in BLOCK_SCHEMA.split(", ")])
 
         for batch in batches:
@@ -198,7 +232,9 @@ def write_store(
             yield close()
 
     ordered = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    ordered = ordered.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
+    # rows of one id are told apart by a hash of the text, and equal rows by their place, so that no id has to lie in one part
+    ordered = ordered.withColumn("h", F.xxhash64("text")).withColumn("s", F.pmod(F.monotonically_increasing_id(), F.lit(64)))
+    ordered = ordered.repartitionByRange("doc_id", "h", "s").sortWithinPartitions("doc_id", "h", "text").drop("h", "s")
     ordered.mapInArrow(run, BLOCK_SCHEMA).write.option("compression", "none").parquet(f"{folder}/blocks")
 
 
@@ -215,10 +251,10 @@ def decode_frame(frame: bytes, dictionary: bytes, width: int) -> np.ndarray:
 
 
 def document(spark: SparkSession, folder: str, doc_id: int) -> list[list[int]]:
-    """The ids of one document (of each row with this id), reading only its own frames."""
+    """The ids of one document (of each row with this id): only blocks whose ids reach around it are read, and of those only its frames."""
     mark, dictionary = read_dictionary(spark, folder)
     at = F.explode(F.filter(F.sequence(F.lit(1), F.size("doc_ids")), lambda i: F.element_at("doc_ids", i) == doc_id))
-    rows = spark.read.parquet(f"{folder}/blocks").where(F.array_contains("doc_ids", doc_id)).select("*", at.alias("i"))
+    rows = spark.read.parquet(f"{folder}/blocks").where((F.col("low") <= doc_id) & (F.col("high") >= doc_id)).where(F.array_contains("doc_ids", doc_id)).select("*", at.alias("i"))
     lo, hi = F.element_at("offsets", F.col("i")), F.element_at("offsets", F.col("i") + 1)
     cut = rows.select("dict_hash", "width", F.substring("payload", (lo + 1).cast("int"), (hi - lo).cast("int")).alias("frame"))
     got = []

@@ -2,17 +2,23 @@
 
 The decoder handles the whole lossless format: simple and normal prefix codes, meta prefix
 groups, back-references with the distance map, colour cache, and the predictor, cross-colour,
-subtract-green and palette transforms.  Images whose four channels use whole eight-bit codes (the
-form in which :func:`encode_bytes` stores byte payloads) are decoded by numpy in one pass.
-The encoder makes any of these features on request; it is what the tests round-trip through.
+subtract-green and palette transforms.  The next fifteen bits at every place of the stream are laid out by
+numpy, so that a prefix code is one look-up in a table; the inverse predictor runs along wave
+fronts of pixels that do not need each other, and the other transforms on whole images.
+
+:func:`encode` makes any of these features on request.  :func:`encode_bytes` stores a byte payload,
+a byte for each pixel, with back-references and prefix codes, and with a bundled palette where at
+most sixteen bytes differ.  Neighbouring bytes of text predict each other badly, and a cache of one-byte
+pixels only repeats the literals, so it uses neither predictors nor the cache.
 """
 
 from __future__ import annotations
 
 import heapq
 import struct
-from collections import Counter
+from array import array
 from dataclasses import dataclass, field
+from functools import cache
 
 import numpy as np
 
@@ -33,6 +39,14 @@ NEAR = (
 )
 
 
+WORD = 15  # bits of the longest code word
+SLAB = 1 << 16  # bits whose windows are laid out at once
+_bits = (np.arange(1 << WORD)[:, None] >> np.arange(WORD)) & 1
+REVERSED = (_bits << np.arange(WORD)[::-1]).sum(axis=1)  # numbers of fifteen bits read from the other end
+EIGHT, LOW = np.arange(8, dtype=np.uint32), np.uint32((1 << WORD) - 1)
+NONE = 1 << 20  # entry of bits that no code word begins
+
+
 class Reader:
     def __init__(self, data: bytes):
         self.data, self.at = data, 0
@@ -43,32 +57,50 @@ class Reader:
         self.at += n
         return value & ((1 << n) - 1)
 
+    def windows(self, bits: int) -> tuple[int, np.ndarray]:
+        """(place of the first, the next fifteen bits at each place) of a slab that begins at or just before the reader."""
+        lo = self.at >> 3
+        some = self.data[lo : lo + bits // 8 + 2]
+        if len(some) < bits // 8 + 2:
+            some += bytes(64)  # a little over the end, where the bits are zero
+        part = np.frombuffer(some, np.uint8).astype(np.uint32)
+        wide = part[:-2] | part[1:-1] << 8 | part[2:] << 16
+        return 8 * lo, ((wide[:, None] >> EIGHT) & LOW).ravel()
+
+
+@cache
+def turned(n: int) -> np.ndarray:
+    """All numbers of n bits, read from the other end."""
+    return REVERSED[: 1 << n] >> (WORD - n)
+
 
 class Prefix:
-    """A canonical prefix code; read bit by bit from the first bit of a code word."""
+    """A canonical prefix code as a table: the next bits, as many as the longest word has, give symbol * 16 + length."""
 
     def __init__(self, lengths: list[int]):
         used = [s for s, n in enumerate(lengths) if n]
-        self.only = used[0] if len(used) == 1 else None
-        if not used:
-            self.only = 0
-        self.words, code = {}, 0
-        for n in range(1, 16):
-            for s in (s for s in used if lengths[s] == n):
-                self.words[n, code] = s
-                code += 1
-            code <<= 1
-        self.bytewise = sorted(used) == list(range(256)) and all(lengths[s] == 8 for s in used)
+        self.only = used[0] if len(used) == 1 else None if used else 0
+        if self.only is not None:  # the one symbol takes no bits
+            self.mask, self.array, self.table = 0, np.array([self.only << 4]), [self.only << 4]
+            return
+        used.sort(key=lengths.__getitem__)  # by length, then by symbol
+        sizes = np.array([lengths[s] for s in used])
+        longest = int(sizes[-1])
+        filled = np.repeat(np.array(used) << 4 | sizes, 1 << (longest - sizes))  # in the order of the words
+        if len(filled) > 1 << longest:
+            raise ValueError("more code words than there are")
+        if len(filled) < 1 << longest:
+            filled = np.concatenate([filled, np.full((1 << longest) - len(filled), NONE)])
+        self.mask, self.array = (1 << longest) - 1, filled[turned(longest)]
+        self.table = self.array.tolist()
 
     def read(self, bits: Reader) -> int:
-        if self.only is not None:
-            return self.only
-        code = 0
-        for n in range(1, 16):
-            code = code << 1 | bits.read(1)
-            if (s := self.words.get((n, code))) is not None:
-                return s
-        raise ValueError("a code word that the prefix code does not have")
+        lo = bits.at >> 3
+        e = self.table[int.from_bytes(bits.data[lo : lo + 3], "little") >> (bits.at & 7) & self.mask]
+        if e == NONE:
+            raise ValueError("a code word that the prefix code does not have")
+        bits.at += e & 15
+        return e >> 4
 
 
 def read_prefix(bits: Reader, alphabet: int) -> Prefix:
@@ -101,36 +133,6 @@ def read_prefix(bits: Reader, alphabet: int) -> Prefix:
     return Prefix(lengths)
 
 
-_sections: dict[tuple, tuple[list[Prefix], int]] = {}
-_spans: list[int] = []
-
-
-def read_group(bits: Reader, sizes: tuple[int, ...]) -> list[Prefix]:
-    """The prefix codes of one group; a section of the same bits as one read before is not read again."""
-    lo, phase = bits.at >> 3, bits.at & 7
-    for n in _spans:
-        if (got := _sections.get((phase, sizes, bits.data[lo : lo + n]))) is not None:
-            bits.at += got[1]
-            return got[0]
-    began = bits.at
-    codes = [read_prefix(bits, n) for n in sizes]
-    n = (bits.at + 7 >> 3) - lo
-    if len(_sections) >= 256 or len(_spans) >= 8:
-        _sections.clear()
-        _spans.clear()
-    _sections[phase, sizes, bits.data[lo : lo + n]] = codes, bits.at - began
-    if n not in _spans:
-        _spans.append(n)
-    return codes
-
-
-def prefix_value(bits: Reader, code: int) -> int:
-    if code < 4:
-        return code + 1
-    extra = (code - 2) >> 1
-    return ((2 + (code & 1)) << extra) + bits.read(extra) + 1
-
-
 def split_size(size: int, bits: int) -> int:
     return (size + (1 << bits) - 1) >> bits
 
@@ -144,46 +146,151 @@ def read_image(bits: Reader, width: int, height: int, main: bool) -> np.ndarray:
         tiles = (read_image(bits, split_size(width, tile_bits), split_size(height, tile_bits), False) >> 8) & 0xFFFF
         groups = int(tiles.max()) + 1
     sizes = (256 + 24 + (1 << cache_bits if cache_bits else 0), 256, 256, 256, 40)
-    codes = [read_group(bits, sizes) for _ in range(groups)]
-    total = width * height
-    if groups == 1 and not cache_bits and all(c.bytewise for c in codes[0][:4]):
-        lo = bits.at >> 3
-        stream = np.unpackbits(np.frombuffer(bits.data, np.uint8, count=min(len(bits.data) - lo, 4 * total + 1), offset=lo), bitorder="little")
-        grba = np.packbits(stream[bits.at & 7 :][: 32 * total]).reshape(total, 4).astype(np.uint32)
-        bits.at += 32 * total
-        return grba[:, 3] << 24 | grba[:, 1] << 16 | grba[:, 0] << 8 | grba[:, 2]
-    out = np.zeros(total, dtype=np.uint32)
-    cache = [0] * (1 << cache_bits)
-    across = split_size(width, tile_bits)
+    codes = [[read_prefix(bits, n) for n in sizes] for _ in range(groups)]
+    if groups == 1 and not cache_bits and all(c.only is not None for c in codes[0][1:4]):
+        found = read_single(bits, codes[0], width, width * height)
+        if bits.at > 8 * len(bits.data):
+            raise ValueError("the data ends too early")
+        return found
+    pixels = read_pixels(bits, codes, tiles.tolist() if tiles is not None else None, tile_bits, width, width * height, cache_bits)
+    if bits.at > 8 * len(bits.data):
+        raise ValueError("the data ends too early")
+    return np.frombuffer(pixels, dtype=np.uint32).copy()
+
+
+def far_of(code: int, width: int) -> int:
+    """Distance in pixels of a distance code."""
+    if code > 120:
+        return code - 120
+    dx, dy = NEAR[code - 1]
+    return max(1, dx + dy * width)
+
+
+def prefix_value(bits: Reader, code: int) -> int:
+    if code < 4:
+        return code + 1
+    extra = (code - 2) >> 1
+    return ((2 + (code & 1)) << extra) + bits.read(extra) + 1
+
+
+def read_single(bits: Reader, codes: list[Prefix], width: int, total: int) -> np.ndarray:
+    """The same loop where only green takes bits: runs of literals are read from the entries of all places of a slab."""
+    green, red, blue, alpha, far = codes
+    slab = min(SLAB, 64 * total + 1024)
+    out: list[int] = []  # entries of the green code
+    add = out.append
+    base, entries, pos, limit = 0, [], 0, 0
+    while (left := total - len(out)) > 0:
+        if pos >= limit:
+            bits.at = base + pos if entries else bits.at
+            if bits.at > 8 * len(bits.data):
+                raise ValueError("the data ends too early")
+            base, win = bits.windows(slab)
+            entries = green.array[win & np.uint32(green.mask)].tolist()
+            pos, limit = bits.at - base, len(entries) - 160
+        e = 0
+        for _ in range(min(left, (limit - pos) // WORD + 1)):
+            e = entries[pos]
+            if e > 4095:
+                break
+            add(e)
+            pos += e & 15
+        if e > 4095:
+            if e == NONE or e >> 4 >= 280:
+                raise ValueError("a code word that the prefix code does not have")
+            bits.at = base + pos + (e & 15)
+            run = prefix_value(bits, (e >> 4) - 256)
+            d = far_of(prefix_value(bits, far.read(bits)), width)
+            at = len(out)
+            if d > at or run > total - at:
+                raise ValueError("a back-reference leaves the image")
+            out += out[at - d : at - d + run] if d >= run else (out[-d:] * (run // d + 1))[:run]
+            pos = bits.at - base
+    bits.at = base + pos
+    return (np.array(out, dtype=np.uint32) >> 4 << 8) | np.uint32(alpha.only << 24 | red.only << 16 | blue.only)
+
+
+def read_pixels(bits: Reader, codes: list[list[Prefix]], tiles: list[int] | None, tile_bits: int, width: int, total: int, cache_bits: int) -> array:
+    """The loop over the symbols of an image."""
+    out, cache = array("I", bytes(4 * total)), [0] * (1 << cache_bits)
+    across, away = split_size(width, tile_bits), 32 - cache_bits
+    parts = []
+    for green, *rest, far in codes:
+        fixed = [c.only for c in rest]
+        same = None if None in fixed else fixed[2] << 24 | fixed[0] << 16 | fixed[1]  # red, blue and alpha that take no bits
+        parts.append((green.table, green.mask, same, [(c.table, c.mask) for c in rest], far.table, far.mask))
+    gt, gm, same, rest, ft, fm = parts[0]
+    slab = min(SLAB, 64 * total + 1024)
+    base, win = bits.windows(slab)
+    win = win.tolist()
+    pos = bits.at - base
+    limit = len(win) - 160  # bits that one pixel or copy reads at most
     at = 0
+
+    def number(code: int) -> int:
+        nonlocal pos
+        if code < 4:
+            return code + 1
+        extra = (code - 2) >> 1
+        low = min(extra, WORD)
+        value = win[pos] & ((1 << low) - 1)
+        if extra > low:
+            value |= (win[pos + low] & ((1 << extra - low) - 1)) << low
+        pos += extra
+        return ((2 + (code & 1)) << extra) + value + 1
+
     while at < total:
-        y, x = divmod(at, width)
-        group = codes[int(tiles[(y >> tile_bits) * across + (x >> tile_bits)]) if tiles is not None else 0]
-        s = group[0].read(bits)
-        if s < 256:
-            red, blue, alpha = (c.read(bits) for c in group[1:4])
-            got = [alpha << 24 | red << 16 | s << 8 | blue]
-            out[at] = got[0]
-        elif s < 280:
-            run = prefix_value(bits, s - 256)
-            d = prefix_value(bits, group[4].read(bits))
-            if d > 120:
-                d -= 120
+        if pos >= limit:
+            bits.at = base + pos
+            if bits.at > 8 * len(bits.data):
+                raise ValueError("the data ends too early")
+            base, win = bits.windows(slab)
+            win = win.tolist()
+            pos, limit = bits.at - base, len(win) - 160
+        if tiles is not None:
+            y, x = divmod(at, width)
+            gt, gm, same, rest, ft, fm = parts[tiles[(y >> tile_bits) * across + (x >> tile_bits)]]
+        e = gt[win[pos] & gm]
+        pos += e & 15
+        if e < 4096:  # a literal: green, and the other channels
+            if same is not None:
+                v = same | e >> 4 << 8
             else:
-                dx, dy = NEAR[d - 1]
-                d = max(1, dx + dy * width)
+                v = e >> 4 << 8
+                for (table, mask), up in zip(rest, (16, 0, 24), strict=True):
+                    e = table[win[pos] & mask]
+                    if e == NONE:
+                        raise ValueError("a code word that the prefix code does not have")
+                    pos += e & 15
+                    v |= e >> 4 << up
+            out[at] = v
+            if cache_bits:
+                cache[(HASH * v & 0xFFFFFFFF) >> away] = v
+            at += 1
+            continue
+        if e == NONE:
+            raise ValueError("a code word that the prefix code does not have")
+        s = e >> 4
+        if s < 280:
+            run = number(s - 256)
+            e = ft[win[pos] & fm]
+            if e == NONE:
+                raise ValueError("a code word that the prefix code does not have")
+            pos += e & 15
+            d = far_of(number(e >> 4), width)
             if d > at or at + run > total:
                 raise ValueError("a back-reference leaves the image")
-            for k in range(at, at + run):
-                out[k] = out[k - d]
-            got = out[at : at + run].tolist()
+            got = out[at - d : at - d + run] if d >= run else (out[at - d : at] * (run // d + 1))[:run]
+            out[at : at + run] = got
+            if cache_bits:
+                for v in got:
+                    cache[(HASH * v & 0xFFFFFFFF) >> away] = v
+            at += run
         else:
-            got = [cache[s - 280]]
-            out[at] = got[0]
-        at += len(got)
-        if cache_bits:
-            for v in got:
-                cache[(HASH * v & 0xFFFFFFFF) >> (32 - cache_bits)] = v
+            out[at] = v = cache[s - 280]
+            cache[(HASH * v & 0xFFFFFFFF) >> away] = v
+            at += 1
+    bits.at = base + pos
     return out
 
 
@@ -196,57 +303,74 @@ def joined(parts) -> int:
     return a << 24 | r << 16 | g << 8 | b
 
 
-def half(a: int, b: int) -> int:
-    return joined((x + y) // 2 for x, y in zip(channels(a), channels(b), strict=True))
-
-
-def clamp(x: int) -> int:
-    return 0 if x < 0 else 255 if x > 255 else x
-
-
-def predicted(mode: int, left: int, top: int, right: int, corner: int) -> int:
-    """Value of predictor ``mode`` from the pixels left, above, above right and above left."""
+def predictions(mode: int, left: np.ndarray, top: np.ndarray, right: np.ndarray, corner: np.ndarray) -> np.ndarray:
+    """Values of predictor ``mode`` from the pixels left, above, above right and above left; rows of four channels, alpha first."""
+    half = lambda a, b: (a + b) >> 1
     if mode in (0, 14, 15):
-        return 0xFF000000
+        return np.broadcast_to(np.array([255, 0, 0, 0], dtype=left.dtype), left.shape)
     if mode < 5:
         return (left, top, right, corner)[mode - 1]
     if mode == 11:
-        l_far = t_far = 0
-        for x, y, z in zip(channels(left), channels(top), channels(corner), strict=True):
-            l_far += abs(y - z)
-            t_far += abs(x - z)
-        return left if l_far < t_far else top
+        nearer = np.abs(top - corner).sum(axis=1) < np.abs(left - corner).sum(axis=1)
+        return np.where(nearer[:, None], left, top)
     if mode == 12:
-        return joined(clamp(x + y - z) for x, y, z in zip(channels(left), channels(top), channels(corner), strict=True))
+        return np.clip(left + top - corner, 0, 255)
     if mode == 13:
-        return joined(clamp(x + int((x - z) / 2)) for x, z in zip(channels(half(left, top)), channels(corner), strict=True))
+        middle = half(left, top)
+        return np.clip(middle + np.trunc((middle - corner) / 2).astype(left.dtype), 0, 255)
     return {
         5: lambda: half(half(left, right), top), 6: lambda: half(left, corner), 7: lambda: half(left, top), 8: lambda: half(corner, top),
         9: lambda: half(top, right), 10: lambda: half(half(left, corner), half(top, right)),
     }[mode]()
 
 
+def predicted(mode: int, left: int, top: int, right: int, corner: int) -> int:
+    """:func:`predictions` for one pixel."""
+    return joined(int(x) for x in predictions(mode, *(np.array([channels(v)], dtype=np.int32) for v in (left, top, right, corner)))[0])
+
+
+def by_channel(pixels: np.ndarray) -> np.ndarray:
+    return np.ascontiguousarray(pixels, dtype=">u4").view(np.uint8).reshape(-1, 4).astype(np.int32)
+
+
 def predict_pass(pixels: np.ndarray, width: int, height: int, modes: np.ndarray, bits: int, inverse: bool) -> np.ndarray:
-    """Adds (inverse) or takes away the predictions; predictions always look at true pixels."""
-    src = pixels.tolist()
-    true = [0] * len(src) if inverse else src
-    out, across = [0] * len(src), split_size(width, bits)
-    sign = 1 if inverse else -1
-    for at, v in enumerate(src):
-        y, x = divmod(at, width)
-        if not at:
-            p = 0xFF000000
-        elif not y:
-            p = true[at - 1]
-        elif not x:
-            p = true[at - width]
-        else:
-            mode = int(modes[(y >> bits) * across + (x >> bits)]) >> 8 & 15
-            p = predicted(mode, true[at - 1], true[at - width], true[at - width + 1], true[at - width - 1])
-        out[at] = joined((a + sign * b) & 255 for a, b in zip(channels(v), channels(p), strict=True))
+    """Adds (inverse) or takes away the predictions; predictions always look at true pixels.
+
+    A pixel needs those left of it and the three above it, so pixels of equal x + 2 y are
+    independent of each other and are restored together.
+    """
+    given, across = by_channel(pixels), split_size(width, bits)
+    kinds = (modes.astype(np.int64) >> 8) & 15
+    out = given.copy()
+    first = np.array([255, 0, 0, 0], dtype=np.int32)
+    rows = np.arange(1, height) * width
+    if inverse:
+        out[:width] = (np.cumsum(given[:width], axis=0) + first) & 255
+        out[rows] = (np.cumsum(given[rows], axis=0) + out[0]) & 255
+        true = out
+    else:
+        out[1:width] = (given[1:width] - given[: width - 1]) & 255
+        out[0] = (given[0] - first) & 255
+        out[rows] = (given[rows] - given[rows - width]) & 255
+        true = given
+
+    def change(at: np.ndarray, kind: np.ndarray, sign: int) -> None:
+        for mode in np.unique(kind):
+            own = at[kind == mode]
+            out[own] = (given[own] + sign * predictions(int(mode), true[own - 1], true[own - width], true[own - width + 1], true[own - width - 1])) & 255
+
+    def places(y: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return y * width + x, kinds[(y >> bits) * across + (x >> bits)]
+
+    if width > 1 and height > 1:
         if inverse:
-            true[at] = out[at]
-    return np.array(out, dtype=np.uint32)
+            for t in range(3, width - 1 + 2 * (height - 1) + 1):
+                y = np.arange(max(1, -(-(t - width + 1) // 2)), min(height - 1, (t - 1) // 2) + 1)
+                change(*places(y, t - 2 * y), 1)
+        else:
+            y, x = np.divmod(np.arange(width, width * height), width)
+            change(*places(y[x > 0], x[x > 0]), -1)
+    return out.astype(np.uint8).view(">u4").ravel().astype(np.uint32)
 
 
 def cross_pass(pixels: np.ndarray, width: int, height: int, table: np.ndarray, bits: int, inverse: bool) -> np.ndarray:
@@ -277,7 +401,7 @@ def bundle_bits(colours: int) -> int:
 
 def decode(data: bytes) -> np.ndarray:
     """Pixels of a lossless WebP file, as a height x width array of ARGB numbers."""
-    if data[:4] != b"RIFF" or data[8:16] != b"WEBPVP8L" or data[20] != 0x2F:
+    if data[:4] != b"RIFF" or data[8:16] != b"WEBPVP8L" or len(data) < 26 or data[20] != 0x2F:
         raise ValueError("not a simple lossless WebP file")
     bits = Reader(data[21 : 20 + struct.unpack("<I", data[16:20])[0]])
     width, height, _, version = bits.read(14) + 1, bits.read(14) + 1, bits.read(1), bits.read(3)
@@ -316,86 +440,105 @@ def decode(data: bytes) -> np.ndarray:
 
 class Writer:
     def __init__(self):
-        self.value, self.at = 0, 0
+        self.values: list[int] = []
+        self.sizes: list[int] = []
+        self.parts: list[tuple[np.ndarray, np.ndarray]] = []
 
     def write(self, value: int, n: int) -> None:
-        self.value |= value << self.at
-        self.at += n
+        self.values.append(value)
+        self.sizes.append(n)
 
-    def word(self, code: int, n: int) -> None:
-        for k in range(n - 1, -1, -1):
-            self.write(code >> k & 1, 1)
+    def extend(self, values: np.ndarray, sizes: np.ndarray) -> None:
+        self.parts += [(np.array(self.values, dtype=np.int64), np.array(self.sizes, dtype=np.int64)), (values, sizes)]
+        self.values, self.sizes = [], []
 
     def getvalue(self) -> bytes:
-        return self.value.to_bytes((self.at + 7) // 8, "little")
-
-
-def code_lengths(counts: Counter, alphabet: int, most: int) -> list[int]:
+        self.extend(np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64))
+        values, sizes = (np.concatenate(x) for x in zip(*self.parts, strict=True))
+        values, sizes = values[sizes > 0], sizes[sizes > 0]
+        found = []
+        for lo in range(0, len(values), SLAB):
+            n = sizes[lo : lo + SLAB]
+            ends = np.cumsum(n)
+            place = np.arange(ends[-1]) - np.repeat(ends - n, n)
+            found.append((np.repeat(values[lo : lo + SLAB], n) >> place & 1).astype(np.uint8))
+        return np.packbits(np.concatenate(found), bitorder="little").tobytes() if found else b""
+
+
+def code_lengths(counts: list[int], most: int) -> list[int]:
     """Huffman code lengths of at most ``most`` bits; counts are flattened until they fit."""
-    lengths = [0] * alphabet
-    counts = Counter({s: n for s, n in counts.items() if n}) or Counter({0: 1})
+    lengths = [0] * len(counts)
+    symbols = [s for s, n in enumerate(counts) if n] or [0]
+    many = [counts[s] for s in symbols]
+    if len(symbols) == 1:
+        lengths[symbols[0]] = 1
+        return lengths
     while True:
-        heap = [(n, k, [s]) for k, (s, n) in enumerate(sorted(counts.items()))]
+        heap = [(n, i) for i, n in enumerate(many)]
         heapq.heapify(heap)
-        depth = Counter({s: 0 for s in counts})
-        k = len(heap)
-        while len(heap) > 1:
-            (n, _, a), (m, _, b) = heapq.heappop(heap), heapq.heappop(heap)
-            for s in a + b:
-                depth[s] += 1
-            heapq.heappush(heap, (n + m, k := k + 1, a + b))
-        if len(counts) == 1:
-            depth[next(iter(counts))] = 1
-        if max(depth.values()) <= most:
-            for s, n in depth.items():
+        above = [0] * (2 * len(many) - 1)
+        for new in range(len(many), 2 * len(many) - 1):
+            n, a = heapq.heappop(heap)
+            m, b = heap[0]
+            above[a] = above[b] = new
+            heapq.heapreplace(heap, (n + m, new))
+        depth = [0] * len(above)
+        for i in range(len(above) - 2, -1, -1):
+            depth[i] = depth[above[i]] + 1
+        if max(depth[: len(many)]) <= most:
+            for s, n in zip(symbols, depth, strict=False):
                 lengths[s] = n
             return lengths
-        counts = Counter({s: n // 2 + 1 for s, n in counts.items()})
+        many = [n // 2 + 1 for n in many]
 
 
-def code_words(lengths: list[int]) -> dict[int, tuple[int, int]]:
-    prefix = Prefix(lengths)
-    if prefix.only is not None:
-        return {prefix.only: (0, 0)}
-    return {s: (code, n) for (n, code), s in prefix.words.items()}
+def code_words(lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(bits in the order of the stream, how many) of each symbol's word; the only symbol of a code has no bits."""
+    words, sizes = np.zeros(len(lengths), dtype=np.int64), np.array(lengths, dtype=np.int64)
+    used = np.flatnonzero(sizes)
+    if len(used) < 2:
+        return words, np.zeros_like(sizes)
+    order = used[np.argsort(sizes[used], kind="stable")]
+    n = sizes[order]
+    share = 1 << (WORD - n)
+    words[order] = REVERSED[np.cumsum(share) - share] & ((1 << n) - 1)
+    return words, sizes
 
 
-def write_prefix(bits: Writer, lengths: list[int], unused: int = 0) -> None:
-    """A prefix code; ``unused`` more code-length code lengths are stored than are needed."""
+def write_prefix(bits: Writer, lengths: list[int]) -> None:
     used = [s for s, n in enumerate(lengths) if n]
     if len(used) == 1 and used[0] < 256:
         bits.write(0b101 if used[0] > 1 else 0b001, 3)
         bits.write(used[0], 8 if used[0] > 1 else 1)
         return
-    runs, at = [], 0
-    while at < len(lengths):
-        run = 1
-        while at + run < len(lengths) and lengths[at + run] == lengths[at]:
-            run += 1
-        v = lengths[at]
-        if v == 0 and run >= 3:
-            run = min(run, 138)
-            runs.append((18, run - 11, 7) if run >= 11 else (17, run - 3, 3))
-        elif at and lengths[at - 1] == v and v and run >= 3:
-            run = min(run, 6)
-            runs.append((16, run - 3, 2))
-        else:
-            run = 1
+    sizes = np.array(lengths)
+    turns = np.flatnonzero(sizes[1:] != sizes[:-1]) + 1
+    runs = []
+    for lo, hi, v in zip([0, *turns.tolist()], [*turns.tolist(), len(lengths)], sizes[[0, *turns]].tolist(), strict=True):
+        left = hi - lo
+        if v:
             runs.append((v, 0, 0))
-        at += run
-    of_lengths = code_lengths(Counter(k for k, _, _ in runs), 19, 7)
+            left -= 1
+        while left >= 3:
+            run = min(left, 6 if v else 138)
+            runs.append((16, run - 3, 2) if v else (18, run - 11, 7) if run >= 11 else (17, run - 3, 3))
+            left -= run
+        runs += [(v, 0, 0)] * left
+    many = [0] * 19
+    for k, _, _ in runs:
+        many[k] += 1
+    of_lengths = code_lengths(many, 7)
     if sum(map(bool, of_lengths)) == 1:  # one code word of no bits would say nothing about the length of the alphabet
         of_lengths[next(k for k in (0, 8) if not of_lengths[k])] = 1
-    words = code_words(of_lengths)
-    n = max(i for i, k in enumerate(LENGTH_ORDER) if of_lengths[k]) + 1
-    n = min(19, max(4, n) + unused)
+    words, sizes = (x.tolist() for x in code_words(np.array(of_lengths)))
+    n = max(4, max(i for i, k in enumerate(LENGTH_ORDER) if of_lengths[k]) + 1)
     bits.write(0, 1)
     bits.write(n - 4, 4)
     for k in LENGTH_ORDER[:n]:
         bits.write(of_lengths[k], 3)
     bits.write(0, 1)
     for k, extra, size in runs:
-        bits.word(*words[k])
+        bits.write(words[k], sizes[k])
         bits.write(extra, size)
 
 
@@ -462,7 +605,8 @@ def write_image(bits: Writer, pixels: np.ndarray, width: int, main: bool, option
         write_image(bits, tiles << 8 | np.uint32(0xFF000000), across, False, Options())
     found = tokens_of(pixels.tolist(), width, cache_bits, options.back_references and main)
     group_of = lambda at: int(tiles[(at // width >> tile_bits) * across + (at % width >> tile_bits)]) if tile_bits else 0
-    counts = [[Counter() for _ in range(5)] for _ in range(groups)]
+    alphabets = (280 + (1 << cache_bits if cache_bits else 0), 256, 256, 256, 40)
+    counts = [[[0] * n for n in alphabets] for _ in range(groups)]
     for kind, at, *v in found:
         c = counts[group_of(at)]
         if kind == "lit":
@@ -477,23 +621,23 @@ def write_image(bits: Writer, pixels: np.ndarray, width: int, main: bool, option
     words = []
     for c in counts:
         own = []
-        for k, n in enumerate((280 + (1 << cache_bits if cache_bits else 0), 256, 256, 256, 40)):
-            lengths = code_lengths(c[k], n, 15)
+        for k in range(5):
+            lengths = code_lengths(c[k], WORD)
             write_prefix(bits, lengths)
-            own.append(code_words(lengths))
+            own.append(list(zip(*(x.tolist() for x in code_words(np.array(lengths))), strict=True)))
         words.append(own)
     for kind, at, *v in found:
         w = words[group_of(at)]
         if kind == "lit":
             a, r, g, b = channels(v[0])
             for k, s in enumerate((g, r, b, a)):
-                bits.word(*w[k][s])
+                bits.write(*w[k][s])
         elif kind == "cache":
-            bits.word(*w[0][280 + v[0]])
+            bits.write(*w[0][280 + v[0]])
         else:
             for k, base, value in ((0, 256, v[0]), (4, 0, v[1])):
                 code, size, extra = prefix_split(value)
-                bits.word(*w[k][base + code])
+                bits.write(*w[k][base + code])
                 bits.write(extra, size)
 
 
@@ -537,44 +681,128 @@ def encode(image: np.ndarray, options: Options | None = None) -> bytes:
     return riff(bits.getvalue())
 
 
-def _byte_header(width: int, height: int) -> bytes:
-    """Everything before the pixels of an image of whole eight-bit codes, a whole number of bytes."""
-    for unused in range(8):
-        bits = Writer()
-        for value, n in ((width - 1, 14), (height - 1, 14), (1, 1), (0, 3), (0, 1), (0, 1), (0, 1)):
-            bits.write(value, n)
-        write_prefix(bits, [8] * 256 + [0] * 24, unused)
-        for _ in range(3):
-            write_prefix(bits, [8] * 256)
-        write_prefix(bits, [1] + [0] * 39)
-        if bits.at % 8 == 0:
-            return bits.getvalue()
-    raise ValueError("no header of whole bytes")
+SIDE = 64  # pixels in a row of a byte payload
+MOST = SIDE * MAX_SIDE  # bytes of a payload in one image
+LEAST = 8  # bytes of the shortest copy
+FARTHEST = (1 << 20) - 121
+LONGEST = 11  # bits of a word, which keeps the decoder's tables small
+
+
+def copies(data: np.ndarray) -> list[tuple[int, int, int]]:
+    """(place, length, distance) of copies that do not overlap, from the last place where the same eight bytes began."""
+    if len(data) <= LEAST:
+        return []
+    keys = np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(data, LEAST)).view(np.uint64).ravel()
+    order = np.argsort(keys, kind="stable")
+    again = keys[order[1:]] == keys[order[:-1]]
+    back = np.zeros(len(keys) + 1, dtype=np.int64)
+    back[order[1:][again]] = (order[1:] - order[:-1])[again]
+    back[back > FARTHEST] = 0
+    turns = np.flatnonzero(np.diff(back)) + 1
+    starts, ends = np.concatenate([[0], turns]), np.concatenate([turns, [len(back)]])
+    some = back[starts] > 0
+    out, at = [], 0
+    for lo, hi, d in zip(starts[some].tolist(), ends[some].tolist(), back[starts[some]].tolist(), strict=True):
+        lo = max(lo, at)
+        if lo < hi:  # the bytes from each place before hi match, eight at least
+            at = hi + LEAST - 1
+            out += [(k, min(4096, at - k), d) for k in range(lo, at, 4096)]
+    return out
 
 
-REVERSED = np.packbits(np.unpackbits(np.arange(256, dtype=np.uint8)), bitorder="little")
+@cache
+def distance_codes(width: int) -> np.ndarray:
+    """Distance code of each distance that the map of near pixels has, 0 for the others."""
+    codes = np.zeros(8 * width + 9, dtype=np.int64)
+    for k, (dx, dy) in reversed(list(enumerate(NEAR))):
+        if dx + dy * width >= 1:
+            codes[dx + dy * width] = k + 1
+    return codes
 
 
-def encode_bytes(payload: bytes, width: int) -> bytes:
-    """A file whose pixels hold the payload, four bytes each in the order green, red, blue, alpha."""
-    height = len(payload) // (4 * width)
-    if len(payload) != 4 * width * height or not 0 < height <= MAX_SIDE:
-        raise ValueError("the payload does not fill an image of this width")
-    return riff(_header(width, height) + REVERSED[np.frombuffer(payload, np.uint8)].tobytes())
+def prefix_splits(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """:func:`prefix_split` of many values."""
+    v = np.maximum(values - 1, 1)
+    top = np.frexp(v.astype(float))[1] - 1
+    size = np.where(values <= 4, 0, top - 1)
+    code = np.where(values <= 4, values - 1, 2 * top + (v >> np.maximum(top - 1, 0) & 1))
+    return code, size, np.where(values <= 4, 0, v & ((1 << np.maximum(size, 0)) - 1))
+
+
+def write_green(bits: Writer, data: np.ndarray, width: int, main: bool) -> None:
+    """An image whose pixels differ in green only: literals and, in a main image, copies."""
+    bits.write(0, 2 if main else 1)  # no colour cache, and one group of prefix codes
+    found = np.array(copies(data) if main else [], dtype=np.int64).reshape(-1, 3)
+    literal = np.ones(len(data), dtype=bool)
+    for at, run, _ in found.tolist():
+        literal[at : at + run] = False
+    places = np.flatnonzero(literal)
+    plain = data[places]
+    near, far = distance_codes(width), found[:, 2]
+    coded = np.where(far < len(near), near[np.minimum(far, len(near) - 1)], 0)
+    coded = np.where(coded > 0, coded, far + 120)
+    (run_code, run_size, run_extra), (far_code, far_size, far_extra) = prefix_splits(found[:, 1]), prefix_splits(coded)
+    green = np.concatenate([np.bincount(plain, minlength=256), np.bincount(run_code, minlength=24)])
+    words = []
+    for counts in (green, None, None, None, np.bincount(far_code, minlength=40)):
+        if counts is None:
+            bits.write(0b0001, 4)  # one symbol, zero
+            continue
+        lengths = code_lengths(counts.tolist(), LONGEST)
+        write_prefix(bits, lengths)
+        words.append(code_words(np.array(lengths)))
+    (green_word, green_size), (far_word, far_width) = words
+    values = np.concatenate([green_word[plain], green_word[256 + run_code], run_extra, far_word[far_code], far_extra])
+    sizes = np.concatenate([green_size[plain], green_size[256 + run_code], run_size, far_width[far_code], far_size])
+    if len(found):
+        starts = 4 * found[:, 0]
+        order = np.argsort(np.concatenate([4 * places, starts, starts + 1, starts + 2, starts + 3]), kind="stable")
+        values, sizes = values[order], sizes[order]
+    bits.extend(values, sizes)
+
+
+def encode_bytes(payload: bytes) -> bytes:
+    """A file of one image, ``SIDE`` pixels wide, whose green channel holds the payload."""
+    data = np.frombuffer(payload, np.uint8)
+    height = len(data) // SIDE
+    if len(data) != SIDE * height or not 0 < len(data) <= MOST:
+        raise ValueError("the payload does not fill an image")
+    bits = Writer()
+    for value, n in ((SIDE - 1, 14), (height - 1, 14), (1, 1), (0, 3)):
+        bits.write(value, n)
+    used = np.bincount(data, minlength=256) > 0
+    colours, size = np.flatnonzero(used), 0
+    if len(colours) <= 16:
+        bits.write(1 | PALETTE << 1, 3)
+        bits.write(len(colours) - 1, 8)
+        write_green(bits, np.diff(colours, prepend=0), len(colours), False)
+        size = bundle_bits(len(colours))
+        rows = (np.cumsum(used) - 1)[data].reshape(height, SIDE >> size, 1 << size)
+        data = (rows << (np.arange(1 << size) * (8 >> size))).sum(axis=2).astype(np.uint8).ravel()
+    bits.write(0, 1)
+    write_green(bits, data, SIDE >> size, True)
+    return riff(bits.getvalue())
 
 
-_headers: dict[tuple[int, int], bytes] = {}
+def encode_payload(payload: bytes) -> bytes:
+    """As many files, one after the other, as the payload needs."""
+    return b"".join(encode_bytes(payload[lo : lo + MOST]) for lo in range(0, len(payload), MOST))
 
 
-def _header(width: int, height: int) -> bytes:
-    if (width, height) not in _headers:
-        if len(_headers) > 10_000:
-            _headers.clear()
-        _headers[width, height] = _byte_header(width, height)
-    return _headers[width, height]
+def decode_all(data: bytes) -> np.ndarray:
+    """Pixels of files one after the other, all of one width, as rows of one image."""
+    images, at = [], 0
+    while at < len(data) or not at:
+        if len(data) < at + 8:
+            raise ValueError("not a simple lossless WebP file")
+        size = 8 + struct.unpack("<I", data[at + 4 : at + 8])[0]
+        images.append(decode(data[at : at + size]))
+        at += size
+    if len({i.shape[1] for i in images}) > 1:
+        raise ValueError("images of several widths")
+    return images[0] if len(images) == 1 else np.concatenate(images)
 
 
 def payload_of(pixels: np.ndarray) -> bytes:
-    """The bytes that :func:`encode_bytes` put into the pixels."""
-    p = np.ascontiguousarray(pixels, dtype="<u4").view(np.uint8).reshape(-1, 4)  # blue, green, red, alpha
-    return p[:, [1, 2, 0, 3]].tobytes()
+    """The bytes that :func:`encode_payload` put into the pixels."""
+    return (pixels >> 8).astype(np.uint8).tobytes()

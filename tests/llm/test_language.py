@@ -1,7 +1,10 @@
+import math
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
-from loopsql.llm import language
+from loopsql.llm import common, language, subwords
 
 FOLDER = "/root/testdata/sf0.01"
 
@@ -52,3 +55,50 @@ def test_edges(spark, docs, no_docs, texts):
     assert model.languages == ("de", "en")
     assert language.identify(docs, model, F.col("text"), F.col("source")).count() == len(texts)
     assert language.identify(no_docs, model, F.col("text"), F.col("source")).count() == 0
+
+
+def test_fusion_against_brute_force(spark):
+    """Posteriors from the same evidence, with every sum made anew for each row without the row itself."""
+    rng = random.Random(3)
+    hosts = ["a.x.de", "b.x.de", "y.de", "z.org", "", "a.x.de", "localhost"]
+    rows = [(i, rng.choice(hosts), [rng.uniform(-3, 3) for _ in range(3)]) for i in range(60)] + [(99, "lone.example.net", [2.0, 0.0, -1.0])]
+    s = language.Settings(smoothing=4.0)
+    seen = spark.createDataFrame(rows, "row long, host string, own array<double>")
+    got = {r.row: list(r.post) for r in language.fused(seen, 3, s).collect()}
+
+    def soft(logs):
+        e = [math.exp(x) for x in logs]
+        return [x / sum(e) for x in e]
+
+    def keys(host):
+        parts = host.split(".")
+        return [host, ".".join(parts[-2:]), parts[-1], ""]
+
+    post = {i: soft(own) for i, _, own in rows}
+    for i, host, own in rows:
+        prior = [1 / 3] * 3
+        for level in (3, 2, 1, 0):
+            mine = [j for j, h, _ in rows if j != i and (level == 3 or keys(h)[level] == keys(host)[level])]
+            prior = [(sum(post[j][k] for j in mine) + 4 * prior[k]) / (len(mine) + 4) for k in range(3)]
+        assert got[i] == pytest.approx(soft([a + math.log(b) for a, b in zip(own, prior, strict=True)]), abs=1e-9)
+    small, hot = language.SMALL_HOSTS, common.HOT_ROWS
+    language.SMALL_HOSTS, common.HOT_ROWS = 2, 5  # as if the hosts were too many to broadcast
+    try:
+        again = {r.row: list(r.post) for r in language.fused(seen, 3, s).collect()}
+    finally:
+        language.SMALL_HOSTS, common.HOT_ROWS = small, hot
+    assert again.keys() == got.keys() and all(again[i] == pytest.approx(got[i]) for i in got)
+
+
+def test_text_model_by_hand(spark):
+    """Log likelihoods of counted features against sums of the model's table."""
+    docs = spark.createDataFrame([(1, "aa bb aa", "x"), (2, "cc dd", "y"), (3, "aa cc", None)], "doc_id long, text string, lang string")
+    s = language.Settings(buckets=1 << 10)
+    model = language.fit(docs, s)
+    assert model.languages == ("x", "y")
+    for text, own in ((r.text, list(r["__text"])) for r in language.text_evidence(docs, model, s, "text", ["text"]).collect()):
+        ids, counts = subwords.counted([text.encode()], 1 << 10, sizes=(3,))[0]
+        want = model.table[:, ids] @ counts / counts.sum() * min(counts.sum(), s.evidence)
+        assert own == pytest.approx(list(want), rel=1e-4)
+    with pytest.raises(ValueError, match="more than 1 lang"):
+        language.fit(docs, language.Settings(languages=1))

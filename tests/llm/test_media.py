@@ -54,17 +54,64 @@ def test_predictor_values():
     assert webp.predicted(13, left, top, 0, corner) == 0x002C3C4C
 
 
-@settings(max_examples=40, deadline=None)
-@given(st.binary(min_size=64, max_size=640).map(lambda b: b[: len(b) // 64 * 64]))
-def test_bytes(payload):
-    assert webp.payload_of(webp.decode(webp.encode_bytes(payload, 16))) == payload
+def padded(b):
+    return b.ljust(max(64, -(-len(b) // 64) * 64), b"\0")
 
 
-def test_wide_payloads():
-    assert media.side(64 * webp.MAX_SIDE) == 16 and media.side(64 * webp.MAX_SIDE + 64) == 32
-    text = "ab" * (33 * webp.MAX_SIDE)
+@settings(max_examples=60, deadline=None)
+@given(st.one_of(st.binary(max_size=900), st.text(alphabet="ab c", max_size=900).map(str.encode), st.lists(st.sampled_from([b"the quick ", b"brown fox ", b"\xff\0", b"x" * 70]), max_size=90).map(b"".join)))
+def test_bytes(payload):
+    assert webp.payload_of(webp.decode(webp.encode_bytes(padded(payload)))) == padded(payload)
+
+
+def test_stored_bytes_use_the_format(monkeypatch):
+    """Text goes through copies and prefix codes of several lengths, few different bytes through the palette."""
+    text = " ".join(f"word{i % 97} other{i % 13} {i * i % 1009}" for i in range(5000)).encode()
+    seen = []
+    plain = webp.Prefix.__init__
+    monkeypatch.setattr(webp.Prefix, "__init__", lambda self, lengths: seen.append({n for n in lengths if n}) or plain(self, lengths))
+    file = webp.encode_bytes(padded(text))
+    assert len(file) < len(text) / 2 and len(webp.copies(np.frombuffer(text, np.uint8))) > 100
+    assert webp.payload_of(webp.decode(file)) == padded(text) and max(map(len, seen)) > 4
+    assert len(webp.encode_bytes(padded(b"0123456789" * 500))) < 200  # two pixels in one
+
+
+def test_waves_restore_what_predictors_took():
+    rng = np.random.default_rng(9)
+    for width, height in ((1, 9), (9, 1), (2, 2), (23, 31), (64, 5)):
+        pixels = rng.integers(0, 1 << 32, width * height, dtype=np.uint32)
+        modes = rng.integers(0, 16, webp.split_size(width, 2) * webp.split_size(height, 2)).astype(np.uint32) << 8
+        taken = webp.predict_pass(pixels, width, height, modes, 2, False)
+        assert (webp.predict_pass(taken, width, height, modes, 2, True) == pixels).all()
+        one, two = ([int(x) for x in v] for v in (pixels, taken))
+        for at in range(width + 1, width * height):
+            y, x = divmod(at, width)
+            if x:
+                mode = int(modes[(y >> 2) * webp.split_size(width, 2) + (x >> 2)]) >> 8
+                p = webp.predicted(mode, one[at - 1], one[at - width], one[at - width + 1], one[at - width - 1])
+                assert two[at] == webp.joined((a - b) & 255 for a, b in zip(webp.channels(one[at]), webp.channels(p), strict=True))
+
+
+def test_broken_files():
+    good = webp.encode_bytes(padded(b"some text that is not very long, but long enough " * 9))
+    for k in [*range(0, 20, 7), *range(26, len(good), 7)]:  # but for the size of the image
+        bad = good[:k] + bytes([good[k] ^ 0x5A]) + good[k + 1 :]
+        try:
+            webp.decode_all(bad)
+        except (ValueError, IndexError):
+            pass
+        try:
+            webp.decode_all(good[:k])
+            raise AssertionError("a cut file was read")
+        except (ValueError, IndexError):
+            pass
+
+
+def test_long_payloads():
+    text = "ab" * (33 * webp.MAX_SIDE) + "".join(chr(97 + i * i % 23) for i in range(90_000))
     n, size, file = media.text_image(text)
-    assert webp.payload_of(webp.decode(file))[:size] == text.encode().ljust(size, b"\0") and n == len(text)
+    assert n == len(text) > webp.MOST and file.count(b"WEBPVP8L") == 2
+    assert webp.payload_of(webp.decode_all(file)) == text.encode().ljust(size, b"\0")
 
 
 def test_stored_features(docs, texts, no_docs):
@@ -79,8 +126,10 @@ def test_stored_features(docs, texts, no_docs):
     assert len(one) == 1
 
 
-def test_decode_column(spark):
+def test_decode_column(spark, tmp_path):
     rows = [(1, webp.encode(NOISE, webp.Options(cache_bits=2))), (2, None), (3, b"not an image at all, really"), (4, b"")]
     got = {r.id: r for r in media.decode_images(spark.createDataFrame(rows, "id long, media binary"), "id", "media").collect()}
     assert (got[1].width, got[1].height, got[1].pixels) == (17, 13, NOISE.ravel().tolist())
     assert got[2].pixels is None and got[2].error is None and got[3].error and got[4].error
+    kept = media.write_pixels(spark.createDataFrame(rows, "id long, media binary"), f"file://{tmp_path}/pixels")
+    assert {r.id: r.pixels for r in kept.collect()} == {i: got[i].pixels for i in got}

@@ -4,7 +4,9 @@ from collections import Counter, defaultdict
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from loopsql.llm import packing
+from pyspark.sql import functions as F
+
+from loopsql.llm import packing, token_store
 
 
 def padding(histogram, ends):
@@ -21,8 +23,11 @@ def test_boundaries_are_optimal(histogram, k):
 
 
 def test_batches(spark, docs, texts):
+    from tokenizers import Tokenizer
+
+    whole = Tokenizer.from_file(token_store.tokenizer_path("word_bpe_49k.json"))
     got = packing.pack(docs, buckets=3, budget=64).collect()
-    lengths = Counter((i, len((t or "").encode().split()) + 1) for i, t in texts)
+    lengths = Counter((i, len(whole.encode(t or "", add_special_tokens=False).ids) + 1) for i, t in texts)
     assert Counter((r.doc_id, r.length) for r in got) == lengths
     batches = defaultdict(list)
     for r in got:
@@ -31,16 +36,18 @@ def test_batches(spark, docs, texts):
         assert len({r.bucket_length for r in rows}) == 1 and sorted(r.place for r in rows) == list(range(len(rows)))
         assert len(rows) == 1 or len(rows) * rows[0].bucket_length <= 64
     ends, _ = packing.best_boundaries(Counter(n for _, n in lengths.elements() if n <= 64), 3)
-    assert {r.bucket_length for r in got} == {*ends, 60_001}
+    assert {r.bucket_length for r in got} == {*ends, max(n for _, n in lengths)} and max(n for _, n in lengths) > 60_000
 
 
 def test_only_the_last_batch_of_a_bucket_is_not_full(spark):
-    docs = spark.range(1000).selectExpr("id as doc_id", "concat_ws(' ', sequence(1, 1 + id % 9)) as text")
-    old, packing.PART_ROWS = packing.PART_ROWS, 90
+    """Also where most rows have one id or none."""
+    docs = spark.range(1000).selectExpr("if(id < 500, 7, if(id < 800, null, id)) as doc_id", "1 + id % 9 as n")
+    old, packing.PART_ROWS = packing.PART_ROWS, 60
     try:
-        got = packing.pack(docs, buckets=3, budget=40).collect()
+        got = packing.pack(docs, length=F.col("n"), buckets=3, budget=40).collect()
     finally:
         packing.PART_ROWS = old
+    assert Counter((r.doc_id, r.length) for r in got) == Counter((r.doc_id, r.n) for r in docs.collect())
     sizes = defaultdict(Counter)
     for r in got:
         sizes[r.bucket_length][r.batch_id] += 1

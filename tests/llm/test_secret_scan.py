@@ -1,5 +1,7 @@
 import math
+import random
 import re
+import time
 from collections import Counter
 
 import pytest
@@ -106,3 +108,21 @@ def test_keys_that_the_allow_list_must_not_hide(scanned):
         "wJalrXUtnFEMI/K7MDENG/bPxRfiCYEXAMPLEKEY",
     ]
     assert all(not s for s in scanned(quiet).values())
+
+
+def test_entropy_of_windows(spark):
+    """Counts of windows of all lengths against counting anew, and one unbroken run of a million characters."""
+    rng = random.Random(5)
+    strings = ["".join(rng.choice(ss.ALPHABET[: rng.choice((2, 16, 68))]) for _ in range(n)) for n in (24, 25, 26, 31, 60, 300, 3000)]
+    strings += ["a" * 40, "ab" * 20, strings[0] * 3, ss.ALPHABET]
+    df = spark.createDataFrame([(s,) for s in strings], "s string")
+    for r in df.select("s", ss.best_entropy(F.col("s"), 24).alias("e"), ss.best_entropy(F.col("s"), 7).alias("f")).collect():
+        assert r.e == pytest.approx(entropy(r.s, 24), abs=1e-9) and r.f == pytest.approx(entropy(r.s, 7), abs=1e-9)
+    quiet, loud = "ab12" * 250_000, "ab12" * 250_000 + strings[5]
+    frame = spark.createDataFrame([(0, f"x {quiet} y"), (1, f"x {loud} y")], "doc_id long, text string")
+    began = time.time()
+    rows = ss.scan(frame).select("doc_id", F.transform("secret_spans", lambda s: F.struct(s["start"], s["kind"], s["end"])).alias("s")).collect()
+    got = {r.doc_id: [tuple(x) for x in r.s] for r in rows}
+    want = entropy(strings[5], 24) >= 3.9
+    assert got[0] == [(2, 2, 2 + len(quiet))] and ((2, 3, 2 + len(loud)) in got[1]) == want
+    assert time.time() - began < 120

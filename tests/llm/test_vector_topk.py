@@ -38,19 +38,29 @@ def test_ties_and_few_candidates(spark):
     assert vt.top_k(spark.createDataFrame([], SCHEMA), F.col("vec_id") % 50 == 0).count() == 0
 
 
-def test_reading_stops_early():
+def test_reading_stops_early(monkeypatch):
+    """Strides end when the bound falls below the kth score, and a block under a query's floor is not read."""
     rng = np.random.default_rng(4)
     vectors = rng.integers(-10, 10, (500, 3))
     vectors[7] = (1000, 1000, 1000)
-    seen = []
-
-    class Counted(np.ndarray):
-        def __getitem__(self, k):
-            seen.append(np.size(k))
-            return super().__getitem__(k)
-
-    order = np.argsort(-vectors, axis=0, kind="stable")
-    lists = np.take_along_axis(vectors, order, axis=0)
-    place = np.argsort(order, axis=0)
-    got = vt.threshold_topk(np.array([5, 4, 3]), -1, np.arange(500), vectors.view(Counted), place.min(axis=1), lists @ np.array([5, 4, 3]), 1)
-    assert got == [(12_000, 7)] and sum(seen) < 100
+    depths = []
+    plain = vt.Lists.seen
+    monkeypatch.setattr(vt.Lists, "seen", lambda self, depth: depths.append(depth) or plain(self, depth))
+    ask = lambda floor: vt.search_block(np.array([-1]), np.array([[5, 4, 3]]), np.array([floor]), np.arange(500), vectors, 1)
+    assert ask(vt.NO_FLOOR) == [(-1, 7, 12_000)] and depths == [8]
+    assert ask(12_000) == [(-1, 7, 12_000)] and ask(12_001) == [] and depths == [8, 8]
+
+
+def test_blocks_against_brute_force():
+    """Numbers of any size, in the type that holds their products."""
+    rng = np.random.default_rng(7)
+    for most, kind in ((30, np.float32), (50_000, np.float64), (1 << 28, np.int64), (1 << 33, object)):
+        vectors = rng.integers(-most, most, (300, 5))
+        vectors[::9] = vectors[0]
+        assert vt.number_kind(vectors, vectors) is kind
+        ids = np.arange(300)
+        got = vt.search_block(ids[::50], vectors[::50], np.full(6, vt.NO_FLOOR), ids, vectors, 7)
+        exact = vectors.astype(object)
+        for q in ids[::50]:
+            want = sorted((-int(exact[q] @ exact[i]), int(i)) for i in ids if i != q)[:7]
+            assert [(-s, i) for a, i, s in got if a == q] == want
