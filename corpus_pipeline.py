@@ -1,4 +1,5 @@
 """From raw documents to packed batches, in five stages; each stage is written as Parquet and read again.
+Tables that a stage staged or read are removed when its own is written.
 
 Language identification keeps documents whose language is decided; near duplicates keep one
 document of each class of five-word shingle sets alike by 0.8 or more; secrets are masked in the texts; sources are replicated to their target
@@ -11,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from loopsql.llm import language, mixing, packing, secret_scan, simhash
-from loopsql.llm.common import load, staged
+from loopsql.llm.common import delete, load, made, new_path, staged
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
@@ -50,7 +51,11 @@ ORACLE_SQL = None  # the text model and the linked fingerprints are beyond SQL;
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = load(spark, sf_dir, "documents")
+    docs, before = load(spark, sf_dir, "documents"), None
     for name, stage in STAGES:
-        docs = staged(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        first, path = len(made), new_path(spark, f"pipeline-{name}")
+        docs = staged(stage(spark, docs, sf_dir), f"pipeline-{name}", path)
+        for old in {*made[first:], before} - {path, None}:  # what the stage staged, and what it read
+            delete(spark, old)
+        before = path
     return docs
