@@ -54,19 +54,20 @@ def store_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 def feature(pixels: np.ndarray) -> str:
     """Size, channel means and a 64-bit average hash (of sums of runs of pixels), all in whole numbers."""
-    p = np.ascontiguousarray(pixels, dtype="<u4").view(np.uint8).reshape(-1, 4)
-    sums = p.sum(axis=0, dtype=np.int64)
-    means = ",".join(str(int(s) // len(p)) for s in sums[[3, 2, 1, 0]])
-    runs = np.add.reduceat(p[:, 1].astype(np.int64), np.arange(64) * len(p) // 64) if len(p) >= 64 else np.resize(p[:, 1].astype(np.int64), 64)
+    flat = pixels.ravel()
+    green = (flat >> 8 & 255).astype(np.int64)
+    sums = [int((flat >> k & 255).sum(dtype=np.int64)) for k in (24, 16)] + [int(green.sum()), int((flat & 255).sum(dtype=np.int64))]
+    means = ",".join(str(s // len(flat)) for s in sums)
+    runs = np.add.reduceat(green, np.arange(64) * len(flat) // 64) if len(flat) >= 64 else np.resize(green, 64)
     mark = int(np.packbits(runs * 64 > runs.sum()).view(">u8")[0])
     return f"{pixels.shape[1]}x{pixels.shape[0]};argb={means};hash={mark:016x}"
 
 
 def decode_images(images: DataFrame, id_col: str, media_col: str, keep: tuple[str, ...] = ()) -> DataFrame:
-    """(id, width, height, pixels, error) and the columns to ``keep``: pixels are ARGB numbers row by row."""
+    """(id, width, height, pixels, error) and the columns to ``keep``: pixels are 32-bit ARGB numbers (with a sign) row by row."""
     kept = images.select(F.col(id_col).cast("long").alias("id"), F.col(media_col).cast("binary").alias("media"), *keep)
     schema = kept.drop("media").schema
-    for name, kind in (("width", T.IntegerType()), ("height", T.IntegerType()), ("pixels", T.ArrayType(T.LongType())), ("error", T.StringType())):
+    for name, kind in (("width", T.IntegerType()), ("height", T.IntegerType()), ("pixels", T.ArrayType(T.IntegerType())), ("error", T.StringType())):
         schema = schema.add(name, kind)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -83,7 +84,7 @@ def decode_images(images: DataFrame, id_col: str, media_col: str, keep: tuple[st
                     rows.append((image.shape[1], image.shape[0], error) if image is not None else (None, None, error))
                     arrays.append(None if image is None else image.ravel())
                 ends = np.cumsum([0] + [0 if a is None else len(a) for a in arrays])
-                flat = np.concatenate([np.zeros(0, dtype=np.int64), *(a for a in arrays if a is not None)]).astype(np.int64)
+                flat = np.concatenate([np.zeros(0, dtype=np.uint32), *(a for a in arrays if a is not None)]).view(np.int32)
                 pixels = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat), mask=pa.array([a is None for a in arrays]))
                 cols = [part.column(0), *part.columns[2:], pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.int32()), pixels, pa.array([r[2] for r in rows], pa.string())]
                 yield pa.RecordBatch.from_arrays(cols, names=schema.fieldNames())
@@ -107,7 +108,7 @@ def stored_features(docs: DataFrame, folder: str | None = None, **columns) -> Da
             given = {n: c for n, c in zip(batch.schema.names, batch.columns, strict=True)}
             out: list[tuple] = []
             for width, height, size, pixels in zip(given["width"].to_pylist(), given["height"].to_pylist(), given["payload_bytes"].to_pylist(), given["pixels"], strict=True):
-                image = pixels.values.to_numpy().astype(np.uint32).reshape(height, width)
+                image = pixels.values.to_numpy().view(np.uint32).reshape(height, width)
                 payload = webp.payload_of(image)[:size]
                 out.append((hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-UNIT:]), feature(image)))
             sha, tail, mark = (pa.array([r[i] for r in out], k) for i, k in enumerate((pa.string(), pa.int64(), pa.string())))

@@ -133,6 +133,30 @@ def read_prefix(bits: Reader, alphabet: int) -> Prefix:
     return Prefix(lengths)
 
 
+_groups: dict[tuple, tuple[list[Prefix], int]] = {}
+_spans: list[int] = []
+
+
+def read_group(bits: Reader, sizes: tuple[int, ...]) -> list[Prefix]:
+    """The prefix codes of one group; a section of the same bits as one read before is not read again."""
+    lo, phase = bits.at >> 3, bits.at & 7
+    for n in _spans:
+        if (got := _groups.get((phase, sizes, bits.data[lo : lo + n]))) is not None:
+            bits.at += got[1]
+            return got[0]
+    began = bits.at
+    codes = [read_prefix(bits, n) for n in sizes]
+    n = (bits.at + 7 >> 3) - lo
+    if n in _spans or len(_spans) < 2:
+        if len(_groups) >= 64:
+            _groups.clear()
+            _spans.clear()
+        _groups[phase, sizes, bits.data[lo : lo + n]] = codes, bits.at - began
+        if n not in _spans:
+            _spans.append(n)
+    return codes
+
+
 def split_size(size: int, bits: int) -> int:
     return (size + (1 << bits) - 1) >> bits
 
@@ -146,7 +170,7 @@ def read_image(bits: Reader, width: int, height: int, main: bool) -> np.ndarray:
         tiles = (read_image(bits, split_size(width, tile_bits), split_size(height, tile_bits), False) >> 8) & 0xFFFF
         groups = int(tiles.max()) + 1
     sizes = (256 + 24 + (1 << cache_bits if cache_bits else 0), 256, 256, 256, 40)
-    codes = [[read_prefix(bits, n) for n in sizes] for _ in range(groups)]
+    codes = [read_group(bits, sizes) for _ in range(groups)]
     if groups == 1 and not cache_bits and all(c.only is not None for c in codes[0][1:4]):
         found = read_single(bits, codes[0], width, width * height)
         if bits.at > 8 * len(bits.data):
@@ -176,17 +200,19 @@ def prefix_value(bits: Reader, code: int) -> int:
 def read_single(bits: Reader, codes: list[Prefix], width: int, total: int) -> np.ndarray:
     """The same loop where only green takes bits: runs of literals are read from the entries of all places of a slab."""
     green, red, blue, alpha, far = codes
+    table = np.minimum(green.array, 0xFFFF).astype(np.uint16)  # entries are short, but for the one of no word
     slab = min(SLAB, 64 * total + 1024)
-    out: list[int] = []  # entries of the green code
+    out, entries = array("H"), array("H")
     add = out.append
-    base, entries, pos, limit = 0, [], 0, 0
+    base = pos = limit = 0
     while (left := total - len(out)) > 0:
         if pos >= limit:
             bits.at = base + pos if entries else bits.at
             if bits.at > 8 * len(bits.data):
                 raise ValueError("the data ends too early")
             base, win = bits.windows(slab)
-            entries = green.array[win & np.uint32(green.mask)].tolist()
+            entries = array("H")
+            entries.frombytes(table[win & np.uint32(green.mask)].tobytes())
             pos, limit = bits.at - base, len(entries) - 160
         e = 0
         for _ in range(min(left, (limit - pos) // WORD + 1)):
@@ -196,7 +222,7 @@ def read_single(bits: Reader, codes: list[Prefix], width: int, total: int) -> np
             add(e)
             pos += e & 15
         if e > 4095:
-            if e == NONE or e >> 4 >= 280:
+            if e >> 4 >= 280:
                 raise ValueError("a code word that the prefix code does not have")
             bits.at = base + pos + (e & 15)
             run = prefix_value(bits, (e >> 4) - 256)
@@ -204,10 +230,10 @@ def read_single(bits: Reader, codes: list[Prefix], width: int, total: int) -> np
             at = len(out)
             if d > at or run > total - at:
                 raise ValueError("a back-reference leaves the image")
-            out += out[at - d : at - d + run] if d >= run else (out[-d:] * (run // d + 1))[:run]
+            out.extend(out[at - d : at - d + run] if d >= run else (out[at - d :] * (run // d + 1))[:run])
             pos = bits.at - base
     bits.at = base + pos
-    return (np.array(out, dtype=np.uint32) >> 4 << 8) | np.uint32(alpha.only << 24 | red.only << 16 | blue.only)
+    return np.frombuffer(out, dtype=np.uint16).astype(np.uint32) >> np.uint32(4) << np.uint32(8) | np.uint32(alpha.only << 24 | red.only << 16 | blue.only)
 
 
 def read_pixels(bits: Reader, codes: list[list[Prefix]], tiles: list[int] | None, tile_bits: int, width: int, total: int, cache_bits: int) -> array:
@@ -729,7 +755,31 @@ def prefix_splits(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarra
     return code, size, np.where(values <= 4, 0, v & ((1 << np.maximum(size, 0)) - 1))
 
 
-def write_green(bits: Writer, data: np.ndarray, width: int, main: bool) -> None:
+SHORT = 1 << 13  # bytes of a payload up to which codes of its own would not pay
+# Bytes of text from the most common on; what follows is rarer.
+COMMON = b" etaoinsrhldcumfpgwybvkxjqz.,0123456789\n-'\0"
+
+
+@cache
+def shared_codes() -> tuple[tuple[np.ndarray, np.ndarray], list[tuple[np.ndarray, np.ndarray]]]:
+    """(bits of the section, words of green and of distances) of the codes of short payloads, which suit text of any kind."""
+    green = [2] * 256 + [512 >> k // 4 for k in range(24)]
+    for k in (*range(65, 91), *range(128, 192), 195):  # capitals, and bytes of letters beyond ASCII
+        green[k] = 30
+    for rank, b in enumerate(COMMON):
+        green[b] = int(4096 * 0.9**rank)
+    bits, words = Writer(), []
+    for counts in (green, None, None, None, [1 + 4 * k for k in range(24)] + [16] * 16):
+        if counts is None:
+            bits.write(0b0001, 4)  # one symbol, zero
+            continue
+        lengths = code_lengths(counts, WORD)
+        write_prefix(bits, lengths)
+        words.append(code_words(np.array(lengths)))
+    return (np.array(bits.values), np.array(bits.sizes)), words
+
+
+def write_green(bits: Writer, data: np.ndarray, width: int, main: bool, shared: bool = False) -> None:
     """An image whose pixels differ in green only: literals and, in a main image, copies."""
     bits.write(0, 2 if main else 1)  # no colour cache, and one group of prefix codes
     found = np.array(copies(data) if main else [], dtype=np.int64).reshape(-1, 3)
@@ -742,9 +792,12 @@ def write_green(bits: Writer, data: np.ndarray, width: int, main: bool) -> None:
     coded = np.where(far < len(near), near[np.minimum(far, len(near) - 1)], 0)
     coded = np.where(coded > 0, coded, far + 120)
     (run_code, run_size, run_extra), (far_code, far_size, far_extra) = prefix_splits(found[:, 1]), prefix_splits(coded)
-    green = np.concatenate([np.bincount(plain, minlength=256), np.bincount(run_code, minlength=24)])
     words = []
-    for counts in (green, None, None, None, np.bincount(far_code, minlength=40)):
+    if shared:
+        section, words = shared_codes()
+        bits.extend(*section)
+    green = None if shared else np.concatenate([np.bincount(plain, minlength=256), np.bincount(run_code, minlength=24)])
+    for counts in () if shared else (green, None, None, None, np.bincount(far_code, minlength=40)):
         if counts is None:
             bits.write(0b0001, 4)  # one symbol, zero
             continue
@@ -780,7 +833,7 @@ def encode_bytes(payload: bytes) -> bytes:
         rows = (np.cumsum(used) - 1)[data].reshape(height, SIDE >> size, 1 << size)
         data = (rows << (np.arange(1 << size) * (8 >> size))).sum(axis=2).astype(np.uint8).ravel()
     bits.write(0, 1)
-    write_green(bits, data, SIDE >> size, True)
+    write_green(bits, data, SIDE >> size, True, size == 0 and len(data) <= SHORT)
     return riff(bits.getvalue())
 
 

@@ -129,7 +129,7 @@ def test_stored_features(docs, texts, no_docs):
 def test_decode_column(spark, tmp_path):
     rows = [(1, webp.encode(NOISE, webp.Options(cache_bits=2))), (2, None), (3, b"not an image at all, really"), (4, b"")]
     got = {r.id: r for r in media.decode_images(spark.createDataFrame(rows, "id long, media binary"), "id", "media").collect()}
-    assert (got[1].width, got[1].height, got[1].pixels) == (17, 13, NOISE.ravel().tolist())
+    assert (got[1].width, got[1].height, got[1].pixels) == (17, 13, NOISE.view(np.int32).ravel().tolist())
     assert got[2].pixels is None and got[2].error is None and got[3].error and got[4].error
     kept = media.write_pixels(spark.createDataFrame(rows, "id long, media binary"), f"file://{tmp_path}/pixels")
     assert {r.id: r.pixels for r in kept.collect()} == {i: got[i].pixels for i in got}
