@@ -16,7 +16,7 @@ from ..execution.scope import loop_settings
 from ..execution.store import Store
 
 
-def spread_least(edges: DataFrame, start: DataFrame, step: Column, max_iter: int = 1000, store: str = "memory") -> tuple[DataFrame, list[Iteration]]:
+def spread_least(edges: DataFrame, start: DataFrame, step: Column, max_iter: int = 1_000_000, store: str = "memory") -> tuple[DataFrame, list[Iteration]]:
     """(id, value): least value of ``start`` (id, value) along edges, ``step`` being the value that an edge passes on."""
     spark, history = edges.sparkSession, []
     keeper = Store(spark, store)
@@ -38,6 +38,8 @@ def spread_least(edges: DataFrame, start: DataFrame, step: Column, max_iter: int
             history.append(row)
             if not row.delta_rows:
                 break
+        else:
+            raise ValueError(f"values still fall after {max_iter} rounds; max_iter has to be greater")
         out = best.checkpoint(eager=True)
         keeper.release()
     return out, history
@@ -50,7 +52,7 @@ def components(edges: DataFrame) -> DataFrame:
     return spread_least(both, start, F.col("value"))[0].withColumnRenamed("value", "component")
 
 
-def bfs_levels(edges: DataFrame, source: object, max_iter: int = 1000) -> DataFrame:
+def bfs_levels(edges: DataFrame, source: object, max_iter: int = 1_000_000) -> DataFrame:
     """(id, level): fewest edges from the source."""
     start = edges.sparkSession.range(1).select(F.lit(source).cast(edges.schema["src"].dataType).alias("id"), F.lit(0).alias("value"))
     return spread_least(edges, start, F.col("value") + 1, max_iter)[0].withColumnRenamed("value", "level")

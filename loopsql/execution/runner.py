@@ -239,7 +239,7 @@ def _run_delta(p: Program, loop: DeltaLoop, lower: Lowering, keeper: Store, psi:
         ).first()
         row.unconverged, row.delta_rows, row.l1_delta, row.dropped_mass = seen["far"], seen["rows"], seen["l1"] or 0.0, seen["lost"] or 0.0
         kept_rows = marked.where(kept & (size > 0)).drop("__keep")
-        carried = marked.where(~kept).drop("__keep") if psi.carries else None
+        carried = marked.where(~kept & (size > 0)).drop("__keep") if psi.carries else None
         frozen = carried.select(*keys, F.lit(True).alias("__frozen")) if psi.freezes else None
         # what the filter drops is dropped for good, unless it is carried on
         parts.append(kept_rows)

@@ -12,6 +12,7 @@ from .apps import graphs, nmf, reachability
 from .apps.kmeans import assign_nearest, kmeans
 from .apps.pagerank import pagerank, personalized_pagerank, rwr
 from .baselines import handwritten, structure_shuffle
+from .baselines.reference import pagerank_reference
 from .functions.vectors import embeddings, lineitem4
 from .incremental import reassign as re_set
 from .incremental import rules
@@ -20,7 +21,7 @@ from .incremental.groupby_rules import Grouping
 from .incremental.rules import Updated
 from .incremental.update_algebra import apply_update, detect_delta, diff
 from .lang.parser import parse_program
-from .measures.compare import eps_sweep
+from .measures.compare import compare_levels, eps_sweep
 from .operators import as_of_join, range_join, top_per_group
 from .rewrite.pipeline import optimize
 from .sources.readers import table
@@ -118,14 +119,21 @@ def settled_sql(edges: str, most: int, frac: float, pick: str = "score") -> str:
     return text + " SELECT id, round(s * N, 6) + 0.0 AS score FROM c, (" + " UNION ALL ".join(f"SELECT x.id, x.s FROM x{i} x, k WHERE k.i = {i}" for i in range(1, most + 1)) + ")"
 
 
-def filtered_sql(edges: str, rounds: int, frac: float, period: int = 0, carry: bool = False) -> str:
-    """The delta loop for a number of rounds: deltas under the threshold are dropped, or carried to the next round."""
+def filtered_sql(edges: str, rounds: int, frac: float, carry: bool = False, period: int = 0) -> str:
+    """The delta loop for a number of rounds: deltas under the threshold are dropped, or carried to the next round.
+
+    With a ``period``, keys whose deltas were carried are frozen until the next round that it divides.
+    Rounds in which no delta reaches the threshold change nothing, so more rounds than the loop takes do no harm.
+    """
     text = walk_head(edges) + walk_step(1) + ", d1 AS MATERIALIZED (SELECT x1.id, x1.s - x0.s AS d FROM x1 JOIN x0 USING (id))"
-    at = lambda i: f"{frac} / N" if not period or i % period else f"{frac} / 10 / N"
+    reaches = f"round(abs(d) / ({frac} / N), 9) >= 1"
     for i in range(1, rounds + 1):
-        text += f", k{i} AS MATERIALIZED (SELECT id, d FROM d{i}, c WHERE abs(d) >= {at(i)})"
+        frozen = f" AND id NOT IN (SELECT id FROM r{i - 1})" if period and i > 1 and i % period else ""
+        text += f", k{i} AS MATERIALIZED (SELECT id, d FROM d{i}, c WHERE {reaches}{frozen})"
+        if carry:
+            text += f", r{i} AS MATERIALIZED (SELECT id, d FROM d{i} WHERE d <> 0 AND id NOT IN (SELECT id FROM k{i}))"
         if i < rounds:
-            more = f" UNION ALL SELECT id, d FROM d{i}, c WHERE abs(d) < {at(i)}" if carry else ""
+            more = f" UNION ALL SELECT id, d FROM r{i}" if carry else ""
             text += f", d{i + 1} AS MATERIALIZED (SELECT id, sum(d) AS d FROM (SELECT v.dest AS id, v.w * k.d AS d FROM v JOIN k{i} k ON v.src = k.id{more}) GROUP BY id)"
     parts = " UNION ALL ".join(f"SELECT * FROM k{i}" for i in range(1, rounds + 1))
     return text + f" SELECT id, round(sum(s) * any_value(N), 6) + 0.0 AS score FROM (SELECT * FROM x0 UNION ALL {parts}), c GROUP BY id"
@@ -143,12 +151,14 @@ for _level, _short in (("default", "default"), ("view", "view"), ("view+inc", "i
     query(settled_sql(PART_SEQ, 8, 0.01), f"pagerank_damped_{_short}{'_exact' if _short == 'inc' else ''}")(
         lambda spark, d, level=_level: ranked(part_edges(spark, d), level=level)
     )
-for _store in ("dfs", "checkpoint"):
-    query(settled_sql(PART_SEQ, 8, 0.01), f"pagerank_damped_view_{_store}")(lambda spark, d, store=_store: ranked(part_edges(spark, d), level="view", store=store))
-query(walk_sql(WORD_SUCC, 6), "pagerank_words_view")(lambda spark, d: ranked(word_edges(spark, d), level="view", iterations=6))
+for _level, _store, _name in (
+    ("view", "dfs", "view_dfs"), ("view", "checkpoint", "view_checkpoint"), ("default", "dfs", "default_dfs"), ("view+inc", "dfs", "inc_dfs"),
+):
+    query(settled_sql(PART_SEQ, 8, 0.01), f"pagerank_damped_{_name}")(lambda spark, d, level=_level, store=_store: ranked(part_edges(spark, d), level=level, store=store))
+query(settled_sql(WORD_SUCC, 30, 0.01), "pagerank_words_view")(lambda spark, d: ranked(word_edges(spark, d), level="view"))
 
 
-def _filtered(spark: SparkSession, d: str, edges, frac: float, make, rounds: int | None) -> DataFrame:
+def _filtered(spark: SparkSession, d: str, edges, frac: float, make, rounds: int | None = None) -> DataFrame:
     graph = edges(spark, d).persist()
     n = graphs.nodes(graph).count()
     out = scaled(pagerank(graph, eps_frac=frac, level="view+inc", filter=make(frac / n), iterations=rounds).df, n)
@@ -156,13 +166,20 @@ def _filtered(spark: SparkSession, d: str, edges, frac: float, make, rounds: int
     return out
 
 
-query(filtered_sql(WORD_SUCC, 8, 0.01), "pagerank_words_filtered")(lambda spark, d: _filtered(spark, d, word_edges, 0.01, ThresholdFilter, 8))
-query(filtered_sql(PART_SEQ, 6, 0.001), "pagerank_part_filtered")(lambda spark, d: _filtered(spark, d, part_edges, 0.001, ThresholdFilter, 6))
-query(filtered_sql(PART_SEQ, 6, 0.01, 4, True), "pagerank_adaptive")(lambda spark, d: _filtered(spark, d, part_edges, 0.01, AdaptiveFreeze, 6))
-query(filtered_sql(PART_SEQ, 6, 0.01, 0, True), "pagerank_carry")(lambda spark, d: _filtered(spark, d, part_edges, 0.01, CarryFilter, 6))
-query(walk_sql(PART_SEQ, 5), "pagerank_handwritten")(
-    lambda spark, d: scaled(handwritten.pagerank(part_edges(spark, d), iterations=5), graphs.nodes(part_edges(spark, d)).count())
-)
+query(filtered_sql(WORD_SUCC, 20, 0.01), "pagerank_words_filtered")(lambda spark, d: _filtered(spark, d, word_edges, 0.01, ThresholdFilter))
+query(filtered_sql(WORD_SUCC, 36, 0.001), "pagerank_words_filtered_fine")(lambda spark, d: _filtered(spark, d, word_edges, 0.001, ThresholdFilter))
+query(filtered_sql(PART_SEQ, 12, 0.001), "pagerank_part_filtered")(lambda spark, d: _filtered(spark, d, part_edges, 0.001, ThresholdFilter))
+# keys thaw only every fourth round, so this loop takes far more rounds than SQL can unroll: a fixed number of them
+query(filtered_sql(WORD_SUCC, 12, 0.01, True, 4), "pagerank_adaptive")(lambda spark, d: _filtered(spark, d, word_edges, 0.01, AdaptiveFreeze, 12))
+query(filtered_sql(PART_SEQ, 12, 0.01, True), "pagerank_carry")(lambda spark, d: _filtered(spark, d, part_edges, 0.01, CarryFilter))
+@query(walk_sql(PART_SEQ, 5))
+def pagerank_handwritten(spark: SparkSession, d: str) -> DataFrame:
+    edges = part_edges(spark, d).persist()
+    out = scaled(handwritten.pagerank(edges, iterations=5), _n(spark, edges))
+    edges.unpersist()
+    return out
+
+
 query(settled_sql(PART_SEQ, 8, 0.01, "curve"), "convergence_curve_part")(
     lambda spark, d: pagerank(part_edges(spark, d), level="view").history_frame().select("iteration", "unconverged")
 )
@@ -172,6 +189,9 @@ def _n(spark: SparkSession, edges: DataFrame) -> int:
     return graphs.nodes(edges).count()
 
 
+query(walk_sql(PART_SEQ, 60), "pagerank_reference")(lambda spark, d: scaled(pagerank_reference(part_edges(spark, d), finer=1e9), _n(spark, part_edges(spark, d))))
+
+
 @query(walk_sql(PART_SEQ, 5, sources="1, 2, 3"))
 def ppr_part(spark: SparkSession, d: str) -> DataFrame:
     edges = part_edges(spark, d).persist()
@@ -268,7 +288,28 @@ def structure_shuffle_step(spark: SparkSession, d: str) -> DataFrame:
 
 @query()
 def eps_sweep_pagerank(spark: SparkSession, d: str) -> DataFrame:
-    return eps_sweep(part_edges(spark, d).persist())
+    """Errors and rank correlation of the word graph's filtered and plain runs at two thresholds."""
+    edges = word_edges(spark, d).persist()
+    out = eps_sweep(edges).drop("seconds")
+    edges.unpersist()
+    return out
+
+
+@query()
+def levels_pagerank(spark: SparkSession, d: str) -> DataFrame:
+    """Rounds of the three levels on two stores (the seconds are in the frame that ``compare_levels`` returns)."""
+    edges = part_edges(spark, d).persist()
+    out = compare_levels(spark, lambda level, store: pagerank(edges, level=level, store=store)).select("level", "store", "iterations")
+    edges.unpersist()
+    return out
+
+
+@query()
+def levels_kmeans(spark: SparkSession, d: str) -> DataFrame:
+    points = embeddings(table(spark, d, "embeddings")).persist()
+    out = compare_levels(spark, lambda level, store: kmeans(points, 10, 1e-9, level=level, store=store)).select("level", "store", "iterations")
+    points.unpersist()
+    return out
 
 
 # --- clustering -----------------------------------------------------------------------------
@@ -293,14 +334,16 @@ def long_form(centers: DataFrame) -> DataFrame:
 
 
 for _level, _short in (("default", "default"), ("view", "view"), ("view+inc", "inc")):
-    _more = {} if _level == "view+inc" else {"iterations": 5}
-    query(kmeans_sql(EMBEDDED, 10, 5, 64), f"kmeans_embed_{_short}")(
-        lambda spark, d, level=_level, more=_more: long_form(kmeans(embeddings(table(spark, d, "embeddings")), 10, 1e-9, max_iter=5, level=level, **more).df)
+    # steps after convergence change nothing, so the SQL takes more of them than the loop
+    query(kmeans_sql(EMBEDDED, 10, 24, 64), f"kmeans_embed_{_short}")(
+        lambda spark, d, level=_level: long_form(kmeans(embeddings(table(spark, d, "embeddings")), 10, 1e-9, level=level).df)
     )
-    _more = {} if _level == "view+inc" else {"iterations": 4}
     query(kmeans_sql(LINES, 20, 4, 4), f"kmeans_lineitem_{_short}")(
-        lambda spark, d, level=_level, more=_more: long_form(kmeans(lineitem4(table(spark, d, "lineitem")), 20, 1e-9, max_iter=4, level=level, **more).df)
+        lambda spark, d, level=_level: long_form(kmeans(lineitem4(table(spark, d, "lineitem")), 20, 1e-9, level=level, iterations=4).df)
     )
+query(kmeans_sql(EMBEDDED, 10, 24, 64), "kmeans_embed_inc_dfs")(
+    lambda spark, d: long_form(kmeans(embeddings(table(spark, d, "embeddings")), 10, 1e-9, level="view+inc", store="dfs").df)
+)
 query(kmeans_sql(EMBEDDED, 10, 3, 64), "kmeans_handwritten")(
     lambda spark, d: long_form(handwritten.kmeans(embeddings(table(spark, d, "embeddings")), _first(spark, d), iterations=3))
 )
@@ -326,6 +369,12 @@ def kmeans_lineitem_filtered(spark: SparkSession, d: str) -> DataFrame:
     return out.history_frame().select("iteration", "unconverged", "delta_rows", "fallback_keys", "distance_evals")
 
 
+@query()
+def kmeans_lineitem_settled(spark: SparkSession, d: str) -> DataFrame:
+    """Fifty centers, to the threshold and without a filter."""
+    return long_form(kmeans(lineitem4(table(spark, d, "lineitem")), 50, 0.1, level="view+inc").df)
+
+
 # --- factorisation --------------------------------------------------------------------------
 
 NATION_BRAND = """SELECT c_nationkey AS i, p_brand AS j, sum(l_quantity) AS v FROM lineitem JOIN orders ON l_orderkey = o_orderkey
@@ -458,7 +507,7 @@ def neat(df: DataFrame) -> DataFrame:
 
 
 def lines(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
-    """Line items of all months but the last ones, and those."""
+    """Line items of three orders of four, and those of every fourth."""
     rows = table(spark, d, "lineitem").select("l_partkey", "l_quantity", "l_orderkey")
     return rows.where("l_orderkey % 4 <> 0"), rows.where("l_orderkey % 4 = 0")
 
