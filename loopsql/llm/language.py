@@ -35,6 +35,8 @@ from .common import ascii_lower, cut, given, join_counted, low_hashes, staged
 
 
 SMALL_HOSTS = 20_000  # rows of the prior table that may be broadcast
+SLICE = 1024  # buckets that one task adds up
+UNIT = float(1 << 40)  # weights are whole numbers of this share, so their sums do not depend on the order
 
 
 @dataclass(frozen=True)
@@ -68,8 +70,7 @@ def fit(docs: DataFrame, s: Settings, lang_col: str = "lang", text_col: str = "t
     known = low_hashes(known.withColumn("h", F.xxhash64("i")), "lang", counts, s.sample_docs)
     first = known.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("h", "i"))).where(F.col("r") <= s.sample_docs).select("i", "lang")
     texts = docs.select(F.col(id_col).alias("i"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(first), "i").select("i", "lang", "text")
-    # only the sampled rows move, to a few tasks in a fixed order, so that few sums go to the driver and they are always the same
-    texts = texts.repartition(8, "i").sortWithinPartitions("i", F.xxhash64("text")).select("lang", "text")
+    texts = texts.repartition(8, "i").select("lang", "text")  # only the sampled rows move
     buckets = s.buckets
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -78,18 +79,32 @@ def fit(docs: DataFrame, s: Settings, lang_col: str = "lang", text_col: str = "t
             langs = batch.column(0).to_pylist()
             for lo, _, part in subwords.chunks(batch.column(1).to_pylist()):
                 for k, (ids, counts) in enumerate(subwords.counted(part, buckets, sizes=(3,))):
-                    row = total.setdefault(langs[lo + k], np.zeros(buckets))
-                    row[ids] += counts / counts.sum()  # each document weighs the same, however long
+                    row = total.setdefault(langs[lo + k], np.zeros(buckets, dtype=np.int64))
+                    row[ids] += np.rint(counts / counts.sum() * UNIT).astype(np.int64)  # each document weighs the same, however long
         for lang, row in total.items():
-            yield pa.RecordBatch.from_arrays([pa.array([lang]), pa.array([row.astype("<f8").tobytes()], pa.binary())], names=["lang", "row"])
-
+            for lo in range(0, buckets, SLICE):
+                ids = np.flatnonzero(row[lo : lo + SLICE])
+                if len(ids):
+                    yield pa.RecordBatch.from_pydict({"lang": [lang], "slice": [lo // SLICE], "ids": [ids], "weights": [row[lo + ids]]}, schema=sparse)
+
+    def add(key: tuple, table: pa.Table) -> pa.Table:
+        total = np.zeros(SLICE, dtype="<i8")
+        for batch in table.to_batches():
+            ids, weights = (batch.column(c).flatten().to_numpy() for c in ("ids", "weights"))
+            np.add.at(total, ids, weights)
+        return pa.table({"lang": pa.array([key[0].as_py()]), "slice": pa.array([key[1].as_py()], pa.int32()), "row": pa.array([total.tobytes()], pa.binary())})
+
+    sparse = pa.schema([("lang", pa.string()), ("slice", pa.int32()), ("ids", pa.list_(pa.int64())), ("weights", pa.list_(pa.int64()))])
+    parts = texts.mapInArrow(run, "lang string, slice int, ids array<long>, weights array<long>").groupBy("lang", "slice")
     sums: dict[str, np.ndarray] = {}
-    for r in sorted(texts.mapInArrow(run, "lang string, row binary").collect(), key=lambda r: (r["lang"], bytes(r["row"]))):
-        sums[r["lang"]] = sums.get(r["lang"], 0) + np.frombuffer(r["row"], "<f8")
+    # one row for each slice of a language's buckets, whatever the number of tasks
+    for r in parts.applyInArrow(add, "lang string, slice int, row binary").collect():
+        row = sums.setdefault(r["lang"], np.zeros(-(-buckets // SLICE) * SLICE))
+        row[r["slice"] * SLICE :][:SLICE] = np.frombuffer(r["row"], "<i8") / UNIT
     languages = tuple(sorted(sums))
     if not languages:
         return TextModel((), np.zeros((0, buckets), dtype=np.float32))
-    rows = np.array([sums[x] for x in languages])
+    rows = np.array([sums[x][:buckets] for x in languages])
     rows = rows / np.maximum(rows.sum(axis=1, keepdims=True), 1e-9)
     logs = np.log(rows + 0.1 / buckets)
     return TextModel(languages, (logs - logs.mean(axis=0)).astype(np.float32))
