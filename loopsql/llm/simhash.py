@@ -183,6 +183,7 @@ WORDS = 4  # of 64 bits in a wide fingerprint
 WORD_RADIUS = 24  # of the first word, a cheap first test
 WIDE_RADIUS = (72, 64)  # of all words: for sets below ``FEW`` shingles, whose votes are often ties, and for the others
 FEW = 32
+PICKS = 8  # partners of a node in a block that the first round tests; each next round has so many times more
 SMALL = 1_000_000  # rows of two numbers that may be broadcast
 BAND = 1.26  # sets of Jaccard index >= 0.8 differ in size by at most 1.25, so they are in one band or in neighbouring ones
 
@@ -255,16 +256,18 @@ def sets_of(docs: DataFrame, rows: DataFrame, ends: DataFrame, id_col: str, text
     return given.mapInArrow(run, "node long, shingles binary").groupBy("node").agg(F.first("shingles").alias("shingles"))
 
 
-def wide_pairs(reps: DataFrame, least: float) -> DataFrame:
-    """reps(node, n, w0..), distinct -> (a, b): every pair of like sizes whose wide fingerprints are near.
+def wide_pairs(reps: DataFrame, least: float, picks: int = BLOCK) -> DataFrame:
+    """reps(node, label, n, w0..), distinct -> (a, b, more): pairs of like sizes and other labels whose wide fingerprints are near.
 
     Tiles are bands of set sizes: sets of a Jaccard index of at least ``least`` cannot lie further
-    apart than in neighbouring bands, so no pair is lost by the tiles.
+    apart than in neighbouring bands, so no pair is lost by the tiles.  Of a node's partners in one block
+    ``picks`` are named (by a hash that differs with ``picks``), and ``more`` says that it has others; with
+    ``BLOCK`` or more of them no block can hold others.
     """
     width = F.lit(max(BAND, 1.008 / least)).cast("double")
     keyed = reps.where("n > 0").withColumn("band", F.floor(F.ln(F.col("n").cast("double")) / F.ln(width)).cast("int"))
     sizes = keyed.groupBy("band").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("blocks"))
-    member = F.struct("node", "n", *[f"w{k}" for k in range(WORDS)])
+    member = F.struct("node", "label", "n", *[f"w{k}" for k in range(WORDS)])
     tiles = cut(
         keyed.join(F.broadcast(sizes), "band")  # a band for each power of the width: a few dozen rows
         .withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
@@ -281,29 +284,43 @@ def wide_pairs(reps: DataFrame, least: float) -> DataFrame:
     pairs = pairs.select(((F.col("step") == 0) & (F.col("block_a") == F.col("block_b"))).alias("same"), "a", "b")
     share = Fraction(str(least))
 
-    def members(value: pa.ListScalar) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        node, n, *words = (f.to_numpy(zero_copy_only=False) for f in value.values.flatten())
-        return node, n, np.array(words).view(np.uint64)
+    def members(value: pa.ListScalar) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        node, label, n, *words = (f.to_numpy(zero_copy_only=False) for f in value.values.flatten())
+        return node, label, n, np.array(words).view(np.uint64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for r in range(batch.num_rows):
                 same = batch.column(0)[r].as_py()
-                (na, sa, wa), (nb, sb, wb) = members(batch.column(1)[r]), members(batch.column(2)[r])
+                (na, la, sa, wa), (nb, lb, sb, wb) = members(batch.column(1)[r]), members(batch.column(2)[r])
                 for lo in range(0, len(na), STRIPE):
                     near = np.bitwise_count(wa[0, lo : lo + STRIPE, None] ^ wb[0][None, :]) <= WORD_RADIUS
                     i, j = np.nonzero(near)
                     i += lo
                     ok = i < j if same else np.ones(len(i), dtype=bool)
+                    ok &= la[i] != lb[j]
                     ok &= np.minimum(sa[i], sb[j]) * share.denominator >= np.maximum(sa[i], sb[j]) * share.numerator
                     i, j = i[ok], j[ok]
                     far = sum(np.bitwise_count(w[i] ^ v[j]).astype(np.int32) for w, v in zip(wa, wb, strict=True))
                     close = far <= np.where(np.minimum(sa[i], sb[j]) < FEW, *WIDE_RADIUS)
                     i, j = i[close], j[close]
                     if len(i):
-                        yield pa.RecordBatch.from_arrays([pa.array(na[i]), pa.array(nb[j])], names=["a", "b"])
+                        place, partners = places(i, na[i], nb[j], picks)
+                        few = place < picks
+                        more = partners[few] > picks
+                        yield pa.RecordBatch.from_arrays([pa.array(na[i[few]]), pa.array(nb[j[few]]), pa.array(more)], names=["a", "b", "more"])
+
+    return pairs.mapInArrow(run, "a long, b long, more boolean")
 
-    return pairs.mapInArrow(run, "a long, b long")
+
+def places(i: np.ndarray, a: np.ndarray, b: np.ndarray, seed: int) -> tuple[np.ndarray, np.ndarray]:
+    """The place of each pair among those of equal ``i`` (ascending) in the order of a hash of (a, b), and the number of those."""
+    mixed = (a.view(np.uint64) ^ np.uint64(seed)) * np.uint64(0xBF58476D1CE4E5B9) ^ b.view(np.uint64)
+    mixed = (mixed ^ (mixed >> np.uint64(31))) * np.uint64(0x94D049BB133111EB)
+    first = np.searchsorted(i, i)
+    place = np.empty(len(i), dtype=np.int64)
+    place[np.lexsort((mixed ^ (mixed >> np.uint64(29)), i))] = np.arange(len(i))
+    return place - first, np.searchsorted(i, i, side="right") - first
 
 
 def alike(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
@@ -326,19 +343,29 @@ def alike(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
 def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, least: float = 0.8) -> tuple[DataFrame, DataFrame]:
     """Rows (doc_id, key, node) of ``docs``, and (node, root): one root for each class of linked shingle sets.
 
-    Wide fingerprints name the candidates, and a link is a pair whose sets pass the exact test.
+    Wide fingerprints name the candidates, and a link is a pair whose sets pass the exact test.  A round
+    tests some candidates of each node, and the next ones only pairs of classes that are still apart,
+    so a large group of near copies is joined without all its pairs.  The last round leaves no candidate out.
     """
     spark = docs.sparkSession
     rows = staged(sketches(docs, id_col, text_col, width), "near-sketches")
     words = ["node", "n", *[f"w{k}" for k in range(WORDS)]]
     reps = cut(rows.select(*words).distinct())
-    scratch = new_path(spark, "near-pairs")
-    pairs = staged(wide_pairs(reps, least), "near-pairs", scratch)
-    ends = cut(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct())
-    found = cut(alike(pairs, cut(sets_of(docs, rows, ends, id_col, text_col, width)), least))
-    delete(spark, scratch)
-    roots = components(found, reps.select("node", F.col("node").alias("rank")))
-    return rows.select("doc_id", "key", "node"), roots.select("node", "root")
+    ranks = reps.select("node", F.col("node").alias("rank"))
+    labelled, known, picks = reps.withColumn("label", F.col("node")), None, PICKS
+    while True:
+        scratch = new_path(spark, "near-pairs")
+        pairs = staged(wide_pairs(labelled, least, picks), "near-pairs", scratch)
+        ends = cut(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct())
+        found = alike(pairs.select("a", "b"), cut(sets_of(docs, rows, ends, id_col, text_col, width)), least)
+        roots = components(cut(found if known is None else found.unionByName(known)), ranks)
+        done = not pairs.where("more").limit(1).count()
+        delete(spark, scratch)
+        if done:
+            return rows.select("doc_id", "key", "node"), roots.select("node", "root")
+        known = roots.select(F.col("node").alias("a"), F.col("root").alias("b"))
+        labelled = cut(reps.join(roots.select("node", "root"), "node", "left").withColumn("label", F.coalesce("root", "node")).drop("root"))
+        picks *= PICKS
 
 
 def keep_first(docs: DataFrame, rows: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

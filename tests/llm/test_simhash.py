@@ -100,8 +100,10 @@ def edited(rng, words, share):
     return out
 
 
-def test_near_copies_against_brute_force(spark):
-    """Edited copies at Jaccard indexes around the bound: every link and no other, recall over brute force."""
+@pytest.mark.parametrize("picks", [8, 2])
+def test_near_copies_against_brute_force(spark, monkeypatch, picks):
+    """Edited copies at Jaccard indexes around the bound: every link and no other, recall over brute force; with few picks in many rounds."""
+    monkeypatch.setattr(simhash, "PICKS", picks)
     rng = np.random.default_rng(11)
     texts = []
     for n in (6, 9, 14, 30, 60, 120, 250, 600):
