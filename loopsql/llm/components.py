@@ -1,7 +1,7 @@
 """Connected components over an edge table: minimum labels with pointer jumping.
 
-Each round every node takes the least label among its neighbours and then the label of its
-label, so long chains halve.  State is cut by reliable checkpoints, no key has to meet in one
+Each round every node takes the least of its own label, its neighbours' and its label's label,
+so the reach doubles on long chains.  State is cut by reliable checkpoints, no key has to meet in one
 task (the joins read checkpointed inputs, which adaptive execution can split) and nothing but
 one checksum per round reaches the driver.
 """
@@ -31,13 +31,9 @@ def components(edges: DataFrame, ranks: DataFrame) -> DataFrame:
     last = None
     while True:
         heard = both.join(labels.withColumnRenamed("node", "b"), "b").select(F.col("a").alias("node"), "label")
-        pulled = cut(labels.unionByName(heard).groupBy("node").agg(F.min("label").alias("label")))
-        jump = pulled.select(F.col("node").alias("owner"), F.col("label").alias("further"))
-        labels = cut(
-            pulled.withColumn("owner", F.col("label.at"))
-            .join(jump, "owner", "left")
-            .select("node", F.least("label", "further").alias("label"))
-        )
+        jump = labels.select(F.col("node").alias("owner"), F.col("label").alias("further"))
+        jumped = labels.select("node", F.col("label.at").alias("owner")).join(jump, "owner").select("node", F.col("further").alias("label"))
+        labels = cut(labels.unionByName(heard).unionByName(jumped).groupBy("node").agg(F.min("label").alias("label")))
         # labels only ever fall, so an unchanged sum of (rank, node) pairs means a fixed point
         now = labels.agg(
             F.sum(F.col("label.rank").cast("decimal(38,0)")).alias("r"), F.sum(F.col("label.at").cast("decimal(38,0)")).alias("a")
