@@ -183,7 +183,7 @@ WORDS = 4  # of 64 bits in a wide fingerprint
 WORD_RADIUS = 24  # of the first word, a cheap first test
 WIDE_RADIUS = (72, 64)  # of all words: for sets below ``FEW`` shingles, whose votes are often ties, and for the others
 FEW = 32
-PICKS = 8  # partners of a node in a block that the first round tests; the second one tests all that are still apart
+PICKS = 8  # partners of a node in a block that the first round tests; each next round has so many times more
 SMALL = 1_000_000  # rows of two numbers that may be broadcast
 BAND = 1.26  # sets of Jaccard index >= 0.8 differ in size by at most 1.25, so they are in one band or in neighbouring ones
 
@@ -343,9 +343,10 @@ def alike(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
 def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, least: float = 0.8) -> tuple[DataFrame, DataFrame]:
     """Rows (doc_id, key, node) of ``docs``, and (node, root): one root for each class of linked shingle sets.
 
-    Wide fingerprints name the candidates, and a link is a pair whose sets pass the exact test.  The first
-    round tests some candidates of each node, and the second one all pairs of classes that are still apart,
-    so a large group of near copies is joined without all its pairs and no candidate is left out.
+    Wide fingerprints name the candidates, and a link is a pair whose sets pass the exact test.  A round
+    tests some candidates of each node, and the next ones only pairs of classes that are still apart.
+    The last round leaves no candidate out.  A group whose fingerprints are near but whose sets stay
+    below ``least`` is not joined, so the pairs tested there grow with the square of its size.
     """
     spark = docs.sparkSession
     rows = staged(sketches(docs, id_col, text_col, width), "near-sketches")
@@ -365,7 +366,7 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             return rows.select("doc_id", "key", "node"), roots.select("node", "root")
         known = roots.select(F.col("node").alias("a"), F.col("root").alias("b"))
         labelled = cut(reps.join(roots.select("node", "root"), "node", "left").withColumn("label", F.coalesce("root", "node")).drop("root"))
-        picks = BLOCK
+        picks *= PICKS
 
 
 def keep_first(docs: DataFrame, rows: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
