@@ -183,7 +183,8 @@ WORDS = 4  # of 64 bits in a wide fingerprint
 WORD_RADIUS = 24  # of the first word, a cheap first test
 WIDE_RADIUS = (72, 64)  # of all words: for sets below ``FEW`` shingles, whose votes are often ties, and for the others
 FEW = 32
-PICKS = 8  # partners of a node in a block that the first round tests; each next round has so many times more
+PICKS = 8  # exact tests are made in blocks of so many times 16 sets
+SHINGLES = 1 << 20  # of all sets of a block, 8 MiB
 SMALL = 1_000_000  # rows of two numbers that may be broadcast
 BAND = 1.26  # sets of Jaccard index >= 0.8 differ in size by at most 1.25, so they are in one band or in neighbouring ones
 
@@ -236,38 +237,40 @@ def sketches(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataFra
     return given.mapInArrow(run, f"doc_id long, key long, node long, n long, {', '.join(f'w{k} long' for k in range(WORDS))}")
 
 
-def sets_of(docs: DataFrame, rows: DataFrame, ends: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
-    """(node, shingles) of the nodes in ``ends``, hashed again from the text of one row of each."""
-    few = ends.limit(SMALL + 1).count() <= SMALL  # then the texts of other rows need not move
-    small = F.broadcast if few else lambda df: df
-    first = F.min(F.struct("doc_id", "key")).alias("f")
-    one = rows.join(small(ends), "node", "left_semi").groupBy("node").agg(first).select("node", F.col("f.doc_id").alias("__id"), F.col("f.key").alias("__key"))
+class Forest:
+    """Classes of the nodes 0 to n - 1 under links that come in arrays."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for lo in range(0, whole.num_rows, 256):
-                batch = whole.slice(lo, 256)
-                raw = [shingle_set(t, width).tobytes() for t in batch.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(raw, pa.binary())], names=["node", "shingles"])
+    def __init__(self, n: int):
+        self.root = np.arange(n)
 
-    text = F.col(text_col).cast("string")
-    given = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text).alias("key"), text.alias("text"))
-    given = given.join(small(one), given["doc_id"].eqNullSafe(one["__id"]) & (given["key"] == one["__key"])).select("node", "text")
-    return given.mapInArrow(run, "node long, shingles binary").groupBy("node").agg(F.first("shingles").alias("shingles"))
+    def add(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Joins the classes of each i and j; the places of those links that were needed for it, fewer than n in all."""
+        used, left = [np.zeros(0, dtype=np.int64)], np.arange(len(i))
+        while True:
+            a, b = self.root[i[left]], self.root[j[left]]
+            left, a, b = (x[a != b] for x in (left, a, b))
+            if not len(left):
+                return np.concatenate(used)
+            high, first = np.unique(np.maximum(a, b), return_index=True)  # each root is hung below a smaller one once, so there is no circle
+            used.append(left[first])
+            self.root[high] = np.minimum(a, b)[first]
+            while len(np.flatnonzero((up := self.root[self.root]) != self.root)):
+                self.root = up
 
 
-def wide_pairs(reps: DataFrame, least: float, picks: int = BLOCK) -> DataFrame:
-    """reps(node, label, n, w0..), distinct -> (a, b, more): pairs of like sizes and other labels whose wide fingerprints are near.
+def bands(least: float, n: str = "n"):
+    """The band of a set size; sets of a Jaccard index of at least ``least`` are in one band or in neighbouring ones."""
+    return F.floor(F.ln(F.col(n).cast("double")) / F.ln(F.lit(max(BAND, 1.008 / least)).cast("double"))).cast("int")
 
-    Tiles are bands of set sizes: sets of a Jaccard index of at least ``least`` cannot lie further
-    apart than in neighbouring bands, so no pair is lost by the tiles.  Of a node's partners in one block
-    ``picks`` are named (by a hash that differs with ``picks``), and ``more`` says that it has others; with
-    ``BLOCK`` or more of them no block can hold others.
+
+def wide_links(reps: DataFrame, least: float) -> DataFrame:
+    """reps(node, n, w0..), distinct -> (a, b): links that connect all sets of like sizes and near wide fingerprints.
+
+    Tiles are bands of set sizes, which lose no pair.  A pair of blocks returns a spanning forest of its pairs.
     """
-    width = F.lit(max(BAND, 1.008 / least)).cast("double")
-    keyed = reps.where("n > 0").withColumn("band", F.floor(F.ln(F.col("n").cast("double")) / F.ln(width)).cast("int"))
+    keyed = reps.where("n > 0").withColumn("band", bands(least))
     sizes = keyed.groupBy("band").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("blocks"))
-    member = F.struct("node", "label", "n", *[f"w{k}" for k in range(WORDS)])
+    member = F.struct("node", "n", *[f"w{k}" for k in range(WORDS)])
     tiles = cut(
         keyed.join(F.broadcast(sizes), "band")  # a band for each power of the width: a few dozen rows
         .withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
@@ -284,89 +287,155 @@ def wide_pairs(reps: DataFrame, least: float, picks: int = BLOCK) -> DataFrame:
     pairs = pairs.select(((F.col("step") == 0) & (F.col("block_a") == F.col("block_b"))).alias("same"), "a", "b")
     share = Fraction(str(least))
 
-    def members(value: pa.ListScalar) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        node, label, n, *words = (f.to_numpy(zero_copy_only=False) for f in value.values.flatten())
-        return node, label, n, np.array(words).view(np.uint64)
+    def members(value: pa.ListScalar) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        node, n, *words = (f.to_numpy(zero_copy_only=False) for f in value.values.flatten())
+        return node, n, np.array(words).view(np.uint64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for r in range(batch.num_rows):
                 same = batch.column(0)[r].as_py()
-                (na, la, sa, wa), (nb, lb, sb, wb) = members(batch.column(1)[r]), members(batch.column(2)[r])
+                (na, sa, wa), (nb, sb, wb) = members(batch.column(1)[r]), members(batch.column(2)[r])
+                shift = 0 if same else len(na)
+                forest = Forest(shift + len(nb))
                 for lo in range(0, len(na), STRIPE):
                     near = np.bitwise_count(wa[0, lo : lo + STRIPE, None] ^ wb[0][None, :]) <= WORD_RADIUS
                     i, j = np.nonzero(near)
                     i += lo
                     ok = i < j if same else np.ones(len(i), dtype=bool)
-                    ok &= la[i] != lb[j]
+                    ok &= forest.root[i] != forest.root[j + shift]
                     ok &= np.minimum(sa[i], sb[j]) * share.denominator >= np.maximum(sa[i], sb[j]) * share.numerator
                     i, j = i[ok], j[ok]
                     far = sum(np.bitwise_count(w[i] ^ v[j]).astype(np.int32) for w, v in zip(wa, wb, strict=True))
                     close = far <= np.where(np.minimum(sa[i], sb[j]) < FEW, *WIDE_RADIUS)
                     i, j = i[close], j[close]
-                    if len(i):
-                        place, partners = places(i, na[i], nb[j], picks)
-                        few = place < picks
-                        more = partners[few] > picks
-                        yield pa.RecordBatch.from_arrays([pa.array(na[i[few]]), pa.array(nb[j[few]]), pa.array(more)], names=["a", "b", "more"])
-
-    return pairs.mapInArrow(run, "a long, b long, more boolean")
+                    used = forest.add(i, j + shift)
+                    if len(used):
+                        yield pa.RecordBatch.from_arrays([pa.array(na[i[used]]), pa.array(nb[j[used]])], names=["a", "b"])
 
+    return pairs.mapInArrow(run, "a long, b long")
 
-def places(i: np.ndarray, a: np.ndarray, b: np.ndarray, seed: int) -> tuple[np.ndarray, np.ndarray]:
-    """The place of each pair among those of equal ``i`` (ascending) in the order of a hash of (a, b), and the number of those."""
-    mixed = (a.view(np.uint64) ^ np.uint64(seed)) * np.uint64(0xBF58476D1CE4E5B9) ^ b.view(np.uint64)
-    mixed = (mixed ^ (mixed >> np.uint64(31))) * np.uint64(0x94D049BB133111EB)
-    first = np.searchsorted(i, i)
-    place = np.empty(len(i), dtype=np.int64)
-    place[np.lexsort((mixed ^ (mixed >> np.uint64(29)), i))] = np.arange(len(i))
-    return place - first, np.searchsorted(i, i, side="right") - first
 
+def dealt(members: DataFrame) -> DataFrame:
+    """members(node, root, n, band, ..) -> with ``block`` and the numbers of blocks in its class and band (``own``), in the band above (``up``) and below (``down``).
 
-def alike(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """The pairs (a, b) whose shingle sets (node, shingles) have a Jaccard index of at least ``least``."""
-    share = Fraction(str(least))
+    Classes that fit one block share one with others: ``own`` is 0 and ``block`` the common block.
+    """
+    size, whole = 16 * PICKS, ("count(*) AS rows", "sum(n) AS total")
+    classes = members.groupBy("root").agg(*map(F.expr, whole)).withColumn("large", (F.col("rows") > size) | (F.col("total") > SHINGLES))
+    seen = classes.where("not large").agg(F.sum("rows").alias("rows"), F.sum("total").alias("total")).first()
+    common = max(1, -(-(seen["rows"] or 0) // size), -(-2 * (seen["total"] or 0) // SHINGLES))
+    parts = members.join(classes.where("large").select("root"), "root").groupBy("root", "band").agg(*map(F.expr, whole))
+    parts = parts.select("root", "band", F.greatest(F.ceil(F.col("rows") / size), F.ceil(F.col("total") / SHINGLES)).cast("int").alias("own"))
+    side = lambda d, c: parts.select("root", (F.col("band") + d).alias("band"), F.col("own").alias(c))
+    parts = cut(parts.join(side(-1, "up"), ["root", "band"], "left").join(side(1, "down"), ["root", "band"], "left").fillna(0, ["up", "down"]))
+    small = F.broadcast if parts.limit(SMALL + 1).count() <= SMALL else lambda df: df
+    rows = members.join(small(parts), ["root", "band"], "left").fillna(0, ["own", "up", "down"])
+    block = F.when(F.col("own") == 0, F.pmod(F.xxhash64("root"), F.lit(common))).otherwise(F.pmod(F.xxhash64("node"), F.col("own")))
+    return rows.withColumn("block", block.cast("int"))
+
+
+PLACE = ("root", "band", "block", "own", "up", "down")
+
+
+def sets_of(docs: DataFrame, rows: DataFrame, members: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
+    """(node, shingles) and the place of each row of ``members``, hashed again from the text of the row that it names for its node."""
+    few = members.limit(SMALL + 1).count() <= SMALL  # then the texts of other rows need not move
+    small = F.broadcast if few else lambda df: df
+    one = members.select("node", F.col("first.doc_id").alias("__id"), F.col("first.key").alias("__key"), *PLACE)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = (np.frombuffer(v.as_buffer(), "<u8") for v in (x, y))
-                both = len(np.intersect1d(x, y, assume_unique=True))
-                keep.append(both * share.denominator >= (len(x) + len(y) - both) * share.numerator)
-            yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
+        for whole in batches:
+            for lo in range(0, whole.num_rows, 256):
+                batch = whole.slice(lo, 256)
+                raw = [shingle_set(t, width).tobytes() for t in batch.column(1).to_pylist()]
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(raw, pa.binary()), *batch.columns[2:]], names=["node", "shingles", *PLACE])
+
+    text = F.col(text_col).cast("string")
+    given = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text).alias("key"), text.alias("text"))
+    given = given.join(small(one), given["doc_id"].eqNullSafe(one["__id"]) & (given["key"] == one["__key"])).select("node", "text", *PLACE)
+    hashed = given.mapInArrow(run, f"node long, shingles binary, root long, {', '.join(f'{c} int' for c in PLACE[1:])}")
+    repeated = rows.groupBy("doc_id", "key").count().where("count > 1").limit(1).count()
+    return hashed.groupBy("node").agg(*[F.first(c).alias(c) for c in ("shingles", *PLACE)]) if repeated else hashed
+
+
+def overlaps(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
+    """Sizes of the intersections of each set of ``a`` with each of ``b``; sets are sorted and hold no value twice."""
+    if len(a) * len(b) <= 16:
+        return np.array([[len(np.intersect1d(x, y, assume_unique=True)) for y in b] for x in a], dtype=np.int64)
+    shared, mine = np.intersect1d(np.concatenate(a), np.concatenate(b)), []
+    for sets in (a, b):
+        values = np.concatenate(sets)
+        at = np.minimum(np.searchsorted(shared, values), max(0, len(shared) - 1))
+        hit = shared[at] == values if len(shared) else np.zeros(len(values), dtype=bool)
+        mine.append((np.repeat(np.arange(len(sets)), [len(x) for x in sets])[hit], at[hit]))
+    found = np.zeros((len(a), len(b)), dtype=np.int64)
+    for lo in range(0, len(shared), COLUMNS):
+        tables = []
+        for (row, at), sets in zip(mine, (a, b), strict=True):
+            inside = (at >= lo) & (at < lo + COLUMNS)
+            table = np.zeros((len(sets), min(COLUMNS, len(shared) - lo)), dtype=np.float32)
+            table[row[inside], at[inside] - lo] = 1
+            tables.append(table)
+        found += np.rint(tables[0] @ tables[1].T).astype(np.int64)  # whole numbers up to COLUMNS are exact
+    return found
+
+
+COLUMNS = 8192  # values of a part of the product
+
 
-    side = lambda c: sets.select(F.col("node").alias(c), F.col("shingles").alias(f"s{c}"))
-    return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "sa", "sb").mapInArrow(run, "a long, b long")
+def linked(sets: DataFrame, least: float) -> DataFrame:
+    """(a, b): links that connect all sets of one ``root`` with a Jaccard index of at least ``least``.
+
+    Large classes meet block by block, in pairs of blocks of one band or of neighbouring ones; each pair of
+    blocks is one matrix product, and returns a spanning forest.
+    """
+    share = Fraction(str(least))
+    block = lambda band, x, step, y, side: F.struct(band.alias("band"), x.cast("int").alias("x"), F.lit(step).alias("step"), y.cast("int").alias("y"), side.cast("int").alias("side"))
+    none, band, at = F.lit(0), F.col("band"), F.col("block")
+    over = lambda n, f: F.when(F.col(n) > 0, F.transform(F.sequence(F.lit(0), F.col(n) - 1), f)).otherwise(F.array().cast("array<struct<band:int,x:int,step:int,y:int,side:int>>"))
+    own = over("own", lambda y: block(band, F.least(at, y), 0, F.greatest(at, y), at > y))
+    up, down = over("up", lambda y: block(band, at, 1, y, none)), over("down", lambda y: block(band - 1, y, 1, at, F.lit(1)))
+    met = F.when(F.col("own") == 0, F.array(block(none, at, 2, none, none))).otherwise(F.concat(own, up, down))
+    rows = sets.select("node", "root", "shingles", F.when(F.col("own") == 0, F.lit(0)).otherwise(F.col("root")).alias("class"), F.explode(met).alias("m"))
+    rows = rows.select("node", "root", "shingles", "class", "m.*")
+
+    def run(table: pa.Table) -> pa.Table:
+        node, root, side = (table.column(c).to_numpy() for c in ("node", "root", "side"))
+        step, x, y = (table.column(c)[0].as_py() for c in ("step", "x", "y"))
+        cross = step == 1 or (step == 0 and x != y)  # two blocks; 2: small classes
+        sets = [np.frombuffer(v.as_buffer(), "<u8") for chunk in table.column("shingles").chunks for v in chunk]
+        sizes, ends = np.array([len(s) for s in sets]), []
+        order = np.argsort(root, kind="stable")
+        for part in np.split(order, np.flatnonzero(np.diff(root[order])) + 1):
+            a, b = (part[side[part] == 0], part[side[part] == 1]) if cross else (part, part)
+            if not len(a) or not len(b) or len(part) < 2:
+                continue
+            both = overlaps([sets[k] for k in a], [sets[k] for k in b])
+            like = both * share.denominator >= (sizes[a][:, None] + sizes[b][None, :] - both) * share.numerator
+            i, j = np.nonzero(like if cross else np.triu(like, 1))
+            used = Forest(len(table)).add(a[i], b[j])
+            ends.append(np.stack([node[a[i[used]]], node[b[j[used]]]], axis=1))
+        ends = np.concatenate(ends) if ends else np.zeros((0, 2), dtype=np.int64)
+        return pa.table({"a": pa.array(ends[:, 0]), "b": pa.array(ends[:, 1])})
+
+    return rows.groupBy("class", "band", "x", "step", "y").applyInArrow(run, "a long, b long")
 
 
 def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, least: float = 0.8) -> tuple[DataFrame, DataFrame]:
     """Rows (doc_id, key, node) of ``docs``, and (node, root): one root for each class of linked shingle sets.
 
-    Wide fingerprints name the candidates, and a link is a pair whose sets pass the exact test.  A round
-    tests some candidates of each node, and the next ones only pairs of classes that are still apart.
-    The last round leaves no candidate out.  A group whose fingerprints are near but whose sets stay
-    below ``least`` is not joined, so the pairs tested there grow with the square of its size.
+    Wide fingerprints connect the candidates to classes, and inside each class all sets are compared with
+    all others, exactly.  A set travels once for each block of its class, so the sets moved grow with
+    the square of a class over the size of a block, and no row is made for a pair.
     """
-    spark = docs.sparkSession
     rows = staged(sketches(docs, id_col, text_col, width), "near-sketches")
-    words = ["node", "n", *[f"w{k}" for k in range(WORDS)]]
-    reps = cut(rows.select(*words).distinct())
+    reps = cut(rows.groupBy("node", "n", *[f"w{k}" for k in range(WORDS)]).agg(F.min(F.struct("doc_id", "key")).alias("first")))
     ranks = reps.select("node", F.col("node").alias("rank"))
-    labelled, known, picks = reps.withColumn("label", F.col("node")), None, PICKS
-    while True:
-        scratch = new_path(spark, "near-pairs")
-        pairs = staged(wide_pairs(labelled, least, picks), "near-pairs", scratch)
-        ends = cut(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct())
-        found = alike(pairs.select("a", "b"), cut(sets_of(docs, rows, ends, id_col, text_col, width)), least)
-        roots = components(cut(found if known is None else found.unionByName(known)), ranks)
-        done = not pairs.where("more").limit(1).count()
-        delete(spark, scratch)
-        if done:
-            return rows.select("doc_id", "key", "node"), roots.select("node", "root")
-        known = roots.select(F.col("node").alias("a"), F.col("root").alias("b"))
-        labelled = cut(reps.join(roots.select("node", "root"), "node", "left").withColumn("label", F.coalesce("root", "node")).drop("root"))
-        picks *= PICKS
+    candidates = components(cut(wide_links(reps, least)), ranks)
+    members = cut(candidates.select("node", "root").join(reps.select("node", "n", "first"), "node").withColumn("band", bands(least)))
+    found = linked(sets_of(docs, rows, cut(dealt(members)), id_col, text_col, width), least)
+    return rows.select("doc_id", "key", "node"), components(cut(found), ranks).select("node", "root")
 
 
 def keep_first(docs: DataFrame, rows: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

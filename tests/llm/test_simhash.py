@@ -141,3 +141,36 @@ def test_null_and_repeated_ids_keep_every_class(spark, keep):
     rows = [(None, text("a")), (None, text("b")), (None, text("b")), (7, text("c")), (7, text("d")), (7, text("d")), (5, text("d")), (7, text("e")), (9, text("a"))]
     got = keep(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
     assert sorted((r.text, r.doc_id or 0) for r in got) == [(text("a"), 9), (text("b"), 0), (text("c"), 7), (text("d"), 5), (text("e"), 7)]
+
+
+def test_large_class_of_near_texts_is_compared_in_blocks(spark, monkeypatch):
+    """A class of texts alike by about 0.7 to 0.9, in blocks of 16 over several bands of sizes: the links of brute force, and far fewer rows than pairs."""
+    monkeypatch.setattr(simhash, "PICKS", 1)
+    rng = np.random.default_rng(5)
+    base = [f"w{x}" for x in rng.integers(0, 3000, 300)]
+    texts = []
+    for k in range(300):
+        cut = base[: 300 - 20 * (k % 5)]
+        texts.append(" ".join(edited(rng, cut, (0.01, 0.02, 0.03, 0.035)[k % 4])))
+    grams = [{" ".join(w[i : i + 5]) for i in range(len(w) - 4)} for t in texts for w in [t.split()]]
+    true = {(i, j) for i in range(len(texts)) for j in range(i + 1, len(texts)) if jaccard(grams[i], grams[j]) >= 0.8}
+    moved = []
+    given = simhash.linked
+    monkeypatch.setattr(simhash, "linked", lambda sets, least: moved.append(sets.selectExpr("sum(if(own = 0, 1, own + up + down))").first()[0]) or given(sets, least))
+    rows, roots = simhash.near_copies(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3))
+    root = {r.node: r.root for r in roots.collect()}
+    got = {r.doc_id: root.get(r.node, r.node) for r in rows.collect()}
+    want = classes(range(len(texts)), true)
+    assert len({(got[i], want[i]) for i in got}) == len(set(got.values())) == len(set(want.values()))
+    assert 300 < moved[0] < 300 * 299 / 2 / 4
+
+
+def test_overlaps_and_forest():
+    rng = np.random.default_rng(3)
+    sets = [np.unique(rng.integers(0, 40_000, n)).astype("<u8") for n in (0, 1, 9_000, 20_000, 30_000, 35_000)]
+    assert simhash.overlaps(sets, sets[1:]).tolist() == [[len(set(a.tolist()) & set(b.tolist())) for b in sets[1:]] for a in sets]
+    i, j = rng.integers(0, 200, (2, 150))
+    used = simhash.Forest(200).add(i[i != j], j[i != j])
+    pairs = list(zip(i[i != j].tolist(), j[i != j].tolist(), strict=True))
+    kept = [pairs[k] for k in used]
+    assert classes(range(200), kept) == classes(range(200), pairs) and len(kept) == 200 - len(set(classes(range(200), pairs).values()))
