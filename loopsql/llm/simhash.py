@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, delete, fresh, new_path, staged
-from .components import components
+from .components import Forest, components, thinned
 
 BITS = 64
 BLOCK = 2048  # members of a block: a pair of blocks is at most 2048 x 2048 comparisons
@@ -183,8 +183,10 @@ WORDS = 4  # of 64 bits in a wide fingerprint
 WORD_RADIUS = 24  # of the first word, a cheap first test
 WIDE_RADIUS = (72, 64)  # of all words: for sets below ``FEW`` shingles, whose votes are often ties, and for the others
 FEW = 32
-PICKS = 8  # exact tests are made in blocks of so many times 16 sets
+PICKS = 8  # exact tests are matrix products of so many times 16 sets
+WHOLE = 8  # such matrices in a side of a block
 SHINGLES = 1 << 20  # of all sets of a block, 8 MiB
+HELD = 1 << 20  # links that a task keeps to thin them out, 16 MiB
 SMALL = 1_000_000  # rows of two numbers that may be broadcast
 BAND = 1.26  # sets of Jaccard index >= 0.8 differ in size by at most 1.25, so they are in one band or in neighbouring ones
 
@@ -237,27 +239,6 @@ def sketches(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataFra
     return given.mapInArrow(run, f"doc_id long, key long, node long, n long, {', '.join(f'w{k} long' for k in range(WORDS))}")
 
 
-class Forest:
-    """Classes of the nodes 0 to n - 1 under links that come in arrays."""
-
-    def __init__(self, n: int):
-        self.root = np.arange(n)
-
-    def add(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
-        """Joins the classes of each i and j; the places of those links that were needed for it, fewer than n in all."""
-        used, left = [np.zeros(0, dtype=np.int64)], np.arange(len(i))
-        while True:
-            a, b = self.root[i[left]], self.root[j[left]]
-            left, a, b = (x[a != b] for x in (left, a, b))
-            if not len(left):
-                return np.concatenate(used)
-            high, first = np.unique(np.maximum(a, b), return_index=True)  # each root is hung below a smaller one once, so there is no circle
-            used.append(left[first])
-            self.root[high] = np.minimum(a, b)[first]
-            while len(np.flatnonzero((up := self.root[self.root]) != self.root)):
-                self.root = up
-
-
 def bands(least: float, n: str = "n"):
     """The band of a set size; sets of a Jaccard index of at least ``least`` are in one band or in neighbouring ones."""
     return F.floor(F.ln(F.col(n).cast("double")) / F.ln(F.lit(max(BAND, 1.008 / least)).cast("double"))).cast("int")
@@ -266,7 +247,8 @@ def bands(least: float, n: str = "n"):
 def wide_links(reps: DataFrame, least: float) -> DataFrame:
     """reps(node, n, w0..), distinct -> (a, b): links that connect all sets of like sizes and near wide fingerprints.
 
-    Tiles are bands of set sizes, which lose no pair.  A pair of blocks returns a spanning forest of its pairs.
+    Tiles are bands of set sizes, which lose no pair.  A pair of blocks gives a spanning forest of its pairs, and a task thins
+    out those of all its pairs of blocks to one, so a band returns a few links for each node, however many blocks it has.
     """
     keyed = reps.where("n > 0").withColumn("band", bands(least))
     sizes = keyed.groupBy("band").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("blocks"))
@@ -291,7 +273,7 @@ def wide_links(reps: DataFrame, least: float) -> DataFrame:
         node, n, *words = (f.to_numpy(zero_copy_only=False) for f in value.values.flatten())
         return node, n, np.array(words).view(np.uint64)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def found(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         for batch in batches:
             for r in range(batch.num_rows):
                 same = batch.column(0)[r].as_py()
@@ -311,7 +293,25 @@ def wide_links(reps: DataFrame, least: float) -> DataFrame:
                     i, j = i[close], j[close]
                     used = forest.add(i, j + shift)
                     if len(used):
-                        yield pa.RecordBatch.from_arrays([pa.array(na[i[used]]), pa.array(nb[j[used]])], names=["a", "b"])
+                        yield na[i[used]], nb[j[used]]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n = [], 0
+
+        def thin() -> tuple[np.ndarray, np.ndarray]:
+            return thinned(*map(np.concatenate, zip(*held, strict=True)))
+
+        for link in found(batches):
+            held.append(link)
+            n += len(link[0])
+            if n > HELD:
+                held = [thin()]
+                n = len(held[0][0])
+                if n > HELD // 2:
+                    yield pa.RecordBatch.from_arrays([*map(pa.array, held[0])], names=["a", "b"])
+                    held, n = [], 0
+        if held:
+            yield pa.RecordBatch.from_arrays([*map(pa.array, thin())], names=["a", "b"])
 
     return pairs.mapInArrow(run, "a long, b long")
 
@@ -326,7 +326,7 @@ def dealt(members: DataFrame) -> DataFrame:
     seen = classes.where("not large").agg(F.sum("rows").alias("rows"), F.sum("total").alias("total")).first()
     common = max(1, -(-(seen["rows"] or 0) // size), -(-2 * (seen["total"] or 0) // SHINGLES))
     parts = members.join(classes.where("large").select("root"), "root").groupBy("root", "band").agg(*map(F.expr, whole))
-    parts = parts.select("root", "band", F.greatest(F.ceil(F.col("rows") / size), F.ceil(F.col("total") / SHINGLES)).cast("int").alias("own"))
+    parts = parts.select("root", "band", F.greatest(F.ceil(F.col("rows") / (size * WHOLE)), F.ceil(F.col("total") / SHINGLES)).cast("int").alias("own"))
     side = lambda d, c: parts.select("root", (F.col("band") + d).alias("band"), F.col("own").alias(c))
     parts = cut(parts.join(side(-1, "up"), ["root", "band"], "left").join(side(1, "down"), ["root", "band"], "left").fillna(0, ["up", "down"]))
     small = F.broadcast if parts.limit(SMALL + 1).count() <= SMALL else lambda df: df
@@ -388,9 +388,9 @@ def linked(sets: DataFrame, least: float) -> DataFrame:
     """(a, b): links that connect all sets of one ``root`` with a Jaccard index of at least ``least``.
 
     Large classes meet block by block, in pairs of blocks of one band or of neighbouring ones; each pair of
-    blocks is one matrix product, and returns a spanning forest.
+    blocks is a few matrix products, left out where all sets are linked already, and returns a spanning forest.
     """
-    share = Fraction(str(least))
+    share, size = Fraction(str(least)), 16 * PICKS
     block = lambda band, x, step, y, side: F.struct(band.alias("band"), x.cast("int").alias("x"), F.lit(step).alias("step"), y.cast("int").alias("y"), side.cast("int").alias("side"))
     none, band, at = F.lit(0), F.col("band"), F.col("block")
     over = lambda n, f: F.when(F.col(n) > 0, F.transform(F.sequence(F.lit(0), F.col(n) - 1), f)).otherwise(F.array().cast("array<struct<band:int,x:int,step:int,y:int,side:int>>"))
@@ -406,16 +406,20 @@ def linked(sets: DataFrame, least: float) -> DataFrame:
         cross = step == 1 or (step == 0 and x != y)  # two blocks; 2: small classes
         sets = [np.frombuffer(v.as_buffer(), "<u8") for chunk in table.column("shingles").chunks for v in chunk]
         sizes, ends = np.array([len(s) for s in sets]), []
-        order = np.argsort(root, kind="stable")
+        order, forest = np.argsort(root, kind="stable"), Forest(len(table))
         for part in np.split(order, np.flatnonzero(np.diff(root[order])) + 1):
             a, b = (part[side[part] == 0], part[side[part] == 1]) if cross else (part, part)
             if not len(a) or not len(b) or len(part) < 2:
                 continue
-            both = overlaps([sets[k] for k in a], [sets[k] for k in b])
-            like = both * share.denominator >= (sizes[a][:, None] + sizes[b][None, :] - both) * share.numerator
-            i, j = np.nonzero(like if cross else np.triu(like, 1))
-            used = Forest(len(table)).add(a[i], b[j])
-            ends.append(np.stack([node[a[i[used]]], node[b[j[used]]]], axis=1))
+            for lo, up in itertools.product(range(0, len(a), size), range(0, len(b), size)):
+                i, j = a[lo : lo + size], b[up : up + size]
+                if (not cross and up < lo) or len(np.unique(forest.root[np.concatenate([i, j])])) == 1:
+                    continue
+                both = overlaps([sets[k] for k in i], [sets[k] for k in j])
+                like = both * share.denominator >= (sizes[i][:, None] + sizes[j][None, :] - both) * share.numerator
+                x, y = np.nonzero(like if cross or lo != up else np.triu(like, 1))
+                used = forest.add(i[x], j[y])
+                ends.append(np.stack([node[i[x[used]]], node[j[y[used]]]], axis=1))
         ends = np.concatenate(ends) if ends else np.zeros((0, 2), dtype=np.int64)
         return pa.table({"a": pa.array(ends[:, 0]), "b": pa.array(ends[:, 1])})
 

@@ -174,3 +174,41 @@ def test_overlaps_and_forest():
     pairs = list(zip(i[i != j].tolist(), j[i != j].tolist(), strict=True))
     kept = [pairs[k] for k in used]
     assert classes(range(200), kept) == classes(range(200), pairs) and len(kept) == 200 - len(set(classes(range(200), pairs).values()))
+
+
+def test_components_carry_few_edges_from_round_to_round(spark, monkeypatch):
+    """A sorted chain, a star and random links, in rounds and in one task: the classes of brute force, from fewer than three rows of edges for each one given."""
+    from loopsql.llm import components as module
+
+    rng = np.random.default_rng(8)
+    links = [(i, i + 1) for i in range(1500)] + [(5000, k) for k in range(4000, 4900)] + [(int(a), int(b)) for a, b in rng.integers(10_000, 12_000, (2500, 2))]
+    want = classes({x for link in links if link[0] != link[1] for x in link}, links)
+    edges = spark.createDataFrame(links, "a long, b long")
+    ranks = spark.createDataFrame([(x, None if x > 11_000 else -x) for x in want], "node long, rank long")
+    groups = {}
+    for x, c in want.items():
+        groups.setdefault(c, []).append(x)
+    first = {c: min((float("inf") if x > 11_000 else -x, x) for x in xs) for c, xs in groups.items()}
+    rows = []
+    given = module.staged
+    monkeypatch.setattr(module, "staged", lambda df, *a: rows.append((df.columns, (out := given(df, *a)).count())) or out)
+    for alone in (0, module.ALONE):
+        got = {r.node: (float("inf") if r.root_rank is None else r.root_rank, r.root) for r in module.components(edges, ranks, alone).collect()}
+        assert got == {x: first[c] for x, c in want.items()}
+    assert rows and sum(n for names, n in rows if names == ["a", "b"]) < 2 * len(links)
+
+
+def test_links_do_not_grow_with_the_number_of_blocks(spark, monkeypatch):
+    """One class of 600 sets, all alike: few links for each set, whether 38 blocks are compared or five."""
+    monkeypatch.setattr(simhash, "BLOCK", 16)
+    words = [((1 << 40) + k, 100, 5, 6, 7, 8) for k in range(600)]
+    reps = spark.createDataFrame(words, "node long, n long, w0 long, w1 long, w2 long, w3 long")
+    found = simhash.wide_links(reps, 0.8)
+    assert found.count() < 5 * 600
+    raw = np.arange(1, 101, dtype="<u8").tobytes()
+    members = spark.createDataFrame([(k, 1, 100, 19) for k in range(600)], "node long, root long, n long, band int")
+    sets = simhash.dealt(members).selectExpr("node", "root", "band", "block", "own", "up", "down")
+    sets = sets.join(spark.createDataFrame([(1, raw)], "root long, shingles binary"), "root")
+    ends = simhash.linked(sets, 0.8).collect()
+    assert len(set(classes(range(600), [(r.a, r.b) for r in ends]).values())) == 1
+    assert len(ends) < 2 * 600
