@@ -203,7 +203,7 @@ def read_single(bits: Reader, codes: list[Prefix], width: int, total: int) -> np
     table = np.minimum(green.array, 0xFFFF).astype(np.uint16)  # entries are short, but for the one of no word
     slab = min(SLAB, 64 * total + 1024)
     out, entries = array("H"), array("H")
-    add = out.append
+    add, data, far_table, far_mask = out.append, bits.data, far.table, far.mask
     base = pos = limit = 0
     while (left := total - len(out)) > 0:
         if pos >= limit:
@@ -224,14 +224,30 @@ def read_single(bits: Reader, codes: list[Prefix], width: int, total: int) -> np
         if e > 4095:
             if e >> 4 >= 280:
                 raise ValueError("a code word that the prefix code does not have")
-            bits.at = base + pos + (e & 15)
-            run = prefix_value(bits, (e >> 4) - 256)
-            d = far_of(prefix_value(bits, far.read(bits)), width)
+            pos += e & 15
+            lo = base + pos >> 3
+            ahead = int.from_bytes(data[lo : lo + 12], "little") >> (base + pos & 7)  # all bits of the copy
+            run = (e >> 4) - 255
+            if run > 4:
+                extra = (run - 3) >> 1
+                run = ((2 + (run - 1 & 1)) << extra) + (ahead & ((1 << extra) - 1)) + 1
+                ahead >>= extra
+                pos += extra
+            e = far_table[ahead & far_mask]
+            if e == NONE:
+                raise ValueError("a code word that the prefix code does not have")
+            ahead >>= e & 15
+            pos += e & 15
+            d = (e >> 4) + 1
+            if d > 4:
+                extra = (d - 3) >> 1
+                d = ((2 + (d - 1 & 1)) << extra) + (ahead & ((1 << extra) - 1)) + 1
+                pos += extra
+            d = d - 120 if d > 120 else far_of(d, width)
             at = len(out)
             if d > at or run > total - at:
                 raise ValueError("a back-reference leaves the image")
             out.extend(out[at - d : at - d + run] if d >= run else (out[at - d :] * (run // d + 1))[:run])
-            pos = bits.at - base
     bits.at = base + pos
     return np.frombuffer(out, dtype=np.uint16).astype(np.uint32) >> np.uint32(4) << np.uint32(8) | np.uint32(alpha.only << 24 | red.only << 16 | blue.only)
 
@@ -481,14 +497,15 @@ class Writer:
     def getvalue(self) -> bytes:
         self.extend(np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64))
         values, sizes = (np.concatenate(x) for x in zip(*self.parts, strict=True))
-        values, sizes = values[sizes > 0], sizes[sizes > 0]
-        found = []
-        for lo in range(0, len(values), SLAB):
-            n = sizes[lo : lo + SLAB]
-            ends = np.cumsum(n)
-            place = np.arange(ends[-1]) - np.repeat(ends - n, n)
-            found.append((np.repeat(values[lo : lo + SLAB], n) >> place & 1).astype(np.uint8))
-        return np.packbits(np.concatenate(found), bitorder="little").tobytes() if found else b""
+        if not len(sizes):
+            return b""
+        ends = np.cumsum(sizes)
+        place = ends - sizes
+        word, total = place >> 5, int(ends[-1])
+        moved = values.astype(np.uint64) << (place & 31).astype(np.uint64)  # over two words of 32 bits at most
+        low, high = (np.bincount(word, x, minlength=(total >> 5) + 2) for x in (moved & np.uint64(0xFFFFFFFF), moved >> np.uint64(32)))
+        low[1:] += high[:-1]  # no two values share a bit, so the sums stay below 32 bits, and exact
+        return low.astype("<u4").tobytes()[: total + 7 >> 3]
 
 
 def code_lengths(counts: list[int], most: int) -> list[int]:
@@ -710,6 +727,7 @@ def encode(image: np.ndarray, options: Options | None = None) -> bytes:
 SIDE = 64  # pixels in a row of a byte payload
 MOST = SIDE * MAX_SIDE  # bytes of a payload in one image
 LEAST = 8  # bytes of the shortest copy
+SPREAD, PLACES = np.uint64(0x9E3779B97F4A7C15), np.uint64(MOST - 1)
 FARTHEST = (1 << 20) - 121
 LONGEST = 11  # bits of a word, which keeps the decoder's tables small
 
@@ -718,9 +736,14 @@ def copies(data: np.ndarray) -> list[tuple[int, int, int]]:
     """(place, length, distance) of copies that do not overlap, from the last place where the same eight bytes began."""
     if len(data) <= LEAST:
         return []
-    keys = np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(data, LEAST)).view(np.uint64).ravel()
-    order = np.argsort(keys, kind="stable")
-    again = keys[order[1:]] == keys[order[:-1]]
+    keys = data.astype(np.uint64)
+    for step in (1, 2, 4):  # two, four, eight bytes from each place on
+        keys = keys[:-step] | keys[step:] << np.uint64(8 * step)
+    # hashes with the places in their low bits are sorted faster than places by key; a rare collision hides a copy, no more
+    mixed = np.sort(keys * SPREAD & ~PLACES | np.arange(len(keys), dtype=np.uint64))
+    order = (mixed & PLACES).astype(np.int64)
+    sorted_keys = keys[order]
+    again = sorted_keys[1:] == sorted_keys[:-1]
     back = np.zeros(len(keys) + 1, dtype=np.int64)
     back[order[1:][again]] = (order[1:] - order[:-1])[again]
     back[back > FARTHEST] = 0
@@ -783,15 +806,16 @@ def write_green(bits: Writer, data: np.ndarray, width: int, main: bool, shared:
     """An image whose pixels differ in green only: literals and, in a main image, copies."""
     bits.write(0, 2 if main else 1)  # no colour cache, and one group of prefix codes
     found = np.array(copies(data) if main else [], dtype=np.int64).reshape(-1, 3)
-    literal = np.ones(len(data), dtype=bool)
-    for at, run, _ in found.tolist():
-        literal[at : at + run] = False
-    places = np.flatnonzero(literal)
+    inside = np.zeros(len(data) + 1, dtype=np.int64)
+    inside[found[:, 0]] += 1
+    inside[found[:, 0] + found[:, 1]] -= 1
+    places = np.flatnonzero(np.cumsum(inside[:-1]) == 0)
     plain = data[places]
     near, far = distance_codes(width), found[:, 2]
     coded = np.where(far < len(near), near[np.minimum(far, len(near) - 1)], 0)
     coded = np.where(coded > 0, coded, far + 120)
-    (run_code, run_size, run_extra), (far_code, far_size, far_extra) = prefix_splits(found[:, 1]), prefix_splits(coded)
+    splits = prefix_splits(np.concatenate([found[:, 1], coded])) if len(found) else np.zeros((3, 0), dtype=np.int64)
+    (run_code, run_size, run_extra), (far_code, far_size, far_extra) = zip(*((x[: len(found)], x[len(found) :]) for x in splits), strict=True)
     words = []
     if shared:
         section, words = shared_codes()
@@ -805,12 +829,18 @@ def write_green(bits: Writer, data: np.ndarray, width: int, main: bool, shared:
         write_prefix(bits, lengths)
         words.append(code_words(np.array(lengths)))
     (green_word, green_size), (far_word, far_width) = words
-    values = np.concatenate([green_word[plain], green_word[256 + run_code], run_extra, far_word[far_code], far_extra])
-    sizes = np.concatenate([green_size[plain], green_size[256 + run_code], run_size, far_width[far_code], far_size])
-    if len(found):
-        starts = 4 * found[:, 0]
-        order = np.argsort(np.concatenate([4 * places, starts, starts + 1, starts + 2, starts + 3]), kind="stable")
-        values, sizes = values[order], sizes[order]
+    values, sizes = green_word[plain], green_size[plain]
+    if len(found):  # a literal takes one entry, a copy four
+        entries = np.zeros(len(data), dtype=np.int64)
+        entries[places] = 1
+        entries[found[:, 0]] = 4
+        first = np.cumsum(entries) - entries
+        out = np.empty((2, len(places) + 4 * len(found)), dtype=np.int64)
+        out[:, first[places]] = values, sizes
+        starts = first[found[:, 0]]
+        for k, part in enumerate(((green_word[256 + run_code], green_size[256 + run_code]), (run_extra, run_size), (far_word[far_code], far_width[far_code]), (far_extra, far_size))):
+            out[:, starts + k] = part
+        values, sizes = out
     bits.extend(values, sizes)
 
 

@@ -133,3 +133,35 @@ def test_decode_column(spark, tmp_path):
     assert got[2].pixels is None and got[2].error is None and got[3].error and got[4].error
     kept = media.write_pixels(spark.createDataFrame(rows, "id long, media binary"), f"file://{tmp_path}/pixels")
     assert {r.id: r.pixels for r in kept.collect()} == {i: got[i].pixels for i in got}
+
+
+def test_copies_are_read_without_a_call_for_each_number(monkeypatch):
+    """A payload of many copies: a few hundred reads for the codes, however many copies follow, and none that sorting by hash would spoil."""
+
+    rng = np.random.default_rng(4)
+    words = [bytes(rng.integers(97, 123, n, dtype=np.uint8)) + b" " for n in rng.integers(7, 30, 40)]
+    payload = b"".join(words[k] for k in rng.integers(0, 40, 4000))
+    payload = payload.ljust(-(-len(payload) // 64) * 64, b"\0")
+    reads = []
+    number, coded = webp.Reader.read, webp.Prefix.read
+    monkeypatch.setattr(webp.Reader, "read", lambda self, n: reads.append(n) or number(self, n))
+    monkeypatch.setattr(webp.Prefix, "read", lambda self, bits: reads.append(0) or coded(self, bits))
+    assert len(webp.copies(np.frombuffer(payload, np.uint8))) > 2000
+    assert webp.payload_of(webp.decode_all(webp.encode_payload(payload))) == payload
+    assert len(reads) < 2000
+    monkeypatch.setattr(webp, "SPREAD", np.uint64(0))  # all hashes collide
+    assert webp.payload_of(webp.decode_all(webp.encode_payload(payload))) == payload
+
+
+def test_bits_are_packed_as_one_by_one():
+
+    rng = np.random.default_rng(6)
+    sizes = rng.integers(0, 33, 3000)
+    values = rng.integers(0, 1 << 32, 3000) & ((1 << sizes) - 1)
+    bits = webp.Writer()
+    bits.write(5, 3)
+    bits.extend(values, sizes)
+    whole, at = 5, 3
+    for v, n in zip(values.tolist(), sizes.tolist(), strict=True):
+        whole, at = whole | v << at, at + n
+    assert bits.getvalue() == whole.to_bytes(at + 7 >> 3, "little") and webp.Writer().getvalue() == b""
